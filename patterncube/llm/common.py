@@ -164,3 +164,16 @@ def _leftmost_minimum(hashes: np.ndarray, low: np.ndarray, width: int) -> np.nda
     if have < width:
         val, place = joined(val, place, width - have)
     return place[: len(low)]
+
+
+def cut_lineage(df: DataFrame) -> DataFrame:
+    """A reliable checkpoint in the folder the session names in spark.checkpoint.dir (own folder only where none is named)."""
+    sc = df.sparkSession.sparkContext
+    if sc.getCheckpointDir() is None:
+        named = sc.getConf().get("spark.checkpoint.dir")
+        if not named:
+            import tempfile
+
+            named = tempfile.mkdtemp(prefix="checkpoints-")
+        sc.setCheckpointDir(named)
+    return df.checkpoint()

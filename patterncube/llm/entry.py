@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import chat, decontam, fingerprints, neardup
+from . import chat, decontam, fingerprints, neardup, phrases, suffixes
 from .common import documents, table
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -16,10 +16,18 @@ def op1_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
     return fingerprints.edited_fingerprints(documents(spark, sf_dir))
 
 
+def op4_repeated_phrases(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return phrases.phrase_digest(documents(spark, sf_dir))
+
+
 def op5_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontam.contamination_report(documents(spark, sf_dir), table(spark, sf_dir, "benchmark"))
 
 
+def op7_repeated_strings(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return suffixes.string_digest(documents(spark, sf_dir))
+
+
 def op8_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
     return neardup.near_duplicates(documents(spark, sf_dir))
 
@@ -33,6 +41,18 @@ def op9_chat_formatting(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 _LOWER = "translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
 
+OP4_SQL = r"""
+WITH d AS (SELECT doc_id, regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+') AS w FROM documents),
+x AS (SELECT doc_id, i, hash(array_to_string(w[i:i + 34], ' ')) AS h FROM d, unnest(range(1, len(w) - 33)) AS t(i) WHERE len(w) >= 35),
+r AS (SELECT doc_id, i FROM (SELECT doc_id, i, count(*) OVER (PARTITION BY h) AS c FROM x) WHERE c > 1),
+g AS (SELECT DISTINCT doc_id, unnest(range(i, i + 35)) AS p FROM r),
+m AS (SELECT doc_id, list(p) AS gone, count(*) AS n FROM g GROUP BY doc_id),
+k AS (SELECT d.doc_id, string_agg(w[p], ' ' ORDER BY p) AS kept
+      FROM d, unnest(range(1, len(w) + 1)) AS t(p) ANTI JOIN g ON g.doc_id = d.doc_id AND g.p = t.p GROUP BY d.doc_id)
+SELECT d.doc_id, len(w)::BIGINT AS n_words, coalesce(m.n, 0)::BIGINT AS n_removed, sha256(coalesce(kept, '')) AS kept_sha256
+FROM d LEFT JOIN m USING (doc_id) LEFT JOIN k USING (doc_id)
+"""
+
 OP5_SQL = rf"""
 WITH d AS (SELECT doc_id, regexp_extract_all({_LOWER}, '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+') AS w FROM documents),
 b AS (SELECT item_id, regexp_extract_all({_LOWER}, '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+') AS w FROM benchmark),
@@ -79,11 +99,13 @@ FROM e GROUP BY conv_id
 def queries() -> dict[str, Query]:
     return {
         "op1_fingerprints": op1_fingerprints,
+        "op4_repeated_phrases": op4_repeated_phrases,
         "op5_decontamination": op5_decontamination,
+        "op7_repeated_strings": op7_repeated_strings,
         "op8_near_duplicates": op8_near_duplicates,
         "op9_chat_formatting": op9_chat_formatting,
     }
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op5_decontamination": OP5_SQL, "op8_near_duplicates": OP8_SQL, "op9_chat_formatting": OP9_SQL}
+    return {"op4_repeated_phrases": OP4_SQL, "op5_decontamination": OP5_SQL, "op8_near_duplicates": OP8_SQL, "op9_chat_formatting": OP9_SQL}

@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import chat, decontam, fingerprints, neardup, phrases, suffixes
+from . import chat, decontam, fingerprints, neardup, phrases, pii, suffixes
 from .common import documents, table
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -39,6 +39,10 @@ def op9_chat_formatting(spark: SparkSession, sf_dir: str) -> DataFrame:
     return chat.conversation_digest(real.unionByName(extra))
 
 
+def op10_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pii.personal_data_digest(documents(spark, sf_dir))
+
+
 _LOWER = "translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
 
 OP4_SQL = r"""
@@ -104,6 +108,7 @@ def queries() -> dict[str, Query]:
         "op7_repeated_strings": op7_repeated_strings,
         "op8_near_duplicates": op8_near_duplicates,
         "op9_chat_formatting": op9_chat_formatting,
+        "op10_personal_data": op10_personal_data,
     }
 
 

@@ -8,8 +8,8 @@ Candidates share a band of universal hash minima. A bucket never yields all its
 pairs: first every member is compared with the bucket's leader, and links are
 confirmed on full sets. Only buckets whose members then still lie in different
 components are looked at again: pairs across components whose signatures agree
-enough are confirmed too, so no link between different texts is lost. While such
-pairs would be many, further rounds with other leaders come first.
+enough are confirmed too, so no link between different texts is lost. Rounds with
+other leaders come first while they still settle many members.
 
 A null text has an empty set. Rows of equal id are one node; a row with a null
 id keeps a null component and is kept.
@@ -37,7 +37,6 @@ class NearDup:
     bands: int = 32
     rows: int = 4
     plausible: float = 0.55  # share of equal minima below which a pair is no candidate (5 sigma under 0.75)
-    cross_pairs: int = 2_000_000  # more pairs across components than this call for another round of leaders
     seed: int = 20_240_501
 
     def coefficients(self) -> tuple[np.ndarray, np.ndarray]:
@@ -98,16 +97,22 @@ def sketches(docs: DataFrame, how: NearDup) -> DataFrame:
     return docs.mapInArrow(run, "doc_id long, n_shingles long, k1 long, k2 long, bands array<long>, sig binary")
 
 
-def confirmed(docs: DataFrame, pairs: DataFrame, how: NearDup) -> DataFrame:
-    """The pairs (u, v) whose full shingle sets pass the threshold."""
-    ids = pairs.select(F.col("u").alias("doc_id")).unionByName(pairs.select(F.col("v").alias("doc_id"))).distinct()
-    need = docs.join(ids, "doc_id", "left_semi").select("doc_id", "text")
+def _sets(docs: DataFrame, how: NearDup, short: bool) -> DataFrame:
+    """(id, shingles): the sorted set as bytes, of 64-bit hashes or of their high halves."""
 
     def build(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in it:
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array([shingle_set(t, how.words).tobytes() for t in column_bytes(batch)], pa.binary())], names=["id", "shingles"])
+            sets = [shingle_set(t, how.words) for t in column_bytes(batch)]
+            raw = [((s >> np.uint64(32)).astype(np.uint32) if short else s).tobytes() for s in sets]
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(raw, pa.binary())], names=["id", "shingles"])
 
-    sets = need.mapInArrow(build, "id long, shingles binary")
+    return docs.mapInArrow(build, "id long, shingles binary")
+
+
+def confirmed(docs: DataFrame, pairs: DataFrame, how: NearDup) -> DataFrame:
+    """The pairs (u, v) whose full shingle sets pass the threshold."""
+    ids = pairs.select(F.col("u").alias("doc_id")).unionByName(pairs.select(F.col("v").alias("doc_id"))).distinct()
+    sets = _sets(docs.join(ids, "doc_id", "left_semi").select("doc_id", "text"), how, False)
     left, right = sets.withColumnsRenamed({"id": "u", "shingles": "s"}), sets.withColumnsRenamed({"id": "v", "shingles": "t"})
     both = pairs.join(left, "u").join(right, "v").select("u", "v", "s", "t")
 
@@ -117,11 +122,9 @@ def confirmed(docs: DataFrame, pairs: DataFrame, how: NearDup) -> DataFrame:
             good = []
             for u, v, s, t in zip(us, vs, batch.column("s"), batch.column("t"), strict=True):
                 a, b = np.frombuffer(s.as_buffer(), np.uint64), np.frombuffer(t.as_buffer(), np.uint64)
-                short, long_ = (a, b) if len(a) <= len(b) else (b, a)
-                if 100 * len(short) < how.percent * len(long_):
+                if 100 * min(len(a), len(b)) < how.percent * max(len(a), len(b)):
                     continue
-                at = np.minimum(np.searchsorted(long_, short), len(long_) - 1)
-                inter = int((long_[at] == short).sum())
+                inter = shared(a, b)
                 if 100 * inter >= how.percent * (len(a) + len(b) - inter):
                     good.append((u, v))
             if good:
@@ -131,27 +134,56 @@ def confirmed(docs: DataFrame, pairs: DataFrame, how: NearDup) -> DataFrame:
 
 
 def _across(how: NearDup):
-    """For the members of one bucket (rep, comp, sig): plausible pairs across components."""
-
-    def run(group: pa.Table) -> pa.Table:
-        rep = group.column("rep").to_numpy()
-        comp = group.column("comp").to_numpy()
-        sig = np.frombuffer(b"".join(group.column("sig").to_pylist()), np.uint32).reshape(len(rep), -1)
-        names, size = np.unique(comp, return_counts=True)
-        big = names[np.argmax(size)]
-        us, vs = [], []
-        for k in np.flatnonzero(comp != big):  # every pair across components has a member outside the largest
-            for lo in range(0, len(rep), 4096):
-                near = np.flatnonzero((sig[lo : lo + 4096] == sig[k]).mean(axis=1) >= how.plausible) + lo
-                near = near[(comp[near] != comp[k]) & ((comp[near] == big) | (rep[near] < rep[k]))]
-                us.append(np.full(len(near), rep[k]))
-                vs.append(rep[near])
-        u, v = (np.concatenate(x) if x else np.empty(0, np.int64) for x in (us, vs))
-        return pa.table({"u": pa.array(np.maximum(u, v), pa.int64()), "v": pa.array(np.minimum(u, v), pa.int64())})
+    """Links across the components of each bucket, from rows sorted by (key, in the largest component).
+
+    Only members outside a bucket's largest component are held; those inside pass
+    by. Sets are compared on 32-bit hashes; what is near the threshold goes on to
+    exact confirmation, and after a sure link no other into that component is sought.
+    A pair is looked at in the first band it shares.
+    """
+    schema = pa.schema([("u", pa.int64()), ("v", pa.int64())])
+    n_sig = how.bands * how.rows
+
+    def run(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        key, held, sigs, bands, done = None, [], np.empty((16, n_sig), np.uint32), np.empty((16, how.bands), np.int64), set()
+        out: list[tuple[int, int]] = []
+        for batch in it:
+            cols = [batch.column(c) for c in ("key", "big", "rep", "comp", "bands", "sig", "shingles")]
+            for k, big, rep, comp, band, sig, raw in zip(*(c.to_pylist() for c in cols[:5]), cols[5], cols[6], strict=True):
+                if k != key:
+                    key, held, done = k, [], set()
+                own, near = np.frombuffer(sig.as_buffer(), np.uint32), np.frombuffer(raw.as_buffer(), np.uint32)
+                mine = np.array(band, dtype=np.int64)
+                n = len(held)
+                for j in np.flatnonzero((sigs[:n] == own).mean(axis=1) >= how.plausible).tolist() if n else ():
+                    other, comp_o, set_o = held[j]
+                    if comp_o == comp or (other, comp) in done or bands[j, np.argmax(bands[j] == mine)] != key:
+                        continue
+                    inter, both = shared(near, set_o), len(near) + len(set_o)
+                    if 100 * (inter + 2) >= how.percent * (both - inter - 2):
+                        out.append((max(rep, other), min(rep, other)))
+                        if 100 * (inter - 2) >= how.percent * (both - inter + 2):
+                            done.add((other, comp))
+                if not big:
+                    if n == len(sigs):
+                        sigs, bands = np.concatenate((sigs, np.empty_like(sigs))), np.concatenate((bands, np.empty_like(bands)))
+                    sigs[n], bands[n] = own, mine
+                    held.append((rep, comp, near.copy()))
+            if out:
+                yield to_batch(out, schema)
+                out = []
 
     return run
 
 
+def shared(a: np.ndarray, b: np.ndarray) -> int:
+    """How many values of the shorter sorted array the longer one holds."""
+    if len(a) > len(b):
+        a, b = b, a
+    at = np.minimum(np.searchsorted(b, a), len(b) - 1)
+    return int((b[at] == a).sum())
+
+
 def near_duplicates(docs: DataFrame, how: NearDup = NearDup(), id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """One row per document: doc_id, n_shingles, component_id (smallest id reachable), kept."""
     small_batches(docs.sparkSession)
@@ -168,22 +200,25 @@ def near_duplicates(docs: DataFrame, how: NearDup = NearDup(), id_col: str = "do
         best = rows.groupBy("key").agg(F.min(order).alias("lead"))
         return rows.join(best, "key").where("comp <> lead.comp").select(F.greatest("rep", "lead.rep").alias("u"), F.least("rep", "lead.rep").alias("v")).distinct()
 
-    rows, edges = members.withColumn("comp", F.col("rep")), None
-    label = None
-    for salt in range(8):
+    rows, edges, before = members.withColumn("comp", F.col("rep")), None, None
+    for salt in range(6):
         found = cut_lineage(confirmed(src, cut_lineage(leaders(rows, salt)), how))
         edges = found if edges is None else edges.unionByName(found)
         label = components(edges)
         named = members.join(label.withColumnRenamed("node", "rep"), "rep", "left").select("key", "rep", F.coalesce("component", "rep").alias("comp"))
-        mixed = named.groupBy("key").agg(F.min("comp").alias("a"), F.max("comp").alias("b")).where("a <> b").select("key")
+        sizes = named.groupBy("key", "comp").agg(F.count("*").alias("n"))
+        mixed = sizes.groupBy("key").agg(F.count("*").alias("c"), F.max_by("comp", "n").alias("largest")).where("c > 1").select("key", "largest")
         rows = cut_lineage(named.join(mixed, "key"))
-        per = rows.groupBy("key", "comp").agg(F.count("*").alias("n")).groupBy("key").agg((F.sum("n") * F.sum("n") - F.sum(F.col("n") * F.col("n"))).alias("p"), F.sum("n").alias("m"))
-        cross, held = per.agg(F.coalesce(F.sum("p"), F.lit(0)) / 2, F.coalesce(F.sum("m"), F.lit(0))).first()
-        if cross <= max(how.cross_pairs, 20 * held):
+        cross = rows.where("comp <> largest").count()
+        if not cross or (before is not None and cross > 0.7 * before):
             break
+        before = cross
     if cross:
-        signed = rows.join(reps.select(F.col("doc_id").alias("rep"), "sig"), "rep")
-        pairs = signed.groupBy("key").applyInArrow(_across(how), "u long, v long").distinct()
+        ids = rows.select(F.col("rep").alias("doc_id")).distinct()
+        sets = _sets(src.join(ids, "doc_id", "left_semi").select("doc_id", "text"), how, True).withColumnRenamed("id", "rep")
+        signed = rows.select("key", "rep", "comp", (F.col("comp") == F.col("largest")).alias("big")).join(reps.select(F.col("doc_id").alias("rep"), "bands", "sig"), "rep").join(sets, "rep")
+        dealt = signed.repartition("key").sortWithinPartitions("key", "big")
+        pairs = dealt.mapInArrow(_across(how), "u long, v long").distinct()
         label = components(edges.unionByName(cut_lineage(confirmed(src, cut_lineage(pairs), how))))
     return (
         sketch.join(classes, ["k1", "k2"], "left")

@@ -6,15 +6,14 @@ grams inside it), so equal runs have equal anchors at equal offsets:
 
 1. anchors of all documents are counted (pre-aggregated, then one shuffle);
 2. places whose anchor occurs at least twice are joined back, and the stretch of
-   text under each (all runs that chose it) is cut out, equal stretches being
-   counted instead of repeated;
+   text under each (all runs that chose it) is cut out, a task sending equal
+   stretches once;
 3. the stretches of one anchor meet in one batch, where the operator's own method
-   finds the repeated parts exactly;
-4. the found parts go back to every place of the stretch, and to the documents.
+   finds the repeated parts exactly, for every place of each stretch;
+4. the found parts go back to the documents.
 
-An anchor with more than ``CROWD`` different stretches never goes to one batch:
-its runs are dealt by the hash of their content, aggregated before the shuffle,
-and joined back. Documents are keyed by hashes of id and text, so repeated ids
+An anchor with more than ``CROWD`` places never goes to one batch: its runs are
+dealt by the hash of their content, counted before the shuffle, and joined back. Documents are keyed by hashes of id and text, so repeated ids
 or null ids do no harm. Text is shuffled once; its exchange is used again.
 """
 
@@ -29,9 +28,9 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import anchors, column_bytes, small_batches, to_batch, window_hashes
+from .common import anchors, column_bytes, cut_lineage, small_batches, to_batch, window_hashes
 
-CROWD = 20_000
+CROWD = 50_000
 BATCH_BYTES = 1 << 20
 
 
@@ -75,27 +74,7 @@ def _counted(docs: DataFrame, units: Units) -> DataFrame:
             a, n = np.unique(np.concatenate([units.places(t)[0] for t in column_bytes(batch)] or [np.empty(0, np.int64)]), return_counts=True)
             yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(n, pa.int64())], schema=schema)
 
-    return docs.select("text").mapInArrow(run, "anchor long, n long").groupBy("anchor").agg(F.sum("n").alias("n")).where("n > 1").select("anchor")
-
-
-_STRETCH = "anchor long, k1 long, k2 long, off int, body binary, n long"
-
-
-def _stretches(marked: DataFrame, units: Units) -> DataFrame:
-    """Different stretches with how often they occur."""
-    schema = pa.schema([("anchor", pa.int64()), ("k1", pa.int64()), ("k2", pa.int64()), ("off", pa.int32()), ("body", pa.binary()), ("n", pa.int64())])
-
-    def run(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in it:
-            seen: dict[tuple[int, int, bytes], int] = {}
-            for text, marks in zip(column_bytes(batch), batch.column("marks").to_pylist(), strict=True):
-                parts = units.split(text) if marks else None
-                for m in marks or ():
-                    key = (m["anchor"], m["at"] - m["first"], units.join(parts[m["first"] : m["last"] + units.width]))
-                    seen[key] = seen.get(key, 0) + 1
-            yield to_batch([(a, *_key(body), off, body, n) for (a, off, body), n in seen.items()], schema)
-
-    return marked.select("text", "marks").mapInArrow(run, _STRETCH).groupBy("anchor", "k1", "k2", "off", "body").agg(F.sum("n").alias("n"))
+    return docs.select("text").mapInArrow(run, "anchor long, n long").groupBy("anchor").agg(F.sum("n").alias("n")).where("n > 1")
 
 
 def _key(body: bytes) -> tuple[int, int]:
@@ -103,66 +82,88 @@ def _key(body: bytes) -> tuple[int, int]:
     return int(a), int(b)
 
 
-def _spots(marked: DataFrame, units: Units) -> DataFrame:
-    """Where each stretch lies: (h1, h2, first, k1, k2)."""
-    schema = pa.schema([("h1", pa.int64()), ("h2", pa.int64()), ("first", pa.int32()), ("k1", pa.int64()), ("k2", pa.int64())])
+_CUT = pa.schema([("anchor", pa.int64()), ("k1", pa.int64()), ("k2", pa.int64()), ("off", pa.int32()), ("body", pa.binary()), ("h1", pa.int64()), ("h2", pa.int64()), ("first", pa.int32())])
+
+
+def _stretches(marked: DataFrame, units: Units, hold: int = 4 << 20) -> DataFrame:
+    """Every place of a stretch, by (anchor, k1, k2: hash of the stretch); the text goes along once a while, not with each place."""
 
     def run(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        seen: set[tuple[int, int]] = set()
+        size = 0
         for batch in it:
             rows = []
             for h1, h2, text, marks in zip(batch.column("h1").to_pylist(), batch.column("h2").to_pylist(), column_bytes(batch), batch.column("marks").to_pylist(), strict=True):
                 parts = units.split(text) if marks else None
-                rows += [(h1, h2, m["first"], *_key(units.join(parts[m["first"] : m["last"] + units.width]))) for m in marks or ()]
-            yield to_batch(rows, schema)
-
-    return marked.select("h1", "h2", "text", "marks").mapInArrow(run, "h1 long, h2 long, first int, k1 long, k2 long")
+                for m in marks or ():
+                    if m["crowd"]:
+                        continue
+                    body = units.join(parts[m["first"] : m["last"] + units.width])
+                    key = _key(body)
+                    new = key not in seen
+                    if new:
+                        seen.add(key)
+                        size += len(body)
+                    rows.append((m["anchor"], *key, m["at"] - m["first"], body if new else None, h1, h2, m["first"]))
+            if rows:
+                yield to_batch(rows, _CUT)
+            if size > hold:
+                seen, size = set(), 0
+
+    return marked.mapInArrow(run, "anchor long, k1 long, k2 long, off int, body binary, h1 long, h2 long, first int")
 
 
 #: Takes the stretches of whole anchors, as (anchor, off, body, n), and gives the repeated parts of each as (start, end) in units.
 Engine = Callable[[list[tuple[int, int, bytes, int]]], list[list[tuple[int, int]]]]
 
-_PARTS = pa.schema([("k1", pa.int64()), ("k2", pa.int64()), ("parts", pa.list_(pa.struct([("a", pa.int32()), ("b", pa.int32())])))])
+_PARTS = pa.schema([("h1", pa.int64()), ("h2", pa.int64()), ("a", pa.int32()), ("b", pa.int32())])
+_PARTS_SQL = "h1 long, h2 long, a int, b int"
 
 
 def _solved(rows: DataFrame, engine: Engine) -> DataFrame:
-    def solve(keys: list[tuple[int, int]], items: list[tuple[int, int, bytes, int]]) -> pa.RecordBatch:
-        return to_batch([(*k, [{"a": a, "b": b} for a, b in p]) for k, p in zip(keys, engine(items), strict=True) if p], _PARTS)
+    """The repeated parts of documents, from rows of whole anchors in bounded batches."""
+
+    def solve(held: dict) -> pa.RecordBatch:
+        found = engine([(anchor, off, body, len(at)) for (anchor, _, _), (off, body, at) in held.items()])
+        return to_batch([(h1, h2, first + a, first + b) for (_, _, at), parts in zip(held.values(), found, strict=True) for a, b in parts for h1, h2, first in at], _PARTS)
 
     def run(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        keys: list[tuple[int, int]] = []
-        items: list[tuple[int, int, bytes, int]] = []
+        held: dict[tuple[int, int, int], list] = {}
         size, last = 0, None
         for batch in it:
-            for anchor, k1, k2, off, body, n in zip(*(batch.column(c).to_pylist() for c in ("anchor", "k1", "k2", "off", "body", "n")), strict=True):
+            for anchor, k1, k2, off, body, h1, h2, first in zip(*(batch.column(c).to_pylist() for c in _CUT.names), strict=True):
                 if anchor != last and size >= BATCH_BYTES:
-                    yield solve(keys, items)
-                    keys, items, size = [], [], 0
+                    yield solve(held)
+                    held, size = {}, 0
                 last = anchor
-                keys.append((k1, k2))
-                items.append((anchor, off, body, n))
-                size += len(body)
-        if items:
-            yield solve(keys, items)
+                one = held.setdefault((anchor, k1, k2), [off, None, []])
+                if body is not None and one[1] is None:
+                    one[1] = body
+                    size += len(body)
+                one[2].append((h1, h2, first))
+        if held:
+            yield solve(held)
 
-    dealt = rows.repartition("anchor").sortWithinPartitions("anchor")
-    return dealt.mapInArrow(run, "k1 long, k2 long, parts array<struct<a:int,b:int>>")
+    return rows.repartition("anchor").sortWithinPartitions("anchor").mapInArrow(run, _PARTS_SQL)
 
 
-def _crowded(rows: DataFrame, units: Units) -> DataFrame:
-    """The same for anchors with very many stretches: runs are dealt by their content."""
-    schema = pa.schema([("run", pa.int64()), ("k1", pa.int64()), ("k2", pa.int64()), ("a", pa.int32()), ("n", pa.int64())])
+def _crowded(marked: DataFrame, units: Units) -> DataFrame:
+    """The same for anchors with very many places: their runs are dealt by content, counted before the shuffle."""
+    schema = pa.schema([("run", pa.int64()), *list(_PARTS)])
 
     def run(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in it:
-            for k1, k2, body, n in zip(batch.column("k1").to_pylist(), batch.column("k2").to_pylist(), column_bytes(batch, "body"), batch.column("n").to_pylist(), strict=True):
-                h = window_hashes(units.hashes(units.split(body)), units.width).view(np.int64)
-                m = len(h)
-                yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip((h, np.full(m, k1), np.full(m, k2), np.arange(m, dtype=np.int32), np.full(m, n)), schema, strict=True)], schema=schema)
+            for h1, h2, text, marks in zip(batch.column("h1").to_pylist(), batch.column("h2").to_pylist(), column_bytes(batch), batch.column("marks").to_pylist(), strict=True):
+                spots = sorted({r for m in marks or () if m["crowd"] for r in range(m["first"], m["last"] + 1)})
+                if spots:
+                    at = np.array(spots, dtype=np.int32)
+                    h = window_hashes(units.hashes(units.split(text)), units.width).view(np.int64)[at]
+                    n = len(at)
+                    yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip((h, np.full(n, h1), np.full(n, h2), at, at + np.int32(units.width)), schema, strict=True)], schema=schema)
 
-    runs = rows.select("k1", "k2", "body", "n").mapInArrow(run, "run long, k1 long, k2 long, a int, n long")
-    often = runs.groupBy("run").agg(F.sum("n").alias("t")).where("t > 1").select("run")
-    part = F.struct(F.col("a"), (F.col("a") + units.width).alias("b"))
-    return runs.join(often, "run").groupBy("k1", "k2").agg(F.collect_list(part).alias("parts"))
+    runs = marked.mapInArrow(run, f"run long, {_PARTS_SQL}")
+    often = runs.groupBy("run").agg(F.count("*").alias("t")).where("t > 1").select("run")
+    return runs.join(often, "run").drop("run")
 
 
 def repeated_parts(docs: DataFrame, units: Units, engine: Engine, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -171,15 +172,14 @@ def repeated_parts(docs: DataFrame, units: Units, engine: Engine, id_col: str =
     text = F.coalesce(F.col(text_col), F.lit(""))
     src = docs.select(F.col(id_col).alias("doc_id"), text.alias("text"), F.xxhash64(id_col, text).alias("h1"), F.xxhash64(F.lit(1), text, id_col).alias("h2"))
     places = _places(src, units).join(_counted(src, units), "anchor")
-    marks = places.groupBy("h1", "h2").agg(F.collect_set(F.struct("anchor", "at", "first", "last")).alias("marks"))
-    marked = src.join(marks, ["h1", "h2"], "left")
-    rows = _stretches(marked, units)
-    many = rows.groupBy("anchor").agg(F.count("*").alias("c")).where(f"c > {CROWD}").select("anchor")
-    few = _solved(rows.join(many, "anchor", "left_anti"), engine)
-    both = few.unionByName(_crowded(rows.join(many, "anchor", "left_semi"), units))
-    shift = F.transform("parts", lambda p: F.struct((p["a"] + F.col("first")).alias("a"), (p["b"] + F.col("first")).alias("b")))
-    found = _spots(marked, units).join(both, ["k1", "k2"]).groupBy("h1", "h2").agg(F.flatten(F.collect_list(shift)).alias("parts"))
-    return src.join(found, ["h1", "h2"], "left").select("doc_id", "text", "parts")
+    marks = cut_lineage(places.groupBy("h1", "h2").agg(F.collect_set(F.struct("anchor", "at", "first", "last", (F.col("n") > CROWD).alias("crowd"))).alias("marks")))
+    # Both joins keep the same columns of the documents, so that the second uses the first one's exchange.
+    marked = src.join(marks, ["h1", "h2"], "left").select("doc_id", "h1", "h2", "text", "marks")
+    parts = _solved(_stretches(marked, units), engine)
+    if marks.where(F.exists("marks", lambda m: m["crowd"])).limit(1).count():
+        parts = parts.unionByName(_crowded(marked, units))
+    found = parts.groupBy("h1", "h2").agg(F.collect_set(F.struct("a", "b")).alias("parts"))
+    return src.join(found, ["h1", "h2"], "left").select("doc_id", "h1", "h2", "text", "parts")
 
 
 def runs_of(parts: list[dict] | None) -> list[tuple[int, int]]:

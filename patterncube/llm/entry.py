@@ -5,8 +5,9 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from . import chat, decontam, fingerprints, neardup, phrases, pii, suffixes
+from . import chat, decontam, fingerprints, lm, neardup, phrases, pii, suffixes
 from .common import documents, table
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -16,6 +17,10 @@ def op1_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
     return fingerprints.edited_fingerprints(documents(spark, sf_dir))
 
 
+def op3_lm_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return lm.score_documents(documents(spark, sf_dir), F.crc32(F.col("doc_id").cast("string")) % 7 != 2)
+
+
 def op4_repeated_phrases(spark: SparkSession, sf_dir: str) -> DataFrame:
     return phrases.phrase_digest(documents(spark, sf_dir))
 
@@ -103,6 +108,7 @@ FROM e GROUP BY conv_id
 def queries() -> dict[str, Query]:
     return {
         "op1_fingerprints": op1_fingerprints,
+        "op3_lm_scores": op3_lm_scores,
         "op4_repeated_phrases": op4_repeated_phrases,
         "op5_decontamination": op5_decontamination,
         "op7_repeated_strings": op7_repeated_strings,

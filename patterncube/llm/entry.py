@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import chat, decontam, fingerprints, lm, neardup, phrases, pii, suffixes
+from . import chat, decontam, fingerprints, lm, neardup, phrases, pii, quality, suffixes
 from .common import documents, table
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -29,6 +29,10 @@ def op5_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontam.contamination_report(documents(spark, sf_dir), table(spark, sf_dir, "benchmark"))
 
 
+def op6_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality.quality_report(documents(spark, sf_dir), table(spark, sf_dir, "labels"))
+
+
 def op7_repeated_strings(spark: SparkSession, sf_dir: str) -> DataFrame:
     return suffixes.string_digest(documents(spark, sf_dir))
 
@@ -111,6 +115,7 @@ def queries() -> dict[str, Query]:
         "op3_lm_scores": op3_lm_scores,
         "op4_repeated_phrases": op4_repeated_phrases,
         "op5_decontamination": op5_decontamination,
+        "op6_quality": op6_quality,
         "op7_repeated_strings": op7_repeated_strings,
         "op8_near_duplicates": op8_near_duplicates,
         "op9_chat_formatting": op9_chat_formatting,

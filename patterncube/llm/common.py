@@ -3,13 +3,14 @@
 from __future__ import annotations
 
 import hashlib
-from collections.abc import Iterable, Iterator
+from collections.abc import Callable, Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 #: ASCII capitals and their small letters, for lower-casing A-Z only.
 CAPITALS = "ABCDEFGHIJKLMNOPQRSTUVWXYZ"
@@ -62,6 +63,18 @@ def to_batch(rows: list[tuple], schema: pa.Schema) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(list(c), type=f.type) for c, f in zip(cols, schema, strict=True)], schema=schema)
 
 
+def extended(df: DataFrame, add: Callable[[pa.RecordBatch], list[pa.Array]], columns: str) -> DataFrame:
+    """The rows of df with columns that ``add`` computes from each batch; columns of these names are replaced."""
+    new = T.StructType.fromDDL(columns) if hasattr(T.StructType, "fromDDL") else T._parse_datatype_string(columns)
+    old = df.drop(*new.names)
+
+    def run(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in it:
+            yield pa.RecordBatch.from_arrays([*batch.columns, *add(batch)], names=[*batch.schema.names, *new.names])
+
+    return old.mapInArrow(run, T.StructType([*old.schema.fields, *new.fields]))
+
+
 def sha256_hex(data: bytes) -> str:
     return hashlib.sha256(data).hexdigest()
 
@@ -166,14 +179,20 @@ def _leftmost_minimum(hashes: np.ndarray, low: np.ndarray, width: int) -> np.nda
     return place[: len(low)]
 
 
-def cut_lineage(df: DataFrame) -> DataFrame:
-    """A reliable checkpoint in the folder the session names in spark.checkpoint.dir (own folder only where none is named)."""
-    sc = df.sparkSession.sparkContext
-    if sc.getCheckpointDir() is None:
-        named = sc.getConf().get("spark.checkpoint.dir")
-        if not named:
-            import tempfile
+def shared_folder(spark: SparkSession) -> str:
+    """The folder that the session names in spark.checkpoint.dir; an own one only where none is named."""
+    sc = spark.sparkContext
+    named = sc.getConf().get("spark.checkpoint.dir") or sc.getCheckpointDir()
+    if not named:
+        import tempfile
 
-            named = tempfile.mkdtemp(prefix="checkpoints-")
+        named = tempfile.mkdtemp(prefix="checkpoints-")
+    if sc.getCheckpointDir() is None:
         sc.setCheckpointDir(named)
+    return named
+
+
+def cut_lineage(df: DataFrame) -> DataFrame:
+    """A reliable checkpoint in the shared folder."""
+    shared_folder(df.sparkSession)
     return df.checkpoint()

@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import column_bytes, small_batches, to_batch
+from .common import column_bytes, extended, small_batches, to_batch
 
 #: Bytes that are no word bytes (00-2F, 3A-60 after lower-casing, 7B-7F) become a space.
 _FOLD = bytes(b + 32 if 65 <= b <= 90 else b if b >= 128 or 48 <= b <= 57 or 97 <= b <= 122 else 32 for b in range(256))
@@ -120,6 +120,27 @@ def _scan_shard(src: DataFrame, bench: DataFrame, width: int) -> DataFrame:
     return src.mapInArrow(run, _OUT.format(id=kind.simpleString()))
 
 
+def with_hits(docs: DataFrame, items: DataFrame, width: int = 10, text_col: str = "text", broadcast_bytes: int = 16 << 20) -> DataFrame:
+    """The rows with n_hit_words added, the number of words inside item windows, shard by shard beyond the broadcast bound."""
+    small_batches(docs.sparkSession)
+    bench = items.select(F.coalesce(F.col("text"), F.lit("")).alias("text"))
+    total = bench.agg(F.sum(F.octet_length("text"))).first()[0] or 0
+    shards, out = max(1, -(-total // broadcast_bytes)), docs
+    for s in range(shards):
+        part = bench if shards == 1 else bench.where(F.pmod(F.xxhash64("text"), F.lit(shards)) == s)
+        held = docs.sparkSession.sparkContext.broadcast([("", r.text.encode()) for r in part.collect()])
+        cell: list = []
+
+        def add(batch: pa.RecordBatch, held=held, cell=cell, first=s == 0) -> list[pa.Array]:
+            if not cell:
+                cell.append(compile_items(held.value, width))
+            hit = np.array([len(scan(t or b"", cell[0])[1]) for t in column_bytes(batch, text_col)], dtype=np.int64)
+            return [pa.array(hit if first else np.maximum(hit, batch.column("_hit").to_numpy()))]
+
+        out = extended(out, add, "_hit long") if s == 0 else extended(out, add, "_hit2 long").drop("_hit").withColumnRenamed("_hit2", "_hit")
+    return out.withColumnRenamed("_hit", "n_hit_words")
+
+
 def contamination_report(docs: DataFrame, items: DataFrame, width: int = 10) -> DataFrame:
     """The digest columns of op5."""
     return find_contamination(docs, items, width).select(

@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import chat, decontam, fingerprints, lm, neardup, phrases, pii, quality, suffixes
+from . import chat, decontam, fingerprints, lm, neardup, phrases, pieces, pii, quality, suffixes
 from .common import documents, table
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -17,6 +17,10 @@ def op1_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
     return fingerprints.edited_fingerprints(documents(spark, sf_dir))
 
 
+def op2_pieces(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pieces.piece_report(documents(spark, sf_dir))
+
+
 def op3_lm_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
     return lm.score_documents(documents(spark, sf_dir), F.crc32(F.col("doc_id").cast("string")) % 7 != 2)
 
@@ -112,6 +116,7 @@ FROM e GROUP BY conv_id
 def queries() -> dict[str, Query]:
     return {
         "op1_fingerprints": op1_fingerprints,
+        "op2_pieces": op2_pieces,
         "op3_lm_scores": op3_lm_scores,
         "op4_repeated_phrases": op4_repeated_phrases,
         "op5_decontamination": op5_decontamination,

@@ -233,6 +233,12 @@ def find_personal_data(docs: DataFrame, weight: dict[str, float] | None = None,
     return src.select("doc_id", "text", base_spans(F.col("text")).alias("base"), candidates(F.col("text")).alias("cand")).select("doc_id", "text", "base", _added(weight, threshold).alias("spans"))
 
 
+def with_spans(docs: DataFrame, weight: dict[str, float], threshold: float = 0.6, text_col: str = "text") -> DataFrame:
+    """The rows, a null text made empty, with spans added."""
+    text = F.coalesce(F.col(text_col), F.lit(""))
+    return docs.withColumn(text_col, text).withColumns({"base": base_spans(F.col(text_col)), "cand": candidates(F.col(text_col))}).withColumn("spans", _added(weight, threshold)).drop("base", "cand")
+
+
 def _added(weight: dict[str, float], threshold: float) -> Column:
     if not weight:
         return F.col("base")

@@ -24,7 +24,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.pandas.types import to_arrow_type
 
-from .common import column_bytes, small_batches, texts
+from .common import column_bytes, extended, small_batches, texts
 
 PASSAGE = 512  # bytes
 PAIRS = 64
@@ -151,6 +151,17 @@ def score(docs: DataFrame, model: Attention | None, id_col: str = "doc_id", text
     return src.mapInArrow(run, f"doc_id {kind.simpleString()}, score double")
 
 
+def with_score(docs: DataFrame, model: Attention | None, text_col: str = "text") -> DataFrame:
+    """The rows with quality_score added."""
+    small_batches(docs.sparkSession)
+
+    def add(batch: pa.RecordBatch) -> list[pa.Array]:
+        raw = [t or b"" for t in column_bytes(batch, text_col)]
+        return [pa.array(model.scores(*passages(raw)).astype(np.float64) if model is not None and raw else np.full(len(raw), 0.5))]
+
+    return extended(docs, add, "quality_score double")
+
+
 #: A document with a score of at least this is of quality 1.
 THRESHOLD = 0.7
 

@@ -7,18 +7,21 @@ from pyspark.sql import functions as F
 
 from .common import cut_lineage
 
+#: Edges a task should have at least; fewer edges are worked on by fewer tasks.
+EDGES_A_TASK = 100_000
 
-def _large(edges: DataFrame) -> DataFrame:
-    both = edges.unionByName(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
-    low = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
-    return both.where("v > u").join(low, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v").distinct()
 
+def _large(edges: DataFrame, tasks: int) -> DataFrame:
+    both = edges.unionByName(edges.select(F.col("v").alias("u"), F.col("u").alias("v"))).coalesce(tasks)
+    low = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m")).coalesce(tasks)
+    return both.where("v > u").join(low, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v").coalesce(tasks).distinct()
 
-def _small(edges: DataFrame) -> DataFrame:
-    down = edges.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v"))
-    low = down.groupBy("u").agg(F.min("v").alias("m"))
-    links = down.join(low, "u")
-    return links.where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v")).unionByName(low.select("u", F.col("m").alias("v"))).distinct()
+
+def _small(edges: DataFrame, tasks: int) -> DataFrame:
+    down = edges.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).coalesce(tasks)
+    low = down.groupBy("u").agg(F.min("v").alias("m")).coalesce(tasks)
+    links = down.join(low, "u").where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v"))
+    return links.unionByName(low.select("u", F.col("m").alias("v"))).coalesce(tasks).distinct()
 
 
 def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
@@ -31,7 +34,8 @@ def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
     mark = lambda df: tuple(df.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first())
     seen = mark(now)
     for _ in range(max_rounds if seen[0] else 0):
-        now = cut_lineage(_small(_large(now)))
+        tasks = -(-2 * seen[0] // EDGES_A_TASK)
+        now = cut_lineage(_small(_large(now, tasks), tasks).coalesce(tasks))
         new = mark(now)
         if new == seen:
             break

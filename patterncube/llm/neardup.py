@@ -8,8 +8,7 @@ Candidates share a band of universal hash minima. A bucket never yields all its
 pairs: first every member is compared with the bucket's leader, and links are
 confirmed on full sets. Only buckets whose members then still lie in different
 components are looked at again: pairs across components whose signatures agree
-enough are confirmed too, so no link between different texts is lost. Rounds with
-other leaders come first while they still settle many members.
+enough are confirmed too, so no link between different texts is lost.
 
 A null text has an empty set. Rows of equal id are one node; a row with a null
 id keeps a null component and is kept.
@@ -75,11 +74,11 @@ def band_keys(sig: np.ndarray, how: NearDup) -> np.ndarray:
     return key.view(np.int64)
 
 
-_SKETCH = pa.schema([("doc_id", pa.int64()), ("n_shingles", pa.int64()), ("k1", pa.int64()), ("k2", pa.int64()), ("bands", pa.list_(pa.int64())), ("sig", pa.binary())])
+_SKETCH = pa.schema([("doc_id", pa.int64()), ("n_shingles", pa.int64()), ("k1", pa.int64()), ("k2", pa.int64()), ("bands", pa.list_(pa.int64()))])
 
 
 def sketches(docs: DataFrame, how: NearDup) -> DataFrame:
-    """(doc_id, n_shingles, k1, k2: hash of the set, bands, sig); an empty set has null keys, bands and sig."""
+    """(doc_id, n_shingles, k1, k2: hash of the set, bands); an empty set has null keys and bands."""
 
     def run(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in it:
@@ -88,31 +87,46 @@ def sketches(docs: DataFrame, how: NearDup) -> DataFrame:
             full = [k for k, s in enumerate(sets) if len(s)]
             sig = signatures([sets[k] for k in full], how) if full else None
             bands = band_keys(sig, how) if full else None
-            rows = [(i, 0, None, None, None, None) for i in ids]
+            rows = [(i, 0, None, None, None) for i in ids]
             for j, k in enumerate(full):
                 key = np.frombuffer(xxhash.xxh3_128_digest(sets[k].tobytes()), dtype=np.int64)
-                rows[k] = (ids[k], len(sets[k]), int(key[0]), int(key[1]), bands[j], sig[j].tobytes())
+                rows[k] = (ids[k], len(sets[k]), int(key[0]), int(key[1]), bands[j])
             yield to_batch(rows, _SKETCH)
 
-    return docs.mapInArrow(run, "doc_id long, n_shingles long, k1 long, k2 long, bands array<long>, sig binary")
+    return docs.mapInArrow(run, "doc_id long, n_shingles long, k1 long, k2 long, bands array<long>")
 
 
-def _sets(docs: DataFrame, how: NearDup, short: bool) -> DataFrame:
-    """(id, shingles): the sorted set as bytes, of 64-bit hashes or of their high halves."""
+#: Ids up to which the documents they name are picked by a broadcast; more are joined by shuffle.
+BROADCAST_IDS = 500_000
+
+
+def shingle_sets(docs: DataFrame, ids: DataFrame, how: NearDup) -> DataFrame:
+    """(id, shingles): the sorted 64-bit set of each named document, as bytes."""
+    few = ids.limit(BROADCAST_IDS + 1).count() <= BROADCAST_IDS
+    need = docs.join(F.broadcast(ids) if few else ids, "doc_id", "left_semi").select("doc_id", "text")
 
     def build(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in it:
-            sets = [shingle_set(t, how.words) for t in column_bytes(batch)]
-            raw = [((s >> np.uint64(32)).astype(np.uint32) if short else s).tobytes() for s in sets]
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(raw, pa.binary())], names=["id", "shingles"])
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array([shingle_set(t, how.words).tobytes() for t in column_bytes(batch)], pa.binary())], names=["id", "shingles"])
+
+    return need.mapInArrow(build, "id long, shingles binary")
+
+
+def compact_sets(sets: DataFrame, how: NearDup) -> DataFrame:
+    """(rep, sig, short): signature, and the set on the high halves of its hashes."""
 
-    return docs.mapInArrow(build, "id long, shingles binary")
+    def run(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in it:
+            full = [np.frombuffer(x.as_buffer(), np.uint64) for x in batch.column("shingles")]
+            sig = signatures(full, how) if full else ()
+            short = [(x >> np.uint64(32)).astype(np.uint32).tobytes() for x in full]
+            yield pa.RecordBatch.from_arrays([batch.column("id"), pa.array([x.tobytes() for x in sig], pa.binary()), pa.array(short, pa.binary())], names=["rep", "sig", "short"])
+
+    return sets.mapInArrow(run, "rep long, sig binary, short binary")
 
 
-def confirmed(docs: DataFrame, pairs: DataFrame, how: NearDup) -> DataFrame:
+def confirmed(sets: DataFrame, pairs: DataFrame, how: NearDup) -> DataFrame:
     """The pairs (u, v) whose full shingle sets pass the threshold."""
-    ids = pairs.select(F.col("u").alias("doc_id")).unionByName(pairs.select(F.col("v").alias("doc_id"))).distinct()
-    sets = _sets(docs.join(ids, "doc_id", "left_semi").select("doc_id", "text"), how, False)
     left, right = sets.withColumnsRenamed({"id": "u", "shingles": "s"}), sets.withColumnsRenamed({"id": "v", "shingles": "t"})
     both = pairs.join(left, "u").join(right, "v").select("u", "v", "s", "t")
 
@@ -138,40 +152,49 @@ def _across(how: NearDup):
 
     Only members outside a bucket's largest component are held; those inside pass
     by. Sets are compared on 32-bit hashes; what is near the threshold goes on to
-    exact confirmation, and after a sure link no other into that component is sought.
-    A pair is looked at in the first band it shares.
+    exact confirmation. A sure link joins two components for the rest of the bucket,
+    so none is sought twice. A pair is looked at in the first band it shares.
     """
     schema = pa.schema([("u", pa.int64()), ("v", pa.int64())])
     n_sig = how.bands * how.rows
 
     def run(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        key, held, sigs, bands, done = None, [], np.empty((16, n_sig), np.uint32), np.empty((16, how.bands), np.int64), set()
-        out: list[tuple[int, int]] = []
+        key, held, sigs = None, [], np.empty((16, n_sig), np.uint32)
+        root: dict[int, int] = {}
+
+        def top(c: int) -> int:
+            while root.get(c, c) != c:
+                c = root[c]
+            return c
+
         for batch in it:
-            cols = [batch.column(c) for c in ("key", "big", "rep", "comp", "bands", "sig", "shingles")]
-            for k, big, rep, comp, band, sig, raw in zip(*(c.to_pylist() for c in cols[:5]), cols[5], cols[6], strict=True):
+            out: list[tuple[int, int]] = []
+            cols = [batch.column(c) for c in ("key", "big", "rep", "comp", "sig", "short")]
+            for k, big, rep, comp, sig, raw in zip(*(c.to_pylist() for c in cols[:4]), cols[4], cols[5], strict=True):
                 if k != key:
-                    key, held, done = k, [], set()
+                    key, held, root = k, [], {}
                 own, near = np.frombuffer(sig.as_buffer(), np.uint32), np.frombuffer(raw.as_buffer(), np.uint32)
-                mine = np.array(band, dtype=np.int64)
                 n = len(held)
+                names = None
                 for j in np.flatnonzero((sigs[:n] == own).mean(axis=1) >= how.plausible).tolist() if n else ():
                     other, comp_o, set_o = held[j]
-                    if comp_o == comp or (other, comp) in done or bands[j, np.argmax(bands[j] == mine)] != key:
+                    if top(comp_o) == top(comp):
+                        continue
+                    names = band_keys(own[None, :], how)[0] if names is None else names
+                    if names[np.argmax((sigs[j] == own).reshape(how.bands, how.rows).all(axis=1))] != key:
                         continue
                     inter, both = shared(near, set_o), len(near) + len(set_o)
                     if 100 * (inter + 2) >= how.percent * (both - inter - 2):
                         out.append((max(rep, other), min(rep, other)))
                         if 100 * (inter - 2) >= how.percent * (both - inter + 2):
-                            done.add((other, comp))
+                            root[top(comp_o)] = top(comp)
                 if not big:
                     if n == len(sigs):
-                        sigs, bands = np.concatenate((sigs, np.empty_like(sigs))), np.concatenate((bands, np.empty_like(bands)))
-                    sigs[n], bands[n] = own, mine
+                        sigs = np.concatenate((sigs, np.empty_like(sigs)))
+                    sigs[n] = own
                     held.append((rep, comp, near.copy()))
             if out:
                 yield to_batch(out, schema)
-                out = []
 
     return run
 
@@ -192,34 +215,18 @@ def near_duplicates(docs: DataFrame, how: NearDup = NearDup(), id_col: str = "do
     classes = sketch.where("doc_id is not null and k1 is not null").groupBy("k1", "k2").agg(F.min("doc_id").alias("rep"))
     reps = sketch.join(classes.select(F.col("rep").alias("doc_id")), "doc_id", "left_semi")
     banded = reps.select(F.col("doc_id").alias("rep"), F.explode("bands").alias("key"))
-    shared = banded.groupBy("key").agg(F.count("*").alias("n")).where("n > 1").select("key")
-    members = cut_lineage(banded.join(shared, "key"))
-
-    def leaders(rows: DataFrame, salt: int) -> DataFrame:
-        order = F.struct((F.xxhash64("rep", F.lit(salt)) if salt else F.lit(0).cast("long")).alias("o"), F.col("rep").alias("rep"), F.col("comp").alias("comp"))
-        best = rows.groupBy("key").agg(F.min(order).alias("lead"))
-        return rows.join(best, "key").where("comp <> lead.comp").select(F.greatest("rep", "lead.rep").alias("u"), F.least("rep", "lead.rep").alias("v")).distinct()
-
-    rows, edges, before = members.withColumn("comp", F.col("rep")), None, None
-    for salt in range(6):
-        found = cut_lineage(confirmed(src, cut_lineage(leaders(rows, salt)), how))
-        edges = found if edges is None else edges.unionByName(found)
-        label = components(edges)
-        named = members.join(label.withColumnRenamed("node", "rep"), "rep", "left").select("key", "rep", F.coalesce("component", "rep").alias("comp"))
-        sizes = named.groupBy("key", "comp").agg(F.count("*").alias("n"))
-        mixed = sizes.groupBy("key").agg(F.count("*").alias("c"), F.max_by("comp", "n").alias("largest")).where("c > 1").select("key", "largest")
-        rows = cut_lineage(named.join(mixed, "key"))
-        cross = rows.where("comp <> largest").count()
-        if not cross or (before is not None and cross > 0.7 * before):
-            break
-        before = cross
-    if cross:
-        ids = rows.select(F.col("rep").alias("doc_id")).distinct()
-        sets = _sets(src.join(ids, "doc_id", "left_semi").select("doc_id", "text"), how, True).withColumnRenamed("id", "rep")
-        signed = rows.select("key", "rep", "comp", (F.col("comp") == F.col("largest")).alias("big")).join(reps.select(F.col("doc_id").alias("rep"), "bands", "sig"), "rep").join(sets, "rep")
-        dealt = signed.repartition("key").sortWithinPartitions("key", "big")
-        pairs = dealt.mapInArrow(_across(how), "u long, v long").distinct()
-        label = components(edges.unionByName(cut_lineage(confirmed(src, cut_lineage(pairs), how))))
+    shared_keys = banded.groupBy("key").agg(F.count("*").alias("n"), F.min("rep").alias("lead")).where("n > 1").select("key", "lead")
+    members = cut_lineage(banded.join(shared_keys, "key"))
+    sets = cut_lineage(shingle_sets(src, members.select(F.col("rep").alias("doc_id")).distinct(), how))
+    pairs = members.where("rep <> lead").select(F.col("rep").alias("u"), F.col("lead").alias("v")).distinct()
+    label = components(confirmed(sets, pairs, how))
+    named = members.join(label.withColumnRenamed("node", "rep"), "rep", "left").select("key", "rep", F.coalesce("component", "rep").alias("comp"))
+    sizes = named.groupBy("key", "comp").agg(F.count("*").alias("n"))
+    mixed = sizes.groupBy("key").agg(F.count("*").alias("c"), F.max_by("comp", "n").alias("largest")).where("c > 1").select("key", "largest")
+    rows = named.join(mixed, "key").select("key", "rep", "comp", (F.col("comp") == F.col("largest")).alias("big"))
+    dealt = rows.join(compact_sets(sets, how), "rep").repartition("key").sortWithinPartitions("key", "big")
+    more = confirmed(sets, dealt.mapInArrow(_across(how), "u long, v long").distinct(), how)
+    label = components(label.select(F.col("node").alias("u"), F.col("component").alias("v")).unionByName(more))
     return (
         sketch.join(classes, ["k1", "k2"], "left")
         .join(label.withColumnRenamed("node", "rep"), "rep", "left")

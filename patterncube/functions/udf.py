@@ -6,31 +6,32 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql.functions import pandas_udf, udtf
+from pyspark.sql.types import ArrayType, DoubleType, IntegerType, StringType, StructField, StructType
 
 from . import stats
 
 
-@pandas_udf("double")
+@pandas_udf(DoubleType())
 def beta_reg(d: pd.Series, a: pd.Series, b: pd.Series) -> pd.Series:
     return pd.Series(stats.beta_reg(d.to_numpy(), a.to_numpy(), b.to_numpy()))
 
 
-@pandas_udf("double")
+@pandas_udf(DoubleType())
 def prune_pvalue(k: pd.Series, sigma: pd.Series, x: pd.Series) -> pd.Series:
     return pd.Series(stats.prune_pvalue(k.to_numpy(), sigma.to_numpy(), x.to_numpy()))
 
 
-@pandas_udf("double")
+@pandas_udf(DoubleType())
 def accept_pvalue(k: pd.Series, sigma: pd.Series, x: pd.Series) -> pd.Series:
     return pd.Series(stats.accept_pvalue(k.to_numpy(), sigma.to_numpy(), x.to_numpy()))
 
 
-@pandas_udf("double")
+@pandas_udf(DoubleType())
 def accuracy_prob(k: pd.Series, d: pd.Series, eps: pd.Series) -> pd.Series:
     return pd.Series(stats.accuracy_prob(k.to_numpy(), d.to_numpy(), eps.to_numpy()))
 
 
-@pandas_udf("double")
+@pandas_udf(DoubleType())
 def kmv_estimate_agg(u: pd.Series, r: pd.Series) -> float:
     """(r - 1) / U_r over the r-th smallest hash; all hits where there are fewer."""
     v = np.sort(u.to_numpy())
@@ -38,7 +39,7 @@ def kmv_estimate_agg(u: pd.Series, r: pd.Series) -> float:
     return float(stats.kmv_estimate(k, v[k - 1] if k else 1.0))
 
 
-@udtf(returnType="start int, bindings array<string>")
+@udtf(returnType=StructType([StructField("start", IntegerType()), StructField("bindings", ArrayType(StringType()))]))
 class MatchTemplate:
     """Rows (start, bindings) of each occurrence of a template in an array of symbols; a slow path for lateral SQL use."""
 

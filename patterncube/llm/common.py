@@ -143,8 +143,11 @@ def window_minimum(keys: np.ndarray, width: int) -> np.ndarray:
     return out
 
 
+_PLACE = np.uint64(0xFFFFFFFF)
+
+
 def anchors(hashes: np.ndarray, width: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Content-chosen anchors: for each run of ``width`` hashes, the place of its smallest (leftmost of equals).
+    """Content-chosen anchors: for each run of ``width`` hashes, the place of its smallest (by the high half; leftmost of equals).
 
     Returns (places, first, last): each distinct anchor and the runs first..last that
     chose it. Equal runs choose anchors of equal content at equal offsets, so runs
@@ -154,29 +157,37 @@ def anchors(hashes: np.ndarray, width: int) -> tuple[np.ndarray, np.ndarray, np.
     if n < width:
         e = np.empty(0, dtype=np.int64)
         return e, e, e
-    runs = n - width + 1
-    low = window_minimum(hashes, width)
-    # Leftmost place of the minimum in each run: next position, from the run's start on, whose hash equals it.
-    # Record places where a new minimum starts; ties inside a run go to the leftmost.
-    best = _leftmost_minimum(hashes, low, width)
+    key = (hashes & ~_PLACE) | np.arange(n, dtype=np.uint64)
+    best = (window_minimum(key, width) & _PLACE).astype(np.int64)
     change = np.flatnonzero(np.concatenate(([True], best[1:] != best[:-1])))
-    return best[change], change, np.concatenate((change[1:], [runs])) - 1
-
-
-def _leftmost_minimum(hashes: np.ndarray, low: np.ndarray, width: int) -> np.ndarray:
-    place = np.arange(len(hashes), dtype=np.int64)
-    val, have = hashes, 1
-
-    def joined(v, p, shift):
-        right = v[shift:] < v[:-shift]
-        return np.where(right, v[shift:], v[:-shift]), np.where(right, p[shift:], p[:-shift])
-
-    while have * 2 <= width:
-        val, place = joined(val, place, have)
-        have *= 2
-    if have < width:
-        val, place = joined(val, place, width - have)
-    return place[: len(low)]
+    return best[change], change, np.concatenate((change[1:], [len(best)])) - 1
+
+
+_SEPARATOR = np.zeros(256, dtype=bool)
+_SEPARATOR[[0x20, *range(0x09, 0x0E)]] = True
+_BYTE_VALUE = mix(np.arange(1, 257, dtype=np.uint64) * np.uint64(0xD6E8FEB86659FD93))
+
+
+def bulk_word_hashes(raw: list[bytes], lower: bool, chunk: int = 1 << 20) -> tuple[np.ndarray, np.ndarray]:
+    """(64-bit hashes of the words of all texts, words of each text): cut and hashed in bulk, without word objects."""
+    out, count = [], np.empty(len(raw), dtype=np.int64)
+    lo = 0
+    while lo < len(raw):
+        hi, size = lo, 0
+        while hi < len(raw) and (hi == lo or size + len(raw[hi]) < chunk):
+            size += len(raw[hi]) + 1
+            hi += 1
+        joined = b"\n".join(raw[lo:hi]) + b"\n"
+        b = np.frombuffer(joined.translate(LOWER) if lower else joined, np.uint8)
+        sep = _SEPARATOR[b]
+        gap = np.concatenate(([True], sep))
+        starts, ends = np.flatnonzero(gap[:-1] & ~sep), np.flatnonzero(~gap[1:-1] & sep[1:]) + 1
+        sums = np.zeros(len(b) + 1, dtype=np.uint64)
+        np.cumsum(_BYTE_VALUE[b] * powers(_INVERSE, len(b)), out=sums[1:])
+        out.append(mix((sums[ends] - sums[starts]) * powers(ROLL, len(b))[starts]))
+        count[lo:hi] = np.diff(np.searchsorted(starts, np.cumsum([len(t) + 1 for t in raw[lo:hi]])), prepend=0)
+        lo = hi
+    return (np.concatenate(out) if out else np.empty(0, np.uint64)), count
 
 
 def shared_folder(spark: SparkSession) -> str:

@@ -19,18 +19,17 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from .common import column_bytes, sha256_hex, to_batch, window_hashes, word_hashes
+from .common import bulk_word_hashes, column_bytes, sha256_hex, to_batch, window_hashes
 from .repeats import Units, repeated_parts, runs_of
 
 
 def word_units(width: int = 35, gram: int = 12) -> Units:
-    return Units(width, gram, bytes.split, word_hashes, b" ".join)
+    return Units(width, gram, bytes.split, b" ".join, lambda raw: bulk_word_hashes(raw, False))
 
 
-def recurring_passages(stretches: list[list[bytes]], counts: list[int], width: int) -> set[bytes]:
+def recurring_passages(bodies: list[bytes], stretches: list[list[bytes]], counts: list[int], width: int) -> set[bytes]:
     """Maximal runs of words all of whose windows occur at least twice in the stretches."""
-    hashes = word_hashes([w for s in stretches for w in s])
-    size = np.fromiter(map(len, stretches), np.int64, len(stretches))
+    hashes, size = bulk_word_hashes(bodies, False)
     start = np.concatenate(([0], np.cumsum(size)))
     per = np.maximum(size - width + 1, 0)
     at = np.repeat(start[:-1], per) + np.arange(per.sum()) - np.repeat(np.cumsum(per) - per, per)
@@ -50,7 +49,7 @@ def locate(items: list[tuple[int, int, bytes, int]], width: int) -> list[list[tu
     """Word ranges of every recurring passage in every stretch."""
     stretches = [body.split() for _, _, body, _ in items]
     shard = ahocorasick.Automaton()
-    for p in recurring_passages(stretches, [n for *_, n in items], width):
+    for p in recurring_passages([body for _, _, body, _ in items], stretches, [n for *_, n in items], width):
         key = f" {p.decode('latin-1')} "
         shard.add_word(key, (len(key), key.count(" ") - 1))
     if not len(shard):

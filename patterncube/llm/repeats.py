@@ -36,45 +36,66 @@ BATCH_BYTES = 1 << 20
 
 @dataclass(frozen=True)
 class Units:
-    """How a text is cut: ``split`` gives its units, ``hashes`` one hash a unit, ``join`` a stretch of units as bytes."""
+    """How texts are cut: ``split`` gives a text's units, ``join`` a stretch of units as bytes, ``hashes`` one hash a unit and the units of each of many texts."""
 
     width: int
     gram: int
     split: Callable[[bytes], object]
-    hashes: Callable[[object], np.ndarray]
     join: Callable[[object], bytes]
-
-    def places(self, text: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-        """(anchor hash, place, first run, last run) of each anchor of a text, in units."""
-        grams = window_hashes(self.hashes(self.split(text)), self.gram)
-        at, first, last = anchors(grams, self.width - self.gram + 1)
-        return grams[at].view(np.int64), at, first, last
+    hashes: Callable[[list[bytes]], tuple[np.ndarray, np.ndarray]]
+
+    def places(self, raw: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """Anchors of many texts, grouped: (text, anchor hash, places in the group, spots: place, first run, last run of each)."""
+        h, count = self.hashes(raw)
+        ends = np.cumsum(count)
+        keys, spots, per = [], [], np.zeros(len(raw), dtype=np.int64)
+        for k, (e, n) in enumerate(zip(ends.tolist(), count.tolist(), strict=True)):
+            if n >= self.width:
+                grams = window_hashes(h[e - n : e], self.gram)
+                at, first, last = anchors(grams, self.width - self.gram + 1)
+                keys.append(grams[at])
+                spots.append(np.stack((at, first, last), axis=1))
+                per[k] = len(at)
+        if not keys:
+            return np.empty(0, np.int64), np.empty(0, np.int64), np.empty(0, np.int64), np.empty((0, 3), np.int32)
+        key, spot, text = np.concatenate(keys).view(np.int64), np.concatenate(spots).astype(np.int32), np.repeat(np.arange(len(raw)), per)
+        order = np.lexsort((key, text))
+        key, spot, text = key[order], spot[order], text[order]
+        head = np.flatnonzero(np.concatenate(([True], (key[1:] != key[:-1]) | (text[1:] != text[:-1]))))
+        return text[head], key[head], np.diff(np.concatenate((head, [len(key)]))), spot
+
+
+def _binary(values: np.ndarray, sizes: np.ndarray) -> pa.Array:
+    """Consecutive rows of an int32 matrix as one binary value per group."""
+    offsets = np.concatenate(([0], np.cumsum(sizes * values.shape[1] * 4))).astype(np.int32)
+    return pa.Array.from_buffers(pa.binary(), len(sizes), [None, pa.py_buffer(offsets), pa.py_buffer(np.ascontiguousarray(values))])
 
 
 def _places(docs: DataFrame, units: Units) -> DataFrame:
-    schema = pa.schema([("anchor", pa.int64()), ("h1", pa.int64()), ("h2", pa.int64()), ("at", pa.int32()), ("first", pa.int32()), ("last", pa.int32())])
+    """One row per text and anchor, with all its spots."""
+    names = ["anchor", "h1", "h2", "spots"]
 
     def run(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in it:
-            h1, h2 = (batch.column(c).to_numpy() for c in ("h1", "h2"))
-            got = [units.places(t) for t in column_bytes(batch)]
-            n = [len(g[0]) for g in got]
-            cols = [np.concatenate([g[k] for g in got]) for k in range(4)]
-            yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip((cols[0], np.repeat(h1, n), np.repeat(h2, n), *(c.astype(np.int32) for c in cols[1:])), schema, strict=True)], schema=schema)
+            text, key, n, spot = units.places(column_bytes(batch))
+            h1, h2 = (batch.column(c).to_numpy()[text] for c in ("h1", "h2"))
+            yield pa.RecordBatch.from_arrays([pa.array(key), pa.array(h1), pa.array(h2), _binary(spot, n)], names=names)
 
-    return docs.select("h1", "h2", "text").mapInArrow(run, "anchor long, h1 long, h2 long, at int, first int, last int")
+    return docs.select("h1", "h2", "text").mapInArrow(run, "anchor long, h1 long, h2 long, spots binary")
 
 
 def _counted(docs: DataFrame, units: Units) -> DataFrame:
-    """Anchors that occur at least twice."""
-    schema = pa.schema([("anchor", pa.int64()), ("n", pa.int64())])
+    """Anchors that occur at least twice, and whether in very many texts."""
 
     def run(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in it:
-            a, n = np.unique(np.concatenate([units.places(t)[0] for t in column_bytes(batch)] or [np.empty(0, np.int64)]), return_counts=True)
-            yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(n, pa.int64())], schema=schema)
+            _, key, n, _ = units.places(column_bytes(batch))
+            a, back = np.unique(key, return_inverse=True)
+            rows, places = np.bincount(back, minlength=len(a)), np.bincount(back, n, len(a)).astype(np.int64)
+            yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(places), pa.array(rows)], names=["anchor", "n", "r"])
 
-    return docs.select("text").mapInArrow(run, "anchor long, n long").groupBy("anchor").agg(F.sum("n").alias("n")).where("n > 1")
+    counts = docs.select("text").mapInArrow(run, "anchor long, n long, r long").groupBy("anchor").agg(F.sum("n").alias("n"), F.sum("r").alias("r"))
+    return counts.where("n > 1").select("anchor", (F.col("r") > CROWD).alias("crowd"))
 
 
 def _key(body: bytes) -> tuple[int, int]:
@@ -82,11 +103,11 @@ def _key(body: bytes) -> tuple[int, int]:
     return int(a), int(b)
 
 
-_CUT = pa.schema([("anchor", pa.int64()), ("k1", pa.int64()), ("k2", pa.int64()), ("off", pa.int32()), ("body", pa.binary()), ("h1", pa.int64()), ("h2", pa.int64()), ("first", pa.int32())])
+_CUT = pa.schema([("anchor", pa.int64()), ("k1", pa.int64()), ("k2", pa.int64()), ("off", pa.int32()), ("body", pa.binary()), ("h1", pa.int64()), ("h2", pa.int64()), ("firsts", pa.binary())])
 
 
 def _stretches(marked: DataFrame, units: Units, hold: int = 4 << 20) -> DataFrame:
-    """Every place of a stretch, by (anchor, k1, k2: hash of the stretch); the text goes along once a while, not with each place."""
+    """The stretches of each text, by (anchor, k1, k2: hash of the stretch) with all their places; their content goes along once a while."""
 
     def run(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         seen: set[tuple[int, int]] = set()
@@ -98,49 +119,60 @@ def _stretches(marked: DataFrame, units: Units, hold: int = 4 << 20) -> DataFram
                 for m in marks or ():
                     if m["crowd"]:
                         continue
-                    body = units.join(parts[m["first"] : m["last"] + units.width])
-                    key = _key(body)
-                    new = key not in seen
-                    if new:
-                        seen.add(key)
-                        size += len(body)
-                    rows.append((m["anchor"], *key, m["at"] - m["first"], body if new else None, h1, h2, m["first"]))
+                    own: dict[tuple[int, bytes], list[int]] = {}
+                    for at, first, last in np.frombuffer(m["spots"], np.int32).reshape(-1, 3).tolist():
+                        own.setdefault((at - first, units.join(parts[first : last + units.width])), []).append(first)
+                    for (off, body), firsts in own.items():
+                        key = _key(body)
+                        new = key not in seen
+                        if new:
+                            seen.add(key)
+                            size += len(body)
+                        rows.append((m["anchor"], *key, off, body if new else None, h1, h2, np.array(firsts, dtype=np.int32).tobytes()))
             if rows:
                 yield to_batch(rows, _CUT)
             if size > hold:
                 seen, size = set(), 0
 
-    return marked.mapInArrow(run, "anchor long, k1 long, k2 long, off int, body binary, h1 long, h2 long, first int")
+    return marked.mapInArrow(run, "anchor long, k1 long, k2 long, off int, body binary, h1 long, h2 long, firsts binary")
 
 
 #: Takes the stretches of whole anchors, as (anchor, off, body, n), and gives the repeated parts of each as (start, end) in units.
 Engine = Callable[[list[tuple[int, int, bytes, int]]], list[list[tuple[int, int]]]]
 
-_PARTS = pa.schema([("h1", pa.int64()), ("h2", pa.int64()), ("a", pa.int32()), ("b", pa.int32())])
-_PARTS_SQL = "h1 long, h2 long, a int, b int"
+_PARTS = pa.schema([("h1", pa.int64()), ("h2", pa.int64()), ("spans", pa.binary())])
+_PARTS_SQL = "h1 long, h2 long, spans binary"
 
 
 def _solved(rows: DataFrame, engine: Engine) -> DataFrame:
     """The repeated parts of documents, from rows of whole anchors in bounded batches."""
 
     def solve(held: dict) -> pa.RecordBatch:
-        found = engine([(anchor, off, body, len(at)) for (anchor, _, _), (off, body, at) in held.items()])
-        return to_batch([(h1, h2, first + a, first + b) for (_, _, at), parts in zip(held.values(), found, strict=True) for a, b in parts for h1, h2, first in at], _PARTS)
+        found = engine([(anchor, off, body, n) for (anchor, _, _), (off, body, _, n) in held.items()])
+        out = []
+        for (_, _, at, _), parts in zip(held.values(), found, strict=True):
+            if parts:
+                shape = np.array(parts, dtype=np.int32).ravel()
+                out += [(h1, h2, (np.frombuffer(firsts, np.int32)[:, None] + shape).astype(np.int32).tobytes()) for h1, h2, firsts in at]
+        return to_batch(out, _PARTS)
 
     def run(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: dict[tuple[int, int, int], list] = {}
         size, last = 0, None
         for batch in it:
-            for anchor, k1, k2, off, body, h1, h2, first in zip(*(batch.column(c).to_pylist() for c in _CUT.names), strict=True):
+            for anchor, k1, k2, off, body, h1, h2, firsts in zip(*(batch.column(c).to_pylist() for c in _CUT.names), strict=True):
                 if anchor != last and size >= BATCH_BYTES:
                     yield solve(held)
                     held, size = {}, 0
                 last = anchor
-                one = held.setdefault((anchor, k1, k2), [off, None, []])
+                one = held.get((anchor, k1, k2))
+                if one is None:
+                    one = held[anchor, k1, k2] = [off, None, [], 0]
                 if body is not None and one[1] is None:
                     one[1] = body
                     size += len(body)
-                one[2].append((h1, h2, first))
+                one[2].append((h1, h2, firsts))
+                one[3] += len(firsts) // 4
         if held:
             yield solve(held)
 
@@ -148,46 +180,49 @@ def _solved(rows: DataFrame, engine: Engine) -> DataFrame:
 
 
 def _crowded(marked: DataFrame, units: Units) -> DataFrame:
-    """The same for anchors with very many places: their runs are dealt by content, counted before the shuffle."""
+    """The same for anchors in very many texts: their runs are dealt by content, counted before the shuffle."""
     schema = pa.schema([("run", pa.int64()), *list(_PARTS)])
 
     def run(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in it:
             for h1, h2, text, marks in zip(batch.column("h1").to_pylist(), batch.column("h2").to_pylist(), column_bytes(batch), batch.column("marks").to_pylist(), strict=True):
-                spots = sorted({r for m in marks or () if m["crowd"] for r in range(m["first"], m["last"] + 1)})
+                spots = [np.frombuffer(m["spots"], np.int32).reshape(-1, 3) for m in marks or () if m["crowd"]]
                 if spots:
-                    at = np.array(spots, dtype=np.int32)
-                    h = window_hashes(units.hashes(units.split(text)), units.width).view(np.int64)[at]
-                    n = len(at)
-                    yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip((h, np.full(n, h1), np.full(n, h2), at, at + np.int32(units.width)), schema, strict=True)], schema=schema)
+                    at = np.array(sorted({r for _, first, last in np.concatenate(spots).tolist() for r in range(first, last + 1)}), dtype=np.int32)
+                    h = window_hashes(units.hashes([text])[0], units.width).view(np.int64)[at]
+                    u, back, n = np.unique(h, return_inverse=True, return_counts=True)
+                    order = np.argsort(back, kind="stable")
+                    spans = _binary(np.stack((at, at + np.int32(units.width)), axis=1)[order], n)
+                    yield pa.RecordBatch.from_arrays([pa.array(u), pa.array(np.full(len(u), h1)), pa.array(np.full(len(u), h2)), spans], schema=schema)
 
     runs = marked.mapInArrow(run, f"run long, {_PARTS_SQL}")
-    often = runs.groupBy("run").agg(F.count("*").alias("t")).where("t > 1").select("run")
+    often = runs.groupBy("run").agg(F.sum(F.length("spans") / 8).alias("t")).where("t > 1").select("run")
     return runs.join(often, "run").drop("run")
 
 
 def repeated_parts(docs: DataFrame, units: Units, engine: Engine, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(doc_id, text, parts): the repeated parts of each text as (a, b) in units, in no order and overlapping; null for none."""
+    """(doc_id, h1, h2, text, parts): the repeated parts of each text, lists of int32 (a, b) in units as bytes, overlapping; null for none."""
     small_batches(docs.sparkSession)
     text = F.coalesce(F.col(text_col), F.lit(""))
     src = docs.select(F.col(id_col).alias("doc_id"), text.alias("text"), F.xxhash64(id_col, text).alias("h1"), F.xxhash64(F.lit(1), text, id_col).alias("h2"))
     places = _places(src, units).join(_counted(src, units), "anchor")
-    marks = cut_lineage(places.groupBy("h1", "h2").agg(F.collect_set(F.struct("anchor", "at", "first", "last", (F.col("n") > CROWD).alias("crowd"))).alias("marks")))
+    marks = cut_lineage(places.groupBy("h1", "h2").agg(F.collect_set(F.struct("anchor", "spots", "crowd")).alias("marks")))
     # Both joins keep the same columns of the documents, so that the second uses the first one's exchange.
     marked = src.join(marks, ["h1", "h2"], "left").select("doc_id", "h1", "h2", "text", "marks")
     parts = _solved(_stretches(marked, units), engine)
     if marks.where(F.exists("marks", lambda m: m["crowd"])).limit(1).count():
         parts = parts.unionByName(_crowded(marked, units))
-    found = parts.groupBy("h1", "h2").agg(F.collect_set(F.struct("a", "b")).alias("parts"))
+    found = parts.groupBy("h1", "h2").agg(F.collect_list("spans").alias("parts"))
     return src.join(found, ["h1", "h2"], "left").select("doc_id", "h1", "h2", "text", "parts")
 
 
-def runs_of(parts: list[dict] | None) -> list[tuple[int, int]]:
+def runs_of(parts: list[bytes] | None) -> list[tuple[int, int]]:
     """Overlapping or touching parts as maximal runs."""
-    out: list[list[int]] = []
-    for a, b in sorted((p["a"], p["b"]) for p in parts or ()):
-        if out and a <= out[-1][1]:
-            out[-1][1] = max(out[-1][1], b)
-        else:
-            out.append([a, b])
-    return [(a, b) for a, b in out]
+    if not parts:
+        return []
+    x = np.frombuffer(b"".join(parts), np.int32).reshape(-1, 2)
+    x = x[np.argsort(x[:, 0], kind="stable")]
+    reach = np.maximum.accumulate(x[:, 1])
+    new = np.concatenate(([True], x[1:, 0] > reach[:-1]))
+    head = np.flatnonzero(new)
+    return list(zip(x[head, 0].tolist(), reach[np.concatenate((head[1:] - 1, [len(x) - 1]))].tolist(), strict=True))

@@ -27,7 +27,7 @@ _BYTE = mix(np.arange(1, 257, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15))
 
 
 def byte_units(width: int = 200, gram: int = 32) -> Units:
-    return Units(width, gram, lambda t: t, lambda t: _BYTE[np.frombuffer(t, np.uint8)], lambda t: t)
+    return Units(width, gram, lambda t: t, lambda t: t, lambda raw: (_BYTE[np.frombuffer(b"".join(raw), np.uint8)], np.fromiter(map(len, raw), np.int64, len(raw))))
 
 
 def common_prefix(a: bytes, b: bytes) -> int:

@@ -32,41 +32,17 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.pandas.types import to_arrow_type
 
-from .common import LOWER, cut_lineage, mix, powers
-from .common import _INVERSE as INVERSE
-from .common import ROLL
+from .common import ROLL, bulk_word_hashes, cut_lineage, mix
 
 START, END = np.uint64(0x5354415254), np.uint64(0x454E44)
 _LOW40 = np.uint64((1 << 40) - 1)
-_SEP = np.zeros(256, dtype=bool)
-_SEP[[0x20, *range(0x09, 0x0E)]] = True
-_VALUE = mix(np.arange(1, 257, dtype=np.uint64) * np.uint64(0xD6E8FEB86659FD93))
 CONTEXT_BUCKETS, STEPS, BINS = 24, 3, 256  # log2 buckets of context counts; histogram steps per doubling; bins an order
 
 
 def text_tokens(texts: list[bytes], chunk: int = 1 << 20) -> tuple[np.ndarray, np.ndarray]:
-    """(hashes of all tokens, an end after each text; tokens of each text). Words are cut and hashed in bulk."""
-    out, count = [], np.empty(len(texts), dtype=np.int64)
-    lo = 0
-    while lo < len(texts):
-        hi, size = lo, 0
-        while hi < len(texts) and (hi == lo or size + len(texts[hi]) < chunk):
-            size += len(texts[hi]) + 1
-            hi += 1
-        # a separator ends each text; position of each text's separator tells which text a word is of
-        b = np.frombuffer(b"\n".join(texts[lo:hi]).translate(LOWER) + b"\n", np.uint8)
-        sep = _SEP[b]
-        gap = np.concatenate(([True], sep))
-        starts, ends = np.flatnonzero(gap[:-1] & ~sep), np.flatnonzero(~gap[1:-1] & sep[1:]) + 1 if len(b) > 1 else np.empty(0, np.int64)
-        sums = np.zeros(len(b) + 1, dtype=np.uint64)
-        np.cumsum(_VALUE[b] * powers(INVERSE, len(b)), out=sums[1:])
-        h = mix((sums[ends] - sums[starts]) * powers(ROLL, len(b))[starts])
-        close = np.cumsum([len(t) + 1 for t in texts[lo:hi]])
-        words = np.diff(np.searchsorted(starts, close), prepend=0)
-        count[lo:hi] = words + 1
-        out.append(np.insert(h, np.cumsum(words), END))
-        lo = hi
-    return (np.concatenate(out) if out else np.empty(0, np.uint64)), count
+    """(hashes of all tokens, an end after each text; tokens of each text)."""
+    words, count = bulk_word_hashes(texts, True, chunk)
+    return np.insert(words, np.cumsum(count), END), count + 1
 
 
 def gram_keys(tokens: np.ndarray, count: np.ndarray, order: int, buckets: int) -> list[np.ndarray]:

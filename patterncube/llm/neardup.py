@@ -25,7 +25,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import LOWER, column_bytes, cut_lineage, mix, small_batches, texts, to_batch, window_hashes, word_hashes
+from .common import bulk_word_hashes, column_bytes, cut_lineage, mix, small_batches, texts, to_batch, window_hashes
 from .components import components
 
 
@@ -46,10 +46,14 @@ class NearDup:
 
 def shingle_set(text: bytes, words: int) -> np.ndarray:
     """Sorted distinct 64-bit shingle hashes."""
-    h = word_hashes(text.translate(LOWER).split())
-    if len(h) == 0:
-        return h
-    return np.unique(window_hashes(h, min(words, len(h))))
+    return shingles_of([text], words)[0]
+
+
+def shingles_of(raw: list[bytes], words: int) -> list[np.ndarray]:
+    """The set of each text."""
+    h, count = bulk_word_hashes(raw, True)
+    ends = np.cumsum(count).tolist()
+    return [np.unique(window_hashes(h[e - n : e], min(words, n))) if n else h[:0] for e, n in zip(ends, count.tolist(), strict=True)]
 
 
 def signatures(sets: list[np.ndarray], how: NearDup) -> np.ndarray:
@@ -83,7 +87,7 @@ def sketches(docs: DataFrame, how: NearDup) -> DataFrame:
     def run(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in it:
             ids = batch.column("doc_id").to_pylist()
-            sets = [shingle_set(t, how.words) for t in column_bytes(batch)]
+            sets = shingles_of(column_bytes(batch), how.words)
             full = [k for k, s in enumerate(sets) if len(s)]
             sig = signatures([sets[k] for k in full], how) if full else None
             bands = band_keys(sig, how) if full else None
@@ -107,7 +111,7 @@ def shingle_sets(docs: DataFrame, ids: DataFrame, how: NearDup) -> DataFrame:
 
     def build(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in it:
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array([shingle_set(t, how.words).tobytes() for t in column_bytes(batch)], pa.binary())], names=["id", "shingles"])
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array([x.tobytes() for x in shingles_of(column_bytes(batch), how.words)], pa.binary())], names=["id", "shingles"])
 
     return need.mapInArrow(build, "id long, shingles binary")
 

@@ -121,24 +121,31 @@ def _scan_shard(src: DataFrame, bench: DataFrame, width: int) -> DataFrame:
 
 
 def with_hits(docs: DataFrame, items: DataFrame, width: int = 10, text_col: str = "text", broadcast_bytes: int = 16 << 20) -> DataFrame:
-    """The rows with n_hit_words added, the number of words inside item windows, shard by shard beyond the broadcast bound."""
+    """The rows with n_hit_words added: words inside item windows (beyond the broadcast bound: the most of any shard of the items)."""
     small_batches(docs.sparkSession)
     bench = items.select(F.coalesce(F.col("text"), F.lit("")).alias("text"))
     total = bench.agg(F.sum(F.octet_length("text"))).first()[0] or 0
-    shards, out = max(1, -(-total // broadcast_bytes)), docs
-    for s in range(shards):
-        part = bench if shards == 1 else bench.where(F.pmod(F.xxhash64("text"), F.lit(shards)) == s)
+    shards = max(1, -(-total // broadcast_bytes))
+    out = docs.drop("n_hit_words")
+
+    def scanned(part: DataFrame, name: str) -> DataFrame:
         held = docs.sparkSession.sparkContext.broadcast([("", r.text.encode()) for r in part.collect()])
         cell: list = []
 
-        def add(batch: pa.RecordBatch, held=held, cell=cell, first=s == 0) -> list[pa.Array]:
+        def add(batch: pa.RecordBatch) -> list[pa.Array]:
             if not cell:
                 cell.append(compile_items(held.value, width))
-            hit = np.array([len(scan(t or b"", cell[0])[1]) for t in column_bytes(batch, text_col)], dtype=np.int64)
-            return [pa.array(hit if first else np.maximum(hit, batch.column("_hit").to_numpy()))]
+            return [pa.array(np.array([len(scan(t or b"", cell[0])[1]) for t in column_bytes(batch, text_col)], dtype=np.int64))]
 
-        out = extended(out, add, "_hit long") if s == 0 else extended(out, add, "_hit2 long").drop("_hit").withColumnRenamed("_hit2", "_hit")
-    return out.withColumnRenamed("_hit", "n_hit_words")
+        return extended(out, add, f"{name} long")
+
+    for s in range(shards):
+        part = bench if shards == 1 else bench.where(F.pmod(F.xxhash64("text"), F.lit(shards)) == s)
+        if s == 0:
+            out = scanned(part, "n_hit_words")
+        else:
+            out = scanned(part, "_shard_hits").withColumn("n_hit_words", F.greatest("n_hit_words", "_shard_hits")).drop("_shard_hits")
+    return out
 
 
 def contamination_report(docs: DataFrame, items: DataFrame, width: int = 10) -> DataFrame:

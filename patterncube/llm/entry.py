@@ -87,6 +87,21 @@ SELECT d.doc_id, len(w)::BIGINT AS n_words, coalesce(n_hit, 0)::BIGINT AS n_hit,
 FROM d LEFT JOIN h USING (doc_id) LEFT JOIN it USING (doc_id)
 """
 
+OP7_SQL = r"""
+WITH d AS (SELECT doc_id, hex(encode(coalesce(text, ''))) AS h, octet_length(encode(coalesce(text, ''))) AS n FROM documents),
+c AS MATERIALIZED (SELECT doc_id, n, base, h[2 * base + 1:2 * base + 1398] AS piece FROM d, unnest(range(0, n - 199, 500)) AS t(base) WHERE n >= 200),
+x AS (SELECT doc_id, base + j AS i, hash(piece[2 * j + 1:2 * j + 400]) AS k FROM c, unnest(range(0, least(500, n - 199 - base))) AS t(j)),
+r AS (SELECT doc_id, i FROM (SELECT doc_id, i, count(*) OVER (PARTITION BY k) AS c FROM x) WHERE c > 1),
+f AS (SELECT doc_id, i, coalesce((i > lag(i) OVER w + 200)::INT, 1) AS fresh FROM r WINDOW w AS (PARTITION BY doc_id ORDER BY i)),
+g AS (SELECT doc_id, i, sum(fresh) OVER (PARTITION BY doc_id ORDER BY i) AS grp FROM f),
+s AS (SELECT doc_id, min(i) AS a, max(i) + 200 AS b FROM g GROUP BY doc_id, grp),
+p AS (SELECT doc_id, coalesce(lag(b) OVER (PARTITION BY doc_id ORDER BY a), 0) AS lo, a AS hi FROM s UNION ALL SELECT doc_id, max(b), NULL FROM s GROUP BY doc_id),
+k AS (SELECT doc_id, string_agg(h[2 * lo + 1:2 * coalesce(hi, n)], '' ORDER BY lo) AS kept FROM p JOIN d USING (doc_id) GROUP BY doc_id),
+m AS (SELECT doc_id, sum(b - a) AS gone, count(*) AS spans FROM s GROUP BY doc_id)
+SELECT doc_id, n::BIGINT AS n_bytes, coalesce(gone, 0)::BIGINT AS n_removed, coalesce(spans, 0)::BIGINT AS n_spans, sha256(unhex(coalesce(kept, h))) AS kept_sha256
+FROM d LEFT JOIN m USING (doc_id) LEFT JOIN k USING (doc_id)
+"""
+
 OP8_SQL = rf"""
 WITH RECURSIVE d AS (SELECT doc_id, regexp_extract_all({_LOWER}, '[^\x20\x09-\x0D]+') AS w FROM documents),
 s AS (SELECT DISTINCT doc_id, hash(array_to_string(w[i:i + least(5, len(w)) - 1], ' '), least(5, len(w))) AS h
@@ -129,4 +144,4 @@ def queries() -> dict[str, Query]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op4_repeated_phrases": OP4_SQL, "op5_decontamination": OP5_SQL, "op8_near_duplicates": OP8_SQL, "op9_chat_formatting": OP9_SQL}
+    return {"op4_repeated_phrases": OP4_SQL, "op5_decontamination": OP5_SQL, "op7_repeated_strings": OP7_SQL, "op8_near_duplicates": OP8_SQL, "op9_chat_formatting": OP9_SQL}

@@ -60,11 +60,15 @@ def main() -> None:
     core = postings.postings_by_scan(SETS["order_flags"](spark, sf_dir), P("XY")).persist()
     core.count()
     timed("ii_xyyx_order_flags", lambda: postings.inverted_cuboid(core, P("XYYX")))
-    synth = generate(spark, 40_000, 300, 100, 0.5, partitions=int(cpus)).persist()
+    synth = generate(spark, 200_000, 300, 100, 0.5, partitions=int(cpus)).persist()
     m = synth.count()
     req = Requirement.from_selectivity(0.05, m, epsilon=0.1)
     timed("cb_xyyx_synth", lambda: cuboid.iceberg_exact(synth, P("XYYX"), req.count_sigma))
-    timed("sba_xyyx_synth", lambda: sba.iceberg_synopsis(synth, P("XYYX"), req, 0.1))
+    for x in (0.005, 0.02, 0.05, 0.2):
+        timed(f"sba_xyyx_synth_x{x}", lambda x=x: sba.iceberg_synopsis(synth, P("XYYX"), req, x))
+    req = Requirement.from_selectivity(0.1, m, epsilon=0.1)
+    timed("cb_xyzx_synth", lambda: cuboid.iceberg_exact(synth, P("XYZX"), req.count_sigma))
+    timed("sba_xyzx_synth_x0.02", lambda: sba.iceberg_synopsis(synth, P("XYZX"), req, 0.02))
     total = sum(v for k, v in seconds.items() if k != "prepare_letters")
     print(json.dumps({"metric": "headline queries", "value": round(total, 3), "unit": "sec", "queries": seconds, "sf": os.path.basename(sf_dir.rstrip("/")).removeprefix("sf")}))
     spark.stop()

@@ -2,8 +2,10 @@
 
 from __future__ import annotations
 
+import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from ..functions import columns, stats
 from ..functions.udf import accept_pvalue, accuracy_prob, prune_pvalue
@@ -48,6 +50,10 @@ def iceberg_synopsis(seqs: DataFrame, t: PatternTemplate, req: Requirement, x: f
     without a hit may be icebergs, every cell that is not decided is verified.
     """
     cells = synopsis_cells(draw_synopsis(seqs, x) if synopsis is None else synopsis, t)
+    if family == "cell" and x < 1:
+        held = _driver_side(cells, seqs, t, req, x, core if verify_with == "lists" else None, **options)
+        if held is not None:
+            return held
     theta = None
     if family == "bonferroni":
         theta = bonferroni(req.theta, cells.count())
@@ -67,6 +73,49 @@ def iceberg_synopsis(seqs: DataFrame, t: PatternTemplate, req: Requirement, x: f
     )
 
 
+#: Cells left by the pruning test that the driver decides on. Their number has a bound that does not grow with the
+#: data: each has more than k_prune hits, and all cells together at most (sample size * sequence length) hits.
+DRIVER_CELLS = 50_000
+
+
+def _driver_side(cells: DataFrame, seqs: DataFrame, t: PatternTemplate, req: Requirement, x: float, core: DataFrame | None, estimator: str = "kmv", trials: str = "sigma") -> DataFrame | None:
+    """The same answer with the few cells that survive pruning decided on the driver: one job for them, one for open cells.
+
+    None if there are more than DRIVER_CELLS, or if unseen cells may be icebergs.
+    """
+    cut = stats.cutoffs(req.count_sigma, req.theta, x, trials)
+    if not cut.zero_hit_safe:
+        return None
+    rows = cells.where(F.col("k") > cut.prune).limit(DRIVER_CELLS + 1).collect()
+    if len(rows) > DRIVER_CELLS:
+        return None
+    spark, n = seqs.sparkSession, len(t.columns)
+    k, u = np.array([r["k"] for r in rows], dtype=float), np.array([r["u_max"] for r in rows], dtype=float)
+    estimate = stats.kmv_estimate(k, u) if estimator == "kmv" else k / x
+    taken = k >= cut.accept
+    ups = np.zeros(len(rows))
+    if taken.any():
+        ups[taken] = stats.accuracy_prob(k[taken], estimate[taken], req.epsilon)
+    schema = T.StructType([cells.schema[c] for c in t.columns] + T.StructType.fromDDL("value double, is_exact boolean, verdict string, k bigint, u_max double, upsilon double").fields)
+    out, open_ = [], []
+    for r, e, a, p in zip(rows, estimate.tolist(), taken.tolist(), ups.tolist(), strict=True):
+        if a and p >= req.alpha:
+            out.append((*r[:n], e, False, "estimated", r["k"], r["u_max"], p))
+        else:
+            open_.append((r, "imprecise" if a else "undecided", p if a else None))
+    counts = None
+    if core is None and len(open_) <= verify.TEXT_CELLS:
+        at = [t.distinct.index(v) for v in t.variables]
+        counts = verify.verify_by_text([tuple(r[i] for i in at) for r, _, _ in open_], seqs) if open_ else []
+    if counts is not None:
+        out += [(*r[:n], float(c), True, why, r["k"], r["u_max"], p) for (r, why, p), c in zip(open_, counts, strict=True) if c >= req.count_sigma]
+        return spark.createDataFrame(out, schema)
+    held = spark.createDataFrame([(*r[:n], why, r["k"], r["u_max"], p) for r, why, p in open_], T.StructType(schema.fields[:n] + schema.fields[n + 2 :]))
+    exact = verify.verify_by_lists(held, core, t, len(open_)) if core is not None else verify.verify_by_scan(held, seqs, t, n=len(open_))
+    exact = exact.where(F.col("value") >= req.count_sigma).join(F.broadcast(held), t.columns)
+    return spark.createDataFrame(out, schema).unionByName(exact.select(*t.columns, F.col("value").cast("double").alias("value"), F.lit(True).alias("is_exact"), "verdict", "k", "u_max", "upsilon"))
+
+
 def iceberg_progressive(seqs: DataFrame, t: PatternTemplate, req: Requirement, rates: tuple[float, ...]) -> DataFrame:
     """Undecided cells are tried again on larger nested samples before the exact step (an extension; theta is split over the looks)."""
     theta = 1 - (1 - req.theta) / len(rates)

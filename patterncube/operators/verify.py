@@ -39,3 +39,25 @@ def verify_except(decided: DataFrame, seqs: DataFrame, t: PatternTemplate, agg:
     """Exact values of every cell that is not decided, for thresholds at which unseen cells may be icebergs."""
     rows = windows.pattern_rows(seqs, t, () if agg == "count" else ("measure",))
     return _semi(rows, decided, t.columns, n, "left_anti").groupBy(*t.columns).agg(aggregate(agg))
+
+
+#: Separator of symbols in text form; symbols that hold it take the scan instead.
+SEPARATOR = "\x1f"
+#: Candidates up to which a count by text search beats the matching scan.
+TEXT_CELLS = 256
+
+
+def verify_by_text(patterns: list[tuple], seqs: DataFrame) -> list[int] | None:
+    """Exact counts of a few concrete patterns by substring search in the joined symbols: one aggregate, no shuffle of cells.
+
+    None if a symbol holds the separator, so that the caller must scan. A null
+    symbol matches nothing.
+    """
+    sep = F.lit(SEPARATOR)
+    # Nulls become an empty symbol between two marks that no pattern has.
+    line = F.concat(sep, F.array_join(F.transform("syms", lambda v: v.cast("string")), SEPARATOR, "\x00"), sep)
+    held = seqs.select(line.alias("line"), F.size("syms").alias("n"))
+    count = [F.count_if(F.contains("line", F.lit(SEPARATOR + SEPARATOR.join(str(v) for v in p) + SEPARATOR))).alias(f"c{i}") for i, p in enumerate(patterns)]
+    marks = F.length("line") - F.length(F.replace("line", sep, F.lit("")))
+    row = held.agg(F.count_if((F.col("n") > 0) & (marks != F.col("n") + 1)).alias("odd"), *count).first()
+    return None if row["odd"] else [row[f"c{i}"] for i in range(len(patterns))]

@@ -212,3 +212,22 @@ def test_estimates_for_sums(spark):
     true = {(r.x, r.y): float(r.value) for r in cuboid.counter_cuboid(seqs, P("XYX"), "sum").collect()}
     for r in got.collect():
         assert abs(r.value - true[r.x, r.y]) <= (1e-6 if r.is_exact else 0.8) * true[r.x, r.y]
+
+
+def test_text_search_counts(spark, users):
+    seqs = spark.createDataFrame([(1, ["a", None, "b"]), (2, ["a", "b", "a", "b"]), (3, []), (4, ["ab", "a"]), (5, [None, None])], "sid int, syms array<string>")
+    assert verify.verify_by_text([("a", "b"), ("b", "a"), ("ab", "a"), ("a",), ("zz",)], seqs) == [1, 1, 1, 3, 0]
+    odd = spark.createDataFrame([(1, ["a\x1fb"])], "sid int, syms array<string>")
+    assert verify.verify_by_text([("a", "b")], odd) is None
+    cells = cuboid.counter_cuboid(users, P("XYYX")).collect()
+    assert verify.verify_by_text([(r.x, r.y, r.y, r.x) for r in cells], users) == [r.value for r in cells]
+
+
+def test_driver_and_distributed_answers_agree(letters, monkeypatch):
+    req = Requirement(12, epsilon=0.3)
+    key = lambda df: sorted((r.x, r.y, r.z, round(r.value, 9), r.is_exact, r.verdict, r.k) for r in df.collect())
+    fast = key(sba.iceberg_synopsis(letters, P("XYZX"), req, 0.75))
+    monkeypatch.setattr(verify, "TEXT_CELLS", 0)
+    assert key(sba.iceberg_synopsis(letters, P("XYZX"), req, 0.75)) == fast
+    monkeypatch.setattr(sba, "DRIVER_CELLS", 0)
+    assert key(sba.iceberg_synopsis(letters, P("XYZX"), req, 0.75)) == fast

@@ -134,7 +134,7 @@ def required_rate(sigma: int, theta: float, eps: float, alpha: float) -> float:
         return cutoffs(sigma, theta, x).zero_hit_safe and math.ceil(sigma * x) >= least_accurate_hits(x, eps, alpha)
 
     lo, hi = 0.0, 1.0
-    for _ in range(40):
+    for _ in range(20):
         mid = (lo + hi) / 2
         lo, hi = (lo, mid) if enough(mid) else (mid, hi)
     return hi

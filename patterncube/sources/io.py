@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import tempfile
+import uuid
 from collections.abc import Sequence
 
 from pyspark.sql import DataFrame, SparkSession
@@ -37,6 +39,14 @@ def write_bucketed(df: DataFrame, name: str, by: str, buckets: int) -> str:
     return name
 
 
+def shared(spark: SparkSession, name: str) -> str:
+    """A new folder that all executors see: below spark.checkpoint.dir, or a temporary one where that is unset."""
+    named = spark.sparkContext.getConf().get("spark.checkpoint.dir")
+    if not named:
+        named = tempfile.mkdtemp(prefix="shared-")
+    return f"{named}/{name}-{uuid.uuid4().hex}"
+
+
 def jdbc(spark: SparkSession, url: str, dbtable: str, **options: str) -> DataFrame:
     """Pass-through to the JDBC source (needs a driver on the class path)."""
     return spark.read.format("jdbc").options(url=url, dbtable=dbtable, **options).load()

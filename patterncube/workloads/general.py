@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession, Window
@@ -26,19 +25,9 @@ def put(name: str, query: Query, sql: str | None = None) -> None:
         ORACLES[name] = sql
 
 
-def _folder(s: SparkSession) -> str:
-    """A folder that all executors see: the shared one where the session names it."""
-    named = s.sparkContext.getConf().get("spark.checkpoint.dir")
-    if not named:
-        import tempfile
-
-        named = tempfile.mkdtemp(prefix="sinks-")
-    return f"{named}/sink-{uuid.uuid4().hex}"
-
-
 def _round_trip(fmt: str, name: str, cols: list[str], schema: str):
     def query(s: SparkSession, d: str) -> DataFrame:
-        path = io.write(table(s, d, name, cols), fmt, _folder(s), **({"header": "true"} if fmt == "csv" else {}))
+        path = io.write(table(s, d, name, cols), fmt, io.shared(s, "sink"), **({"header": "true"} if fmt == "csv" else {}))
         return io.read(s, fmt, path, schema, **({"header": "true"} if fmt == "csv" else {}))
 
     return query
@@ -52,7 +41,7 @@ for _f in ("parquet", "orc", "json", "csv"):
 
 
 def _partitioned(s: SparkSession, d: str) -> DataFrame:
-    path = io.write(table(s, d, "events", ["event_id", "user_id", "event_type"]), "parquet", _folder(s), ["event_type"])
+    path = io.write(table(s, d, "events", ["event_id", "user_id", "event_type"]), "parquet", io.shared(s, "sink"), ["event_type"])
     return s.read.parquet(path).where("event_type = 'view'").select("event_id", "user_id")
 
 

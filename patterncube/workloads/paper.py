@@ -10,9 +10,12 @@ from pyspark.sql import functions as F
 from ..functions import columns, stats, udf
 from ..operators import cuboid as cb
 from ..operators import navigate, postings, sba, synopsis, verify, windows
-from ..plans import metrics
+from ..plans import metrics, planner
+from ..plans.store import IndexStore
 from ..query import Requirement
-from ..sources.sequences import arrays_to_rows, dictionary, encode, profile
+from ..sources.io import shared
+from ..sources.sequences import arrays_to_rows, chunked, dictionary, encode, profile
+from ..sources.synth import generate
 from ..template import PatternTemplate
 from . import oracles as o
 from .sets import ORDER_FLAGS, SETS, USER_TYPES, _events, _lines
@@ -262,27 +265,102 @@ put(
 put("verdict_counts_xyzx_letters", lambda s, d: metrics.verdict_counts(_marked(s, d, "letters", "XYZX", 0.5, 0.05, 0.2)), f"WITH {o.verdicts('letters', 'XYZX', 0.5, 0.05, 0.2)} SELECT verdict, count(*)::BIGINT AS cells FROM q GROUP BY verdict")
 
 
-# Sweeps: verdict counts for each setting
-def _sweep(name: str, t: str, settings: list[tuple[float, float]], eps: float) -> None:
+# Sweeps: verdict counts for each setting (rate, selectivity, epsilon, theta, alpha)
+Setting = tuple[float, float, float, float, float]
+
+
+def _sweep(name: str, t: str, settings: list[Setting]) -> None:
     def query(s: SparkSession, d: str) -> DataFrame:
         seqs = SETS["letters"](s, d)
         n = seqs.where(F.size("syms") > 0).count()
         cells, out = {}, None
-        for x, xi in settings:
+        for x, xi, eps, theta, alpha in settings:
             if x not in cells:
                 cells[x] = synopsis.synopsis_cells(synopsis.draw_synopsis(seqs, x), P(t)).persist()
-            marked = sba.classify(cells[x], Requirement.from_selectivity(xi, n, epsilon=eps), x)
-            part = metrics.verdict_counts(marked).select(F.lit(x).alias("x"), F.lit(xi).alias("xi"), "verdict", "cells")
+            marked = sba.classify(cells[x], Requirement.from_selectivity(xi, n, theta=theta, epsilon=eps, alpha=alpha), x)
+            at = [F.lit(v).alias(c) for v, c in zip((x, xi, eps, theta, alpha), ("x", "xi", "epsilon", "theta", "alpha"), strict=True)]
+            part = metrics.verdict_counts(marked).select(*at, "verdict", "cells")
             out = part if out is None else out.unionByName(part)
         return out
 
-    sql = " UNION ALL ".join(f"SELECT {x}::DOUBLE AS x, {xi}::DOUBLE AS xi, verdict, cells FROM (WITH {o.verdicts('letters', t, x, xi, eps)} SELECT verdict, count(*)::BIGINT AS cells FROM q GROUP BY verdict)" for x, xi in settings)
-    put(name, query, sql)
+    one = "SELECT {x}::DOUBLE AS x, {xi}::DOUBLE AS xi, {eps}::DOUBLE AS epsilon, {theta}::DOUBLE AS theta, {alpha}::DOUBLE AS alpha, verdict, cells FROM (WITH {body} SELECT verdict, count(*)::BIGINT AS cells FROM q GROUP BY verdict)"
+    put(name, query, " UNION ALL ".join(one.format(x=x, xi=xi, eps=eps, theta=th, alpha=al, body=o.verdicts("letters", t, x, xi, eps, th, al)) for x, xi, eps, th, al in settings))
+
+
+_sweep("sweep_xi_xyyx_letters", "XYYX", [(0.5, xi, 0.2, 0.95, 0.95) for xi in (0.01, 0.02, 0.05, 0.1)])
+_sweep("sweep_xi_xyzx_letters", "XYZX", [(0.5, xi, 0.2, 0.95, 0.95) for xi in (0.02, 0.05, 0.1, 0.2)])
+_sweep("sweep_synopsis_xyyx_letters", "XYYX", [(x, 0.05, 0.2, 0.95, 0.95) for x in (0.05, 0.1, 0.25, 0.5, 0.75)])
+_sweep("sweep_epsilon_xyyx_letters", "XYYX", [(0.5, 0.05, e, 0.95, 0.95) for e in (0.1, 0.2, 0.3)])
+_sweep("sweep_theta_xyyx_letters", "XYYX", [(0.5, 0.05, 0.2, th, 0.95) for th in (0.8, 0.9, 0.99)])
+_sweep("sweep_alpha_xyyx_letters", "XYYX", [(0.5, 0.05, 0.2, 0.95, al) for al in (0.8, 0.9, 0.99)])
+
+
+def _synthetic(name: str, settings: list[tuple[int, int, int, float]]) -> None:
+    """Cells, icebergs and open cells on generated data; (N, L, M, beta) per row."""
+
+    def query(s: SparkSession, d: str) -> DataFrame:
+        out = None
+        for n, length, domain, beta in settings:
+            seqs = generate(s, n, length, domain, beta).persist()
+            req = Requirement.from_selectivity(0.01, n, epsilon=0.2)
+            marked = sba.classify(synopsis.synopsis_cells(synopsis.draw_synopsis(seqs, 0.5), P("XYYX")), req, 0.5)
+            cells = cb.counter_cuboid(seqs, P("XYYX")).agg(F.count("*").alias("cells"), F.count_if(F.col("value") >= req.count_sigma).alias("icebergs"))
+            left = marked.agg(F.count_if(F.col("verdict").isin("undecided", "imprecise")).alias("open"), F.count_if(F.col("verdict") == "estimated").alias("estimated"))
+            at = [F.lit(v).alias(c) for v, c in zip((n, length, domain, beta), ("n", "l", "m", "beta"), strict=True)]
+            part = cells.crossJoin(left).select(*at, "cells", "icebergs", "open", "estimated")
+            out = part if out is None else out.unionByName(part)
+        return out
+
+    put(name, query)
+
+
+_synthetic("sweep_synth_n", [(n, 60, 20, 0.5) for n in (500, 1_000, 2_000)])
+_synthetic("sweep_synth_l", [(500, length, 20, 0.5) for length in (30, 60, 120)])
+_synthetic("sweep_synth_m", [(500, 60, m, 0.5) for m in (10, 20, 40)])
+_synthetic("sweep_synth_beta", [(500, 60, 20, b) for b in (0.0, 0.5, 1.0)])
+
+
+def _rates(s: SparkSession, d: str) -> DataFrame:
+    """Sampling rate that a requirement needs, and the one of least expected cost, for N = 2,000,000 sequences of 2.5 KB."""
+    rows = []
+    for xi in (0.001, 0.005, 0.02):
+        req = Requirement.from_selectivity(xi, 2_000_000)
+        costs = planner.Costs(2_000_000 * 2500.0, 2_000_000 * 3600.0)
+        rows.append((xi, req.count_sigma, stats.required_rate(req.count_sigma, req.theta, req.epsilon, req.alpha), planner.auto_rate(costs, req), stats.least_accurate_hits(0.05, req.epsilon, req.alpha)))
+    return s.createDataFrame(rows, "xi double, sigma long, required_rate double, auto_rate double, accurate_hits long")
+
+
+put("synopsis_rates", _rates)
+put("synopsis_budget", lambda s, d: s.createDataFrame([(synopsis.budget_sequences(500 * 10**6, 250 * 10**9 / 10**8),)], "sequences long"), "SELECT 200000::BIGINT AS sequences")
+
+
+def _stored(s: SparkSession, d: str) -> DataFrame:
+    seqs = SETS["user_types"](s, d)
+    store = IndexStore(s, shared(s, "store"))
+    store.build_core(seqs)
+    store.admit(P("XYY"), store.fetch(P("XYY")))
+    return postings.cuboid_from_postings(store.fetch(P("XYYX")), P("XYYX"))
+
+
+put("store_fetch_xyyx_user_types", _stored, o.cuboid("user_types", "XYYX"))
+put("store_fetch_xyx_order_flags", lambda s, d: _from_core(s, d, "order_flags", "XYX"), o.cuboid("order_flags", "XYX"))
+
+
+def _from_core(s: SparkSession, d: str, set_: str, t: str) -> DataFrame:
+    store = IndexStore(s, shared(s, "store"))
+    store.build_core(SETS[set_](s, d))
+    return postings.cuboid_from_postings(store.rebuild(P(t)), P(t))
+
+
+def _prefix(s: SparkSession, d: str) -> DataFrame:
+    path = synopsis.write_sequences(SETS["letters"](s, d), shared(s, "sequences"))
+    return synopsis.synopsis_cells(synopsis.read_synopsis(s, path, 0.25), P("XYYX")).select("x", "y", "k")
 
 
-_sweep("sweep_xi_xyyx_letters", "XYYX", [(0.5, xi) for xi in (0.01, 0.02, 0.05, 0.1)], 0.2)
-_sweep("sweep_xi_xyzx_letters", "XYZX", [(0.5, xi) for xi in (0.02, 0.05, 0.1, 0.2)], 0.2)
-_sweep("sweep_synopsis_xyyx_letters", "XYYX", [(x, 0.05) for x in (0.05, 0.1, 0.25, 0.5, 0.75)], 0.2)
+put("synopsis_partition_prefix_letters", _prefix, f"WITH {o.ctes('letters', 'XYYX')} SELECT x, y, count(*)::BIGINT AS k FROM d WHERE u <= 0.25 GROUP BY x, y")
+_VIEW_CLICK = o.cuboid("user_types", "XYYX", where="x = 'view' AND y = 'click'")
+put("verify_text_xyyx_user_types", lambda s, d: s.createDataFrame([("view", "click", (verify.verify_by_text([("view", "click", "click", "view")], SETS["user_types"](s, d)) or [None])[0])], "x string, y string, value long"), f"SELECT 'view' AS x, 'click' AS y, coalesce(max(value), 0)::BIGINT AS value FROM ({_VIEW_CLICK})")
+put("cuboid_chunked_xyyx_letters", lambda s, d: cb.counter_cuboid(chunked(SETS["letters"](s, d), 4, 256), P("XYYX"), chunked=True), o.cuboid("letters", "XYYX"))
 
 # Sequences
 put("sequence_rows_user_types", lambda s, d: USER_TYPES.to_rows(_events(s, d)).select("sid", "pos", "sym"), "SELECT user_id AS sid, row_number() OVER (PARTITION BY user_id ORDER BY ts, event_id)::INT AS pos, event_type AS sym FROM events")

@@ -7,7 +7,6 @@ A null symbol keeps its position and matches nothing.
 
 from __future__ import annotations
 
-from collections.abc import Sequence
 from dataclasses import dataclass
 
 from pyspark.sql import Column, DataFrame, Window
@@ -81,7 +80,3 @@ def profile(seqs: DataFrame) -> DataFrame:
     sizes = held.agg(F.count("*").alias("n"), F.sum(F.size("syms")).alias("events"))
     domain = held.select(F.explode("syms").alias("s")).agg(F.countDistinct("s").alias("m"))
     return sizes.crossJoin(domain).select("n", "events", (F.col("events") / F.col("n")).alias("mean_length"), "m")
-
-
-def sequence_columns(names: Sequence[str]) -> list[str]:
-    return [c for c in ("sid", "u", "syms", "measure") if c in names]

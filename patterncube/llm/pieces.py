@@ -2,11 +2,13 @@
 
 Encoding follows the agenda of a piece model of merge type: neighbouring symbols
 whose join is a piece are merged, best score first, leftmost of equals. With
-dropout a candidate taken from the agenda is skipped if a keyed hash of (seed,
-variant, segment, candidate, place) falls below the rate, so a seed fixes every
-segmentation, and other seeds or variants give other ones. The variant of a
-segment comes from a hash of its document and place; a few variants keep repeated
-words cheap, since segments are remembered per task and worker.
+dropout the n-th candidate taken from the agenda is skipped if a keyed hash of
+(seed, document, place of the segment, n) falls below the rate. A seed fixes every
+segmentation, and each occurrence of a word has a draw of its own.
+
+A segmentation depends only on the segment and on which of its steps are skipped.
+So a worker remembers segmentations by both: most occurrences of a short word have
+few skips or none, and are merged once. Long segments are merged anew each time.
 
 Characters without a piece, and a literal word-boundary mark, are written as byte
 pieces, so decoding returns every text exactly. A null text is empty and has no
@@ -18,6 +20,7 @@ file's path is a parameter, read once on the driver.
 from __future__ import annotations
 
 import heapq
+import itertools
 import os
 import re
 from collections.abc import Iterator
@@ -35,8 +38,12 @@ _FAR = (1 << 31) - 1
 _NONE = -1  # no symbol
 _ALL = 0xFFFFFFFFFFFFFFFF
 _C1, _C2 = 0x9E3779B97F4A7C15, 0xD6E8FEB86659FD93
+#: Characters up to which the skips of a segment are a mask of 64 bits. A segment of n characters takes at most 4 (n - 1)
+#: steps: n - 1 merges, and skips of n - 1 candidates and of the two that each merge makes.
+NARROW = 16
+_LANES = 24  # bits of the rate of a mask
 _SEGMENT = re.compile(f"{MARK}*[^{MARK}]+|{MARK}+")
-REMEMBERED = 400_000  # segments a worker remembers
+REMEMBERED = 300_000  # whole segments, and segments with skips, that a worker remembers
 
 
 def default_model() -> str:
@@ -46,11 +53,11 @@ def default_model() -> str:
 class Pieces:
     """The pieces of a model, and coding with them."""
 
-    def __init__(self, model: bytes, rate: float = 0.1, seed: int = 1, variants: int = 2):
+    def __init__(self, model: bytes, rate: float = 0.1, seed: int = 1):
         import sentencepiece
 
         sp = sentencepiece.SentencePieceProcessor(model_proto=model)
-        self.rate, self.seed, self.variants = int(rate * (1 << 32)), seed, variants if rate else 1
+        self.rate, self.seed = int(rate * (1 << 32)), seed
         self.ids: dict[str, int] = {}
         self.raw: list[bytes] = []
         self.bytes = [0] * 256
@@ -72,52 +79,111 @@ class Pieces:
         self.pair_keys, self.pair_ranks = (np.array(x, dtype=np.int64) for x in zip(*pairs, strict=True))
         self.odd: dict[str, int] = {}
         self.spelled: list[tuple[int, ...]] = [(), ()]  # 0 and -1 name no character
-        self.known: list[dict[str, tuple[int, ...]]] = [{} for _ in range(self.variants)]
+        self.known: dict[str, tuple[int, tuple[int, ...]]] = {}  # (a bit for each step, ids) without skips
+        self.varied: dict[tuple[str, int], tuple[int, tuple[int, ...]]] = {}  # the same with the skips of a mask
 
     def encode(self, text: str, key: int = 0) -> list[int]:
-        """Ids of a text; ``key`` tells documents apart when variants are drawn."""
+        """Ids of a text; ``key`` tells documents apart when skips are drawn."""
         return self.encode_batch([text], [key])[0]
 
     def encode_batch(self, texts: list[str], keys: list[int]) -> list[list[int]]:
         """Ids of each text. Segments not remembered yet are merged together, in bulk."""
-        known = self.known
-        if sum(map(len, known)) >= REMEMBERED:
-            for d in known:
+        for d in (self.known, self.varied):
+            if len(d) >= REMEMBERED:
                 d.clear()
-        cuts, missing = [], {}
-        for text, key in zip(texts, keys, strict=True):
+        segs: list[str] = []
+        cuts = []
+        for text in texts:
             hold = ""
             if MARK in text:  # a private character that neither the text nor the pieces hold stands for the mark
                 hold = next(c for c in map(chr, range(0xE000, 0x110000)) if c not in text and c not in self.ids)
                 text = text.replace(MARK, hold)
             cut = _SEGMENT.findall(MARK + text.replace(" ", MARK)) if text else []
-            if self.variants > 1:
-                drawn = (mix(np.uint64(key & _ALL) + np.arange(1, len(cut) + 1, dtype=np.uint64) * np.uint64(_C1)) % np.uint64(self.variants)).tolist()
-            else:
-                drawn = [0] * len(cut)
-            cuts.append((cut, drawn, hold))
-            for seg, v in zip(cut, drawn, strict=True):
-                if seg not in known[v]:
-                    missing[seg, v] = None
-        self._learn(list(missing))
-        out = []
-        for cut, drawn, hold in cuts:
-            ids: list[int] = []
-            for seg, v in zip(cut, drawn, strict=True):
-                ids += known[v][seg]
+            cuts.append((len(cut), hold))
+            segs += cut
+        known = self.known
+        missing = list(dict.fromkeys([s for s in segs if s not in known]))
+        if self.rate:  # long segments are merged for each place
+            known.update((s, (_ALL, ())) for s in missing if len(s) > NARROW)
+            missing = [s for s in missing if len(s) <= NARROW]
+        known.update(zip(missing, self._merged(missing, np.zeros(len(missing), np.uint64)), strict=True))
+        found = [known[s] for s in segs]
+        coded = [ids for _, ids in found]
+        if self.rate and segs:
+            self._drop(segs, self._occurrences(keys, [n for n, _ in cuts]), np.fromiter((steps for steps, _ in found), np.uint64, len(segs)), coded)
+        out, at = [], 0
+        for n, hold in cuts:
+            ids = list(itertools.chain.from_iterable(coded[at : at + n]))
             out.append(self._unheld(ids, hold) if hold else ids)
+            at += n
         return out
 
-    def _learn(self, missing: list[tuple[str, int]]) -> None:
-        for lo, hi in ((0, 8), (8, 12), (12, 20), (20, 32)):
-            some = [x for x in missing if lo < len(x[0]) <= hi]
-            for k in range(0, len(some), 20_000):
-                self._merge_many(some[k : k + 20_000], hi)
-        for seg, v in (x for x in missing if len(x[0]) > 32):
-            self.known[v][seg] = self._ids(self._merged_long(list(seg), self._base(seg, v)))
+    def _occurrences(self, keys: list[int], sizes: list[int]) -> np.ndarray:
+        """A hash of (seed, document, place) for each segment of each text."""
+        size = np.array(sizes, dtype=np.int64)
+        place = np.arange(1, size.sum() + 1) - np.repeat(np.cumsum(size) - size, size)
+        doc = mix(np.array([(k ^ (self.seed * _C2)) & _ALL for k in keys], dtype=np.uint64))
+        return mix(np.repeat(doc, size) + place.astype(np.uint64) * np.uint64(_C1))
+
+    def _drop(self, segs: list[str], base: np.ndarray, steps: np.ndarray, coded: list[tuple[int, ...]]) -> None:
+        """Replace the ids of the occurrences that skip a candidate.
+
+        A mask is cut to the steps of the path known so far. A path with these skips
+        that is no longer has used them all; a longer one may meet more.
+        """
+        far = np.flatnonzero(steps == np.uint64(_ALL))
+        for i, (_, ids) in zip(far.tolist(), self._merged([segs[i] for i in far.tolist()], base[far]), strict=True):
+            coded[i] = ids
+        mask = self._masks(base)
+        steps[far] = 0
+        met = mask & steps
+        todo = np.flatnonzero(met)
+        varied = self.varied
+        while len(todo):
+            pairs = [(segs[i], m) for i, m in zip(todo.tolist(), met[todo].tolist(), strict=True)]
+            missing = list(dict.fromkeys([p for p in pairs if p not in varied]))
+            varied.update(zip(missing, self._merged([s for s, _ in missing], np.array([m for _, m in missing], dtype=np.uint64)), strict=True))
+            got = [varied[p] for p in pairs]
+            for i, (_, ids) in zip(todo.tolist(), got, strict=True):
+                coded[i] = ids
+            now = np.fromiter((n for n, _ in got), np.uint64, len(got))
+            more = (now > steps[todo]) & ((mask[todo] & now) != met[todo])
+            todo, now = todo[more], now[more]
+            steps[todo] = now
+            met[todo] = mask[todo] & now
+
+    def _masks(self, base: np.ndarray) -> np.ndarray:
+        """A mask of skips for each hash: every bit is set with the rate, apart from the others. The rate's binary digits are worked off from the last."""
+        rate = min(max(1, self.rate >> (32 - _LANES)), (1 << _LANES) - 1)
+        out = np.zeros_like(base)
+        for k in range(_LANES):
+            if not out.any() and not rate >> k & 1:
+                continue
+            r = base + np.uint64((k + 1) * _C1 & _ALL)
+            r ^= r >> np.uint64(32)
+            r *= np.uint64(_C2)
+            r ^= r >> np.uint64(29)
+            r *= np.uint64(_C1)
+            r ^= r >> np.uint64(32)
+            if rate >> k & 1:
+                out |= r
+            else:
+                out &= r
+        return out
 
-    def _base(self, seg: str, v: int) -> int:
-        return xxhash.xxh3_64_intdigest(seg.encode(), seed=(self.seed * 1_000_003 + v) & _ALL)
+    def _merged(self, segs: list[str], draws: np.ndarray) -> list[tuple[int, tuple[int, ...]]]:
+        """(a bit for each step taken, ids) of each segment; a draw is the mask of skips of a short one, the hash of a long one."""
+        out: list = [None] * len(segs)
+        size = np.fromiter(map(len, segs), np.int64, len(segs))
+        for lo, hi in ((0, 8), (8, 12), (12, NARROW), (NARROW, 20), (20, 32)):
+            at = np.flatnonzero((size > lo) & (size <= hi))
+            for k in range(0, len(at), 20_000):
+                some = at[k : k + 20_000].tolist()
+                for i, x in zip(some, self._merge_many([segs[i] for i in some], draws[some], hi), strict=True):
+                    out[i] = x
+        for i in np.flatnonzero(size > 32).tolist():
+            out[i] = (0, self._ids(self._merged_long(list(segs[i]), draws[i : i + 1])))
+        return out
 
     def _ids(self, parts: list[str]) -> tuple[int, ...]:
         out: list[int] = []
@@ -135,29 +201,28 @@ class Pieces:
         at = np.minimum(np.searchsorted(self.pair_keys, key), len(self.pair_keys) - 1)
         return np.where(self.pair_keys[at] == key, self.pair_ranks[at], _FAR)
 
-    def _merge_many(self, some: list[tuple[str, int]], width: int) -> None:
+    def _merge_many(self, some: list[str], draws: np.ndarray, width: int) -> list[tuple[int, tuple[int, ...]]]:
         """Segments of at most ``width`` characters, merged side by side: a row each, a step merges or skips one candidate a row."""
-        if not some:
-            return
         n = len(some)
-        padded = "".join([seg.ljust(width, "\0") for seg, _ in some])
+        padded = "".join([seg.ljust(width, "\0") for seg in some])
         sym = self._symbols(np.frombuffer(padded.encode("utf-32-le"), np.uint32).reshape(n, width))
         col = np.arange(width, dtype=np.int32)
-        sym[col >= np.fromiter((len(seg) for seg, _ in some), np.int32, n)[:, None]] = _NONE
+        sym[col >= np.fromiter(map(len, some), np.int32, n)[:, None]] = _NONE
         rank = np.full((n, width), _FAR, dtype=np.int32)
         rank[:, :-1] = self._lookup(sym[:, :-1], sym[:, 1:])
-        base = np.fromiter((self._base(*x) for x in some), np.uint64, n)
-        live, done = np.arange(n), np.empty_like(sym)
-        while len(live):
+        live, done, steps = np.arange(n), np.empty_like(sym), np.zeros(n, dtype=np.int64)
+        for step in itertools.count():
+            if not len(live):
+                break
             rows = np.arange(len(live))
             k = rank.argmin(axis=1)
             best = rank[rows, k]
             go = best < _FAR
             if not go.all():
-                done[live[~go]] = sym[~go]
-                sym, rank, base, live, k, best = sym[go], rank[go], base[go], live[go], k[go], best[go]
+                done[live[~go]], steps[live[~go]] = sym[~go], step
+                sym, rank, draws, live, k, best = sym[go], rank[go], draws[go], live[go], k[go], best[go]
                 rows = rows[: len(live)]
-            skip = self._skips(base, best, k)
+            skip = (draws >> np.uint64(step) & np.uint64(1)).astype(bool) if width <= NARROW else self._skips(draws, step)
             rank[rows[skip], k[skip]] = _FAR
             moved = col > np.where(skip, width, k)[:, None]
             for a, empty in ((sym, _NONE), (rank, _FAR)):
@@ -169,11 +234,13 @@ class Pieces:
             rank[r, c] = np.where(c < width - 1, self._lookup(sym[r, c], sym[r, np.minimum(c + 1, width - 1)]), _FAR)
             r, c = r[c > 0], c[c > 0]
             rank[r, c - 1] = self._lookup(sym[r, c - 1], sym[r, c])
-        known, spelled = self.known, self.spelled
+        spelled = self.spelled
         size = (done != _NONE).sum(axis=1).tolist()
         odd = (done < _NONE).any(axis=1).tolist()
-        for (seg, v), row, m, o in zip(some, done.tolist(), size, odd, strict=True):
-            known[v][seg] = tuple(row[:m]) if not o else tuple([x for y in row[:m] for x in ((y,) if y >= 0 else spelled[-y])])
+        return [
+            ((1 << t) - 1, tuple(row[:m]) if not o else tuple([x for y in row[:m] for x in ((y,) if y >= 0 else spelled[-y])]))
+            for t, row, m, o in zip(steps.tolist(), done.tolist(), size, odd, strict=True)
+        ]
 
     def _symbols(self, points: np.ndarray) -> np.ndarray:
         u, inv = np.unique(points, return_inverse=True)
@@ -190,11 +257,11 @@ class Pieces:
             self.spelled.append(tuple(self.bytes[b] for b in c.encode()))
         return k
 
-    def _skips(self, base: np.ndarray, rank: np.ndarray, place: np.ndarray) -> np.ndarray:
+    def _skips(self, base: np.ndarray, step: int | np.ndarray) -> np.ndarray:
+        """Whether the step of each hash skips its candidate."""
         if not self.rate:
-            return np.zeros(len(base), dtype=bool)
-        h = base ^ (rank.astype(np.uint64) * np.uint64(_C1) + place.astype(np.uint64) * np.uint64(_C2))
-        return ((h ^ (h >> np.uint64(32))) * np.uint64(_C2)) >> np.uint64(32) < np.uint64(self.rate)
+            return np.zeros(np.broadcast(base, step).shape, dtype=bool)
+        return mix(base + np.asarray(step).astype(np.uint64) * np.uint64(_C1)) >> np.uint64(32) < np.uint64(self.rate)
 
     def _unheld(self, ids: list[int], hold: str) -> list[int]:
         """Byte pieces of a held mark become those of the mark itself."""
@@ -209,12 +276,9 @@ class Pieces:
                 k += 1
         return out
 
-    def _skipped(self, base: int, rank: int, place: int) -> bool:
-        h = (base ^ (rank * _C1 + place * _C2)) & _ALL
-        return ((h ^ (h >> 32)) * _C2 & _ALL) >> 32 < self.rate
-
-    def _merged_long(self, parts: list[str], base: int) -> list[str]:
+    def _merged_long(self, parts: list[str], base: np.ndarray) -> list[str]:
         """The same for long segments, with a heap and links between symbols."""
+        drop = itertools.chain.from_iterable(self._skips(base, np.arange(k, k + 256)).tolist() for k in itertools.count(0, 256))
         n = len(parts)
         after, before = list(range(1, n + 1)), list(range(-1, n - 1))
         rank = self.rank.get
@@ -223,7 +287,7 @@ class Pieces:
         while heap:
             r, k, size, next_size = heapq.heappop(heap)
             j = after[k] if parts[k] else n
-            if len(parts[k]) != size or j >= n or len(parts[j]) != next_size or (self.rate and self._skipped(base, r, k)):
+            if len(parts[k]) != size or j >= n or len(parts[j]) != next_size or next(drop):
                 continue
             parts[k] += parts[j]
             parts[j] = ""
@@ -243,16 +307,16 @@ class Pieces:
 _LOADED: dict[tuple, Pieces] = {}
 
 
-def loaded(model: bytes, rate: float, seed: int, variants: int) -> Pieces:
+def loaded(model: bytes, rate: float, seed: int) -> Pieces:
     """One instance per worker and setting, so that tasks share what is remembered."""
-    key = (xxhash.xxh3_64_intdigest(model), rate, seed, variants)
+    key = (xxhash.xxh3_64_intdigest(model), rate, seed)
     if key not in _LOADED:
         _LOADED.clear()
-        _LOADED[key] = Pieces(model, rate, seed, variants)
+        _LOADED[key] = Pieces(model, rate, seed)
     return _LOADED[key]
 
 
-def encode_documents(docs: DataFrame, rate: float = 0.1, seed: int = 1, variants: int = 2, model_path: str | None = None, id_col: str = "doc_id", text_col: str = "text", keep_ids: bool = True) -> DataFrame:
+def encode_documents(docs: DataFrame, rate: float = 0.1, seed: int = 1, model_path: str | None = None, id_col: str = "doc_id", text_col: str = "text", keep_ids: bool = True) -> DataFrame:
     """doc_id, token_ids (or ids_sha256 of the ids as little-endian 32-bit numbers), n_tokens, n_bytes (byte pieces), lossless (decoded text is the text)."""
     spark = docs.sparkSession
     small_batches(spark)
@@ -265,7 +329,7 @@ def encode_documents(docs: DataFrame, rate: float = 0.1, seed: int = 1, variants
     schema = pa.schema([("doc_id", to_arrow_type(kind)), ids_field, ("n_tokens", pa.int64()), ("n_bytes", pa.int64()), ("lossless", pa.bool_())])
 
     def run(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        coder = loaded(model, rate, seed, variants)
+        coder = loaded(model, rate, seed)
         byte_ids = np.zeros(len(coder.raw), dtype=bool)
         byte_ids[coder.bytes] = True
         for batch in it:
@@ -280,14 +344,14 @@ def encode_documents(docs: DataFrame, rate: float = 0.1, seed: int = 1, variants
     return src.mapInArrow(run, f"doc_id {kind.simpleString()}, {'token_ids array<int>' if keep_ids else 'ids_sha256 string'}, n_tokens long, n_bytes long, lossless boolean")
 
 
-def with_pieces(docs: DataFrame, rate: float = 0.1, seed: int = 1, variants: int = 2, model_path: str | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def with_pieces(docs: DataFrame, rate: float = 0.1, seed: int = 1, model_path: str | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """The rows with token_ids, n_tokens and lossless added (columns of these names are replaced)."""
     small_batches(docs.sparkSession)
     with open(model_path or default_model(), "rb") as f:
         model = f.read()
 
     def add(batch: pa.RecordBatch) -> list[pa.Array]:
-        coder = loaded(model, rate, seed, variants)
+        coder = loaded(model, rate, seed)
         raw = [t or "" for t in batch.column(text_col).to_pylist()]
         ids = coder.encode_batch(raw, [xxhash.xxh3_64_intdigest(str(i).encode(), seed=seed) for i in batch.column(id_col).to_pylist()])
         return [pa.array([np.array(x, dtype=np.int32) for x in ids], pa.list_(pa.int32())), pa.array([len(x) for x in ids], pa.int64()), pa.array([coder.decode(x) == t for x, t in zip(ids, raw, strict=True)])]

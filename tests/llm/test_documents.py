@@ -171,6 +171,48 @@ def test_pieces(spark, odd, none):
     assert pieces.with_pieces(odd).where("lossless").count() == len(ODD)
 
 
+def test_each_occurrence_has_its_own_skips():
+    """One word in many documents and places is cut in as many ways, with the shares that the rate gives."""
+    with open(pieces.default_model(), "rb") as f:
+        model = f.read()
+    coder, plain = pieces.Pieces(model, 0.1), pieces.Pieces(model, 0)
+    for word in ("internationalization", "lower", "characteristics"):
+        whole, steps = plain.encode(word), plain.known[pieces.MARK + word][0].bit_length()
+        by_doc = [tuple(coder.encode(word, k)) for k in range(2000)]
+        assert len(set(by_doc)) > 5 and all(coder.decode(list(x)) == word for x in set(by_doc))
+        assert 0.9**steps - 0.05 < by_doc.count(tuple(whole)) / 2000 < 0.9  # without a skip the word is whole; a skip may be made up for
+        line = coder.encode(" ".join([word] * 2000), 7)
+        assert coder.decode(line) == " ".join([word] * 2000) and abs(len(line) / 2000 - np.mean([len(x) for x in by_doc])) < 0.2
+    fresh, few = pieces.Pieces(model, 0.1), ("lower case", "a" * 17, "b" * 40)
+    some = {(w, k): coder.encode(w, k) for w in few for k in range(50)}
+    assert some == {(w, k): fresh.encode(w, k) for k in range(50) for w in few}  # what is remembered changes nothing
+
+
+def test_merges_with_skips_against_a_plain_agenda():
+    """The bulk merges of short and longer segments and the heap of long ones equal a step-by-step agenda."""
+    with open(pieces.default_model(), "rb") as f:
+        coder = pieces.Pieces(f.read(), 0.3)
+    rng = random.Random(8)
+    for n in range(400):
+        seg = pieces.MARK + "".join(rng.choice("etaoinsrhl") for _ in range(rng.randint(0, 15 if n % 2 else 40)))
+        draw = np.array([sum((rng.random() < 0.3) << b for b in range(64))], dtype=np.uint64)
+        parts, dead, step = list(seg), set(), 0
+        while True:
+            open_ = [(coder.rank[parts[k] + parts[k + 1]], k) for k in range(len(parts) - 1) if parts[k] + parts[k + 1] in coder.rank and k not in dead]
+            if not open_:
+                break
+            _, k = min(open_)
+            if int(draw[0]) >> step & 1 if len(seg) <= pieces.NARROW else coder._skips(draw, step)[0]:
+                dead.add(k)
+            else:
+                parts[k : k + 2] = [parts[k] + parts[k + 1]]
+                dead = {d - (d > k) for d in dead if d not in (k - 1, k, k + 1)}
+            step += 1
+        assert step <= 4 * (len(seg) - 1)
+        [(taken, ids)] = coder._merged([seg], draw)
+        assert ids == coder._ids(parts) and taken == ((1 << step) - 1 if len(seg) <= 32 else 0)
+
+
 # 3 language model
 
 

@@ -7,9 +7,11 @@ often enough become features. Their hashes go into chained Bloom filters, a new
 filter starting when one is full. Likeness is the overlap of filter bits,
 normalised so that 0 is what chance gives and 1 is equality.
 
-Texts of few characters use short windows. A text without any feature has itself
-as its only feature, so equal texts always have equal digests. A null text is
-empty; the empty text's digest equals only itself.
+Every digest has a part of short windows; texts of 320 characters or more have one
+of long windows too. Two digests are compared by their long windows if both have
+them, by their short ones if not, so any two texts can be found alike. A part
+without any feature has the text itself as its only feature, so equal texts always
+have equal digests. A null text is empty; the empty text's digest equals only itself.
 
 The edited text needs the next document by id. Ids are cut into ranges by their
 quantiles, documents are shuffled once by range, and the first document of each
@@ -29,7 +31,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import column_bytes, sha256_hex, small_batches, texts, to_batch, window_minimum
+from .common import column_bytes, mix, sha256_hex, small_batches, texts, to_batch, window_hashes, window_minimum
 
 WINDOW, SHORT_WINDOW, SHORT_CHARS = 64, 12, 320
 RUN, VOTES = 64, 16  # windows in a run; runs that must name a feature
@@ -38,6 +40,7 @@ FILTER_BITS, FILTER_FEATURES, PROBES = 2048, 160, 5
 #: Entropy of ordinary text as a share of a window's largest entropy, and the least share that a feature may have.
 ORDINARY, LEAST = 0.68, 0.10
 _SCALE = 1 << 20
+_BYTE_VALUE = mix(np.arange(1, 257, dtype=np.uint64))
 _POP = np.array([bin(i).count("1") for i in range(256)], dtype=np.uint16)
 
 
@@ -102,40 +105,60 @@ def feature_places(buf: np.ndarray, starts: list[int], ends: list[int], width: i
     return out
 
 
-def digest_texts(items: list[tuple[bytes, int]]) -> list[tuple[np.ndarray, int, str]]:
-    """(filters as rows of bytes, features, digest string) of each (text, its characters)."""
-    out: list = [None] * len(items)
-    for short in (False, True):
-        mine = [k for k, (_, n) in enumerate(items) if (n < SHORT_CHARS) == short]
-        if not mine:
-            continue
-        width, run, votes = (SHORT_WINDOW, SHORT_RUN, SHORT_VOTES) if short else (WINDOW, RUN, VOTES)
-        joined = b"".join(items[k][0] for k in mine)
-        cuts = np.concatenate(([0], np.cumsum([len(items[k][0]) for k in mine]))).tolist()
-        found = feature_places(np.frombuffer(joined, np.uint8), cuts[:-1], cuts[1:], width, run, votes)
-        for k, places in zip(mine, found, strict=True):
-            keys = [xxhash.xxh3_64_intdigest(joined[p : p + width]) for p in places.tolist()] or [xxhash.xxh3_64_intdigest(items[k][0])]
-            out[k] = _filters(list(dict.fromkeys(keys)), width)
+Part = tuple[np.ndarray, int]  # filters as rows of bytes, features
+Digest = tuple[Part | None, Part, str]  # part of long windows, part of short ones, both as a string
+
+
+def digest_texts(items: list[tuple[bytes, int]]) -> list[Digest]:
+    """The digest of each (text, its characters)."""
+    long = [k for k, (_, n) in enumerate(items) if n >= SHORT_CHARS]
+    wide = dict(zip(long, _parts([items[k][0] for k in long], WINDOW, RUN, VOTES), strict=True))
+    narrow = _parts([t for t, _ in items], SHORT_WINDOW, SHORT_RUN, SHORT_VOTES)
+    out: list[Digest] = []
+    for k, part in enumerate(narrow):
+        own = wide.get(k)
+        name = _name(part, SHORT_WINDOW)
+        out.append((own, part, name if own is None else f"{_name(own, WINDOW)}|{name}"))
     return out
 
 
-def _filters(keys: list[int], width: int) -> tuple[np.ndarray, int, str]:
-    h = np.array(keys, dtype=np.uint64)
+def _parts(raw: list[bytes], width: int, run: int, votes: int) -> list[Part]:
+    joined = b"".join(raw)
+    buf = np.frombuffer(joined, np.uint8)
+    cuts = np.concatenate(([0], np.cumsum([len(t) for t in raw], dtype=np.int64))).tolist()
+    found = feature_places(buf, cuts[:-1], cuts[1:], width, run, votes)
+    keys = window_hashes(_BYTE_VALUE[buf], width)
+    out = []
+    for t, places in zip(raw, found, strict=True):
+        h = keys[places] if len(places) else np.array([xxhash.xxh3_64_intdigest(t)], dtype=np.uint64)
+        out.append(_filters(h[np.sort(np.unique(h, return_index=True)[1])]))
+    return out
+
+
+def _filters(h: np.ndarray) -> Part:
     n = len(h)
     bits = np.zeros((-(-n // FILTER_FEATURES), FILTER_BITS), dtype=np.uint8)
     link = np.arange(n) // FILTER_FEATURES
     for p in range(PROBES):
         bits[link, ((h >> np.uint64(11 * p)) & np.uint64(FILTER_BITS - 1)).astype(np.int64)] = 1
-    packed = np.packbits(bits, axis=1)
-    return packed, n, f"{width}.{n}." + base64.b64encode(packed.tobytes()).decode()
+    return np.packbits(bits, axis=1), n
+
+
+def _name(part: Part, width: int) -> str:
+    return f"{width}.{part[1]}." + base64.b64encode(part[0].tobytes()).decode()
 
 
-def likeness(a: tuple[np.ndarray, int, str], b: tuple[np.ndarray, int, str]) -> float:
-    """Normalised bit overlap of two digests, 0 to 1; each filter of the shorter chain takes its best partner."""
+def likeness(a: Digest, b: Digest) -> float:
+    """Normalised bit overlap of two digests, 0 to 1, in the longest windows that both have."""
     if a[2] == b[2]:
         return 1.0
-    if a[2].split(".", 1)[0] != b[2].split(".", 1)[0]:
-        return 0.0
+    if a[0] is not None and b[0] is not None:
+        return _overlap(a[0], b[0])
+    return _overlap(a[1], b[1])
+
+
+def _overlap(a: Part, b: Part) -> float:
+    """Each filter of the shorter chain takes its best partner."""
     if a[1] > b[1]:
         a, b = b, a
     x, y = a[0], b[0]

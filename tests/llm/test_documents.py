@@ -145,6 +145,21 @@ def test_entropy_is_exact():
         assert got[k] == (1 << 20) if share < 99 else abs(got[k] - (1000 - abs(int(share) - 680))) <= 1
 
 
+def test_likeness_across_the_short_bound(spark):
+    """Near copies on the two sides of 320 characters are alike, unrelated texts are not, whatever their sizes."""
+    rng = random.Random(4)
+    text = lambda n: "".join(rng.choice("etaoin shrdlu") for _ in range(n))
+    one = lambda t: fingerprints.digest_texts([(t.encode(), len(t))])[0]
+    for n, cut in ((325, 10), (330, 30), (400, 100), (319, 0), (320, 1)):
+        t = text(n)
+        assert fingerprints.likeness(one(t), one(t[: n - cut])) > 0.8
+        assert fingerprints.likeness(one(text(n)), one(t[: n - cut])) < 0.2
+    whole = text(1200)
+    assert fingerprints.likeness(one(whole), one(whole[300:550])) > 0.5
+    rows = fingerprints.edited_fingerprints(spark.createDataFrame([(1, text(400)), (2, "")], "doc_id long, text string")).collect()
+    assert {r.doc_id: r.near_edited > 0.8 for r in rows}[1]
+
+
 # 2 pieces
 
 

@@ -6,7 +6,8 @@ scanned once; hits are word-aligned and carried back to the original offsets.
 
 The items are broadcast only while their text is under ``broadcast_bytes``; a
 larger set is split into shards by hash, each scanned with an automaton of its
-own, and the hit words of the shards are united.
+own. The hits of the shards are united by document id and digest of the text; rows
+that agree in both have equal answers, and each of them is kept.
 
 Nulls and empty texts have no words and no hits; repeated items or documents are
 treated row by row; an empty benchmark leaves every document clean.
@@ -23,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import column_bytes, extended, small_batches, to_batch
+from .common import column_bytes, extended, sha256_hex, small_batches, to_batch
 
 #: Bytes that are no word bytes (00-2F, 3A-60 after lower-casing, 7B-7F) become a space.
 _FOLD = bytes(b + 32 if 65 <= b <= 90 else b if b >= 128 or 48 <= b <= 57 or 97 <= b <= 122 else 32 for b in range(256))
@@ -78,6 +79,15 @@ def original_spans(text: bytes, hit: np.ndarray) -> list[dict]:
     return [{"start": points(at[r[0]][0]), "end": points(at[r[-1]][1])} for r in runs]
 
 
+def word_offsets(text: bytes, hit: np.ndarray) -> list[dict]:
+    """Each hit word with its code-point offsets in the original text."""
+    if not len(hit):
+        return []
+    at = [m.span() for m in _WORD.finditer(text)]
+    points = np.concatenate(([0], np.cumsum((np.frombuffer(text, np.uint8) & 0xC0) != 0x80))).tolist()
+    return [{"word": k, "start": points[at[k][0]], "end": points[at[k][1]]} for k in hit.tolist()]
+
+
 _OUT = "doc_id {id}, n_words long, hit_words array<int>, item_ids array<string>, spans array<struct<start:long,end:long>>"
 
 
@@ -89,14 +99,43 @@ def find_contamination(docs: DataFrame, items: DataFrame, width: int = 10, broad
     bench = items.select(F.col(item_col).cast("string").alias("item"), F.coalesce(F.col(item_text_col), F.lit("")).alias("text"))
     total = bench.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     shards = max(1, -(-total // broadcast_bytes))
-    parts = [_scan_shard(src, bench if shards == 1 else bench.where(F.pmod(F.xxhash64("item", "text"), F.lit(shards)) == s), width) for s in range(shards)]
     if shards == 1:
-        return parts[0]
-    both = parts[0]
-    for p in parts[1:]:
-        both = both.unionByName(p)
+        return _scan_shard(src, bench, width)
+    both = None
+    for k in range(shards):
+        part = _shard_hits(src, bench.where(F.pmod(F.xxhash64("item", "text"), F.lit(shards)) == k), width, k == 0)
+        both = part if both is None else both.unionByName(part)
     whole = lambda c: F.array_sort(F.array_distinct(F.flatten(F.collect_list(c)))).alias(c)
-    return both.groupBy("doc_id").agg(F.max("n_words").alias("n_words"), whole("hit_words"), whole("item_ids"), F.array_sort(F.array_distinct(F.flatten(F.collect_list("spans")))).alias("spans"))
+    rows = both.groupBy("doc_id", "digest").agg(F.sum("copies").alias("copies"), F.max("n_words").alias("n_words"), whole("hits"), whole("item_ids"))
+    word = lambda x: x["word"]
+    first = F.filter("hits", lambda x, i: (i == 0) | (word(F.get("hits", i - 1)) < word(x) - 1))
+    last = F.filter("hits", lambda x, i: (i == F.size("hits") - 1) | (word(F.get("hits", i + 1)) > word(x) + 1))
+    spans = F.transform("first", lambda x, i: F.struct(x["start"].alias("start"), F.get("last", i)["end"].alias("end")))
+    found = rows.withColumns({"first": first, "last": last, "copy": F.explode(F.sequence(F.lit(1), F.col("copies").cast("int")))})
+    return found.select("doc_id", "n_words", F.transform("hits", word).alias("hit_words"), "item_ids", spans.alias("spans"))
+
+
+def _shard_hits(src: DataFrame, bench: DataFrame, width: int, every: bool) -> DataFrame:
+    """doc_id, digest of the text, copies, n_words, hits (word and its offsets), item_ids. Rows without a hit are given, and rows counted, by one shard only."""
+    held = src.sparkSession.sparkContext.broadcast([(r.item, r.text.encode()) for r in bench.collect()])
+    kind = src.schema["doc_id"].dataType
+    from pyspark.sql.pandas.types import to_arrow_type
+
+    hits = pa.list_(pa.struct([("word", pa.int32()), ("start", pa.int64()), ("end", pa.int64())]))
+    schema = pa.schema([("doc_id", to_arrow_type(kind)), ("digest", pa.string()), ("copies", pa.int64()), ("n_words", pa.int64()), ("hits", hits), ("item_ids", pa.list_(pa.string()))])
+
+    def run(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        items = held.value
+        automaton = compile_items(items, width)
+        for batch in it:
+            rows = []
+            for i, text in zip(batch.column("doc_id").to_pylist(), column_bytes(batch), strict=True):
+                n, hit, found, _ = scan(text, automaton)
+                if every or len(hit):
+                    rows.append((i, sha256_hex(text), int(every), n, word_offsets(text, hit), sorted({items[k][0] for k in found if items[k][0] is not None})))
+            yield to_batch(rows, schema)
+
+    return src.mapInArrow(run, f"doc_id {kind.simpleString()}, digest string, copies long, n_words long, hits array<struct<word:int,start:long,end:long>>, item_ids array<string>")
 
 
 def _scan_shard(src: DataFrame, bench: DataFrame, width: int) -> DataFrame:

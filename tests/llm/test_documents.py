@@ -347,6 +347,17 @@ def test_decontamination(spark, odd, none):
     assert not any(r.contaminated for r in decontam.contamination_report(odd, items.limit(0)).collect())
 
 
+def test_decontamination_in_shards_is_the_same(spark, odd):
+    """Row by row, with repeated and null ids, and with windows of different shards side by side."""
+    items = [("i1", "One, TWO three"), ("i2", "w1 w2 w3 w4 w5 w6 w7 w8 w9 w10 w11"), ("i3", None), ("i4", ""), ("i2", "never seen words"), ("é1", "no id"), ("i5", "HERE")]
+    items += [(f"n{k}", f"w{k} w{k + 1}") for k in range(20, 40)]
+    items = spark.createDataFrame(items, "item_id string, text string")
+    more = spark.createDataFrame([(4, "other text"), (None, "é, no id"), (None, None), (6, "ü w20 w21 é W22; w23 w24")], "doc_id long, text string")
+    docs = odd.select("doc_id", "text").unionByName(more)
+    key = lambda limit: sorted(str((r.doc_id, r.n_words, r.hit_words, r.item_ids, r.spans)) for r in decontam.find_contamination(docs, items, broadcast_bytes=limit).collect())
+    assert key(60) == key(1 << 20) and len(key(60)) == len(ODD) + 4
+
+
 # 6 quality
 
 

@@ -117,18 +117,28 @@ def _driver_side(cells: DataFrame, seqs: DataFrame, t: PatternTemplate, req: Req
 
 
 def iceberg_progressive(seqs: DataFrame, t: PatternTemplate, req: Requirement, rates: tuple[float, ...]) -> DataFrame:
-    """Undecided cells are tried again on larger nested samples before the exact step (an extension; theta is split over the looks)."""
+    """Undecided cells are tried again on larger nested samples before the exact step (an extension; theta is split over the looks).
+
+    Cells first seen in a later sample are tested there. If a cell without a hit in
+    the last sample may be an iceberg, every cell that is not decided is verified.
+    """
     theta = 1 - (1 - req.theta) / len(rates)
     step = Requirement(req.sigma, theta, req.epsilon, req.alpha)
-    todo, done = None, None
+    todo, done, decided = None, None, None
     for x in rates:
         cells = synopsis_cells(draw_synopsis(seqs, x), t)
-        cells = cells if todo is None else cells.join(todo, t.columns, "left_semi")
+        cells = cells if decided is None else cells.join(decided, t.columns, "left_anti")
         marked = classify(cells, step, x).persist()
         got = marked.where("verdict = 'estimated'").select(*t.columns, F.col("estimate").alias("value"), F.lit(x >= 1).alias("is_exact"))
         done = got if done is None else done.unionByName(got)
+        sure = marked.where("verdict in ('estimated', 'pruned')").select(*t.columns)
+        decided = sure if decided is None else decided.unionByName(sure)
         todo = marked.where("verdict in ('undecided', 'imprecise')").select(*t.columns)
-    exact = verify.verify_by_scan(todo, seqs, t, n=todo.count()).where(F.col("value") >= req.count_sigma)
+    if x >= 1 or stats.cutoffs(step.count_sigma, theta, x).zero_hit_safe:
+        exact = verify.verify_by_scan(todo, seqs, t, n=todo.count())
+    else:
+        exact = verify.verify_except(decided, seqs, t, n=decided.count())
+    exact = exact.where(F.col("value") >= req.count_sigma)
     return done.unionByName(exact.select(*t.columns, F.col("value").cast("double").alias("value"), F.lit(True).alias("is_exact")))
 
 
@@ -149,18 +159,26 @@ def measure_cells(synopsis: DataFrame, t: PatternTemplate, x: float) -> DataFram
     )
 
 
-def classify_measure(cells: DataFrame, req: Requirement, agg: str) -> DataFrame:
-    """The three tests on normal intervals of a SUM or AVG estimate (an extension)."""
+#: Hits below which a sampled SUM or AVG is not trusted: its spread is unknown (one hit has none), its interval not normal.
+LEAST_HITS = 30
+
+
+def classify_measure(cells: DataFrame, req: Requirement, agg: str, x: float) -> DataFrame:
+    """The three tests on normal intervals of a SUM or AVG estimate (an extension); cells of few hits stay undecided unless the sample is everything."""
     z, za = stats.normal_quantile(req.theta), stats.normal_quantile((1 + req.alpha) / 2)
     est, se = F.col(f"{agg}_est"), F.col(f"{agg}_se")
-    name = F.when(est + z * se < req.sigma, "pruned").when(est - z * se < req.sigma, "undecided").when(za * se <= req.epsilon * est, "estimated").otherwise("imprecise")
+    few = F.lit(False) if x >= 1 else F.col("k") < LEAST_HITS
+    name = F.when(few, "undecided").when(est + z * se < req.sigma, "pruned").when(est - z * se < req.sigma, "undecided").when(za * se <= req.epsilon * est, "estimated").otherwise("imprecise")
     return cells.withColumn("estimate", est).withColumn("verdict", name)
 
 
 def iceberg_measure(seqs: DataFrame, t: PatternTemplate, req: Requirement, x: float, agg: str) -> DataFrame:
-    """SUM or AVG icebergs from a synopsis, exact values for open cells."""
-    marked = classify_measure(measure_cells(draw_synopsis(seqs, x), t, x), req, agg).persist()
-    estimated = marked.where("verdict = 'estimated'").select(*t.columns, F.col("estimate").alias("value"), F.lit(False).alias("is_exact"))
-    open_ = marked.where("verdict in ('undecided', 'imprecise')")
-    exact = verify.verify_by_scan(open_, seqs, t, agg, n=open_.count()).where(F.col("value") >= req.sigma)
+    """SUM or AVG icebergs from a synopsis, exact values for all cells that it does not decide.
+
+    One sequence may make an iceberg, so cells without a hit are verified too.
+    """
+    marked = classify_measure(measure_cells(draw_synopsis(seqs, x), t, x), req, agg, x).persist()
+    estimated = marked.where("verdict = 'estimated'").select(*t.columns, F.col("estimate").alias("value"), F.lit(x >= 1).alias("is_exact"))
+    decided = marked.where("verdict in ('estimated', 'pruned')")
+    exact = verify.verify_except(decided, seqs, t, agg, n=decided.count()).where(F.col("value") >= req.sigma)
     return estimated.unionByName(exact.select(*t.columns, F.col("value").cast("double").alias("value"), F.lit(True).alias("is_exact")))

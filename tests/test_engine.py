@@ -214,6 +214,35 @@ def test_estimates_for_sums(spark):
         assert abs(r.value - true[r.x, r.y]) <= (1e-6 if r.is_exact else 0.8) * true[r.x, r.y]
 
 
+def test_no_measure_iceberg_is_lost(spark):
+    """AVG and SUM icebergs of cells with one hit or none in the sample are found, with exact values."""
+    data = [(k, (k % 10) / 10 + 0.05, [f"a{k % 40}", f"b{k % 40}", f"a{k % 40}"], 900 if k >= 40 else 1) for k in range(80)]
+    data += [(1000 + k, k / 200, ["c", "d", "c"], 100 + k % 3) for k in range(200)]
+    seqs = spark.createDataFrame(data, "sid int, u double, syms array<string>, measure int")
+    for agg, sigma in (("avg", 400), ("sum", 850), ("avg", 50)):
+        true = {(r.x, r.y): float(r.value) for r in cuboid.counter_cuboid(seqs, P("XYX"), agg).collect()}
+        got = {(r.x, r.y): r for r in sba.iceberg_measure(seqs, P("XYX"), Requirement(sigma, epsilon=0.2), 0.3, agg).collect()}
+        assert set(got) == {c for c, v in true.items() if v >= sigma}
+        assert all(abs(r.value - true[c]) <= (1e-9 if r.is_exact else 0.2) * true[c] for c, r in got.items())
+    orders = SETS["cust_priority"](spark, SF)
+    for agg in ("sum", "avg"):
+        true = {(r.x, r.y) for r in cuboid.counter_cuboid(orders, P("XYYX"), agg).collect() if r.value >= 1_000_000}
+        got = {(r.x, r.y): r.is_exact for r in sba.iceberg_measure(orders, P("XYYX"), Requirement(1e6, epsilon=0.2), 0.5, agg).collect()}
+        assert true and true <= set(got) and all(c in true for c, exact in got.items() if exact)
+
+
+def test_progressive_finds_unseen_cells(letters, users):
+    """Small thresholds: cells without a hit in the first or in any sample may be icebergs."""
+    for seqs, t, sigma in ((letters, P("XYZX"), 2), (users, P("XYYX"), 3), (letters, P("XYYX"), 12)):
+        true = {tuple(r)[:-1]: r.value for r in cuboid.counter_cuboid(seqs, t).collect()}
+        got = {tuple(r[c] for c in t.columns): r for r in sba.iceberg_progressive(seqs, t, Requirement(sigma, epsilon=0.2), (0.1, 0.3)).collect()}
+        want = {c for c, n in true.items() if n >= sigma}
+        assert len(want - set(got)) <= 0.05 * len(want)
+        assert all(r.value == true[c] for c, r in got.items() if r.is_exact)
+        if sigma == 2:
+            assert set(got) == want
+
+
 def test_text_search_counts(spark, users):
     seqs = spark.createDataFrame([(1, ["a", None, "b"]), (2, ["a", "b", "a", "b"]), (3, []), (4, ["ab", "a"]), (5, [None, None])], "sid int, syms array<string>")
     assert verify.verify_by_text([("a", "b"), ("b", "a"), ("ab", "a"), ("a",), ("zz",)], seqs) == [1, 1, 1, 3, 0]

@@ -116,6 +116,21 @@ def cutoffs(sigma: int, theta: float, x: float, trials: str = "sigma") -> Cutoff
     return Cutoffs(prune, hi)
 
 
+def fdr_cutoffs(hits: list[int], cells: list[int], sigma: int, theta: float, x: float, trials: str = "sigma") -> Cutoffs:
+    """Cut-offs that keep the false discovery rate of each test at 1 - theta, over cells counted by hits (ascending).
+
+    Step-up rule: with m cells, the largest group of the smallest p-values whose
+    worst one is at most (size of the group / m) * (1 - theta) is rejected.
+    """
+    k, n, level = np.asarray(hits, float), np.asarray(cells, float), 1 - theta
+    if not len(k):
+        return Cutoffs(-1, sigma + 1)
+    m = n.sum()
+    low = np.flatnonzero(prune_pvalue(k, sigma, x) <= np.cumsum(n) / m * level)
+    up = np.flatnonzero(accept_pvalue(k, sigma, x, trials) <= np.cumsum(n[::-1])[::-1] / m * level)
+    return Cutoffs(int(k[low[-1]]) if len(low) else -1, int(k[up[0]]) if len(up) else sigma + 1)
+
+
 def least_accurate_hits(u: float, eps: float, alpha: float, most: int = 10_000_000) -> int:
     """Fewest hits whose estimate passes the accuracy test when the largest hash is u."""
     ok = lambda k: float(accuracy_prob(k, kmv_estimate(k, u), eps)) >= alpha

@@ -77,13 +77,18 @@ def index_by_joins(core: DataFrame, t: PatternTemplate, core_template: PatternTe
     for post, piece, shift in pieces[1:]:
         out = join_lists(out, post, shift, [c for c in piece.columns if c in have])
         have |= set(piece.columns)
+    return within(out, t).select(*t.columns, *[c for c in ("sid", "u", "positions") if c in out.columns])
+
+
+def within(postings: DataFrame, t: PatternTemplate) -> DataFrame:
+    """Postings of a template's variables cut to its domains and, if it asks for them, to distinct bindings."""
     for v, values in t.domains:
-        out = out.where(F.col(v.lower()).isin(*values))
+        postings = postings.where(F.col(v.lower()).isin(*values))
     if t.distinct_bindings:
         for i, a in enumerate(t.columns):
             for b in t.columns[:i]:
-                out = out.where(F.col(a) != F.col(b))
-    return out.select(*t.columns, *[c for c in ("sid", "u", "positions") if c in out.columns])
+                postings = postings.where(F.col(a) != F.col(b))
+    return postings
 
 
 def inverted_cuboid(core: DataFrame, t: PatternTemplate, agg: str = "count", measures: DataFrame | None = None) -> DataFrame:

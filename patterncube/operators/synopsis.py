@@ -42,6 +42,11 @@ def synopsis_cells(synopsis: DataFrame, t: PatternTemplate, chunked: bool = Fals
     return windows.pattern_rows(synopsis, t, ("sid", "u") if chunked else ("u",), chunked).groupBy(*t.columns).agg(F.count("*").alias("k"), F.max("u").alias("u_max"))
 
 
+def cells_of_lists(lists: DataFrame, t: PatternTemplate) -> DataFrame:
+    """The same from the synopsis' lists: a posting is one sequence of the sample."""
+    return lists.groupBy(*t.columns).agg(F.count("*").alias("k"), F.max("u").alias("u_max"))
+
+
 def rth_smallest(synopsis: DataFrame, t: PatternTemplate, r: int) -> DataFrame:
     """(bindings, k, u_r): the r-th smallest hash of each cell, or the largest where there are fewer hits."""
     from pyspark.sql import Window
@@ -59,8 +64,10 @@ class SynopsisCache:
         self.hits = self.scans = 0
 
     def fetch(self, t: PatternTemplate) -> DataFrame:
-        from .postings import derive, named, postings_by_scan
+        from .postings import derive, named, postings_by_scan, within
 
+        if t.domains or t.distinct_bindings:
+            return within(self.fetch(PatternTemplate(t.variables)), t)
         key = t.canonical().key()
         if key in self._held:
             self.hits += 1

@@ -1,4 +1,4 @@
-"""Exact counts of candidate cells, all in one job."""
+"""Exact values of candidate cells, all in one job: by the bigram lists they need, or by one scan."""
 
 from __future__ import annotations
 
@@ -12,6 +12,7 @@ from .postings import cuboid_from_postings, derive, join_lists
 
 #: Candidate rows up to which the set is broadcast; larger sets are joined by shuffle.
 BROADCAST_CELLS = 500_000
+CORE = PatternTemplate(("X", "Y"))
 
 
 def _semi(rows: DataFrame, cells: DataFrame, cols: list[str], n: int | None, how: str = "left_semi") -> DataFrame:
@@ -19,45 +20,38 @@ def _semi(rows: DataFrame, cells: DataFrame, cols: list[str], n: int | None, how
     return rows.join(F.broadcast(held) if n is not None and n <= BROADCAST_CELLS else held, cols, how)
 
 
-def verify_by_scan(cands: DataFrame, seqs: DataFrame, t: PatternTemplate, agg: str = "count", n: int | None = None) -> DataFrame:
+def _valued(rows: DataFrame, t: PatternTemplate, agg: str, least_count: int) -> DataFrame:
+    """(bindings, value) of cells of at least ``least_count`` sequences."""
+    cells = rows.groupBy(*t.columns).agg(aggregate(agg), F.count("*").alias("_n"))
+    return (cells.where(F.col("_n") >= least_count) if least_count > 1 else cells).drop("_n")
+
+
+def verify_by_scan(cands: DataFrame, seqs: DataFrame, t: PatternTemplate, agg: str = "count", n: int | None = None, least_count: int = 1) -> DataFrame:
     """(bindings, value) of the candidates by one scan of the sequences; for many candidates."""
     rows = windows.pattern_rows(seqs, t, () if agg == "count" else ("measure",))
-    return _semi(rows, cands, t.columns, n).groupBy(*t.columns).agg(aggregate(agg))
+    return _valued(_semi(rows, cands, t.columns, n), t, agg, least_count)
+
 
+def candidate_lists(cands: DataFrame, core: DataFrame, piece: PatternTemplate, n: int | None = None, core_template: PatternTemplate = CORE) -> DataFrame:
+    """The postings of a piece, cut to the candidates' bindings of it."""
+    return _semi(derive(core, core_template, piece), cands, piece.columns, n).drop("u")
 
-def verify_by_lists(cands: DataFrame, core: DataFrame, t: PatternTemplate, n: int | None = None, core_template: PatternTemplate = PatternTemplate(("X", "Y"))) -> DataFrame:
-    """The same from the bigram index: each piece's lists are cut to the candidates' bigrams before they are joined."""
+
+def verify_by_lists(cands: DataFrame, core, t: PatternTemplate, n: int | None = None, core_template: PatternTemplate = CORE, agg: str = "count", measures: DataFrame | None = None) -> DataFrame:
+    """The same from the bigram index: each piece's lists are cut to the candidates' bigrams before they are joined.
+
+    ``core`` is a table of postings, or an index store, of which only the partitions
+    that hold the candidates' bigrams are read.
+    """
     out, have = None, set()
     for piece, shift in t.bigram_plan():
-        post = _semi(derive(core, core_template, piece), cands, piece.columns, n)
+        post = candidate_lists(cands, core, piece, n, core_template) if isinstance(core, DataFrame) else _semi(core.lists_of(piece, cands.select(*piece.columns), n), cands, piece.columns, n)
         out = post if out is None else join_lists(out, post, shift, [c for c in piece.columns if c in have])
         have |= set(piece.columns)
-    return cuboid_from_postings(_semi(out, cands, t.columns, n), t)
+    return cuboid_from_postings(_semi(out, cands, t.columns, n), t, agg, measures)
 
 
-def verify_except(decided: DataFrame, seqs: DataFrame, t: PatternTemplate, agg: str = "count", n: int | None = None) -> DataFrame:
+def verify_except(decided: DataFrame, seqs: DataFrame, t: PatternTemplate, agg: str = "count", n: int | None = None, least_count: int = 1) -> DataFrame:
     """Exact values of every cell that is not decided, for thresholds at which unseen cells may be icebergs."""
     rows = windows.pattern_rows(seqs, t, () if agg == "count" else ("measure",))
-    return _semi(rows, decided, t.columns, n, "left_anti").groupBy(*t.columns).agg(aggregate(agg))
-
-
-#: Separator of symbols in text form; symbols that hold it take the scan instead.
-SEPARATOR = "\x1f"
-#: Candidates up to which a count by text search beats the matching scan.
-TEXT_CELLS = 256
-
-
-def verify_by_text(patterns: list[tuple], seqs: DataFrame) -> list[int] | None:
-    """Exact counts of a few concrete patterns by substring search in the joined symbols: one aggregate, no shuffle of cells.
-
-    None if a symbol holds the separator, so that the caller must scan. A null
-    symbol matches nothing.
-    """
-    sep = F.lit(SEPARATOR)
-    # Nulls become an empty symbol between two marks that no pattern has.
-    line = F.concat(sep, F.array_join(F.transform("syms", lambda v: v.cast("string")), SEPARATOR, "\x00"), sep)
-    held = seqs.select(line.alias("line"), F.size("syms").alias("n"))
-    count = [F.count_if(F.contains("line", F.lit(SEPARATOR + SEPARATOR.join(str(v) for v in p) + SEPARATOR))).alias(f"c{i}") for i, p in enumerate(patterns)]
-    marks = F.length("line") - F.length(F.replace("line", sep, F.lit("")))
-    row = held.agg(F.count_if((F.col("n") > 0) & (marks != F.col("n") + 1)).alias("odd"), *count).first()
-    return None if row["odd"] else [row[f"c{i}"] for i in range(len(patterns))]
+    return _valued(_semi(rows, decided, t.columns, n, "left_anti"), t, agg, least_count)

@@ -4,8 +4,15 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
+
 from ..functions import stats
-from ..query import Requirement
+from ..operators import cuboid, postings, sba
+from ..operators.synopsis import SynopsisCache
+from ..query import IcebergQuery, Requirement
+from .metrics import bytes_read
+from .store import CORE, IndexStore
 
 
 @dataclass(frozen=True)
@@ -44,3 +51,50 @@ def query_cost(costs: Costs, req: Requirement, x: float) -> float:
 def auto_rate(costs: Costs, req: Requirement, rates: tuple[float, ...] = tuple(2.0**-k for k in range(16))) -> float:
     """The rate of least expected cost (an extension)."""
     return min(rates, key=lambda x: query_cost(costs, req, x))
+
+
+def costs_of(seqs: DataFrame, store: IndexStore | None) -> Costs:
+    """From the files that the sequences are read from and the store's manifest; no job."""
+    core = store.manifest[CORE.canonical().key()]["bytes"] if store is not None and CORE.canonical().key() in store.manifest else float("inf")
+    return Costs(float(bytes_read(seqs)), float(core))
+
+
+def resolve_rate(rate: float | str, req: Requirement, costs: Costs) -> float:
+    """A number as it is; ``required``: the smallest rate that meets the requirement; ``auto``: the one of least expected cost."""
+    if rate == "required":
+        return stats.required_rate(req.count_sigma, req.theta, req.epsilon, req.alpha)
+    return auto_rate(costs, req) if rate == "auto" else float(rate)
+
+
+def answer(seqs: DataFrame, q: IcebergQuery, rate: float | str = "required", store: IndexStore | None = None, lists: SynopsisCache | None = None) -> DataFrame:
+    """The icebergs of a query by its strategy; every aggregate is computed or refused, never replaced.
+
+    ``auto`` samples if a rate below one half meets the requirement, and scans or joins
+    lists if not. With a store, cells that a sample leaves open are verified by lists,
+    unless their partitions hold more than a scan costs.
+    """
+    t, req, costs = q.template, q.requirement, costs_of(seqs, store)
+    strategy = q.strategy
+    if strategy == "auto":
+        exact = choose_exact(costs) if store is not None else "scan"
+        strategy = "synopsis" if q.agg == "count" and resolve_rate(rate, req, costs) < 0.5 else exact
+    if strategy == "scan":
+        return cuboid.iceberg_exact(seqs, t, req.sigma, q.agg)
+    if strategy == "lists":
+        post = store.fetch(t) if store is not None else postings.index_by_joins(postings.postings_by_scan(seqs, CORE), t)
+        return postings.cuboid_from_postings(post, t, q.agg, None if q.agg == "count" else seqs).where(F.col("value") >= req.sigma)
+    x = resolve_rate(rate, req, costs)
+    if strategy == "progressive":
+        return sba.iceberg_progressive(seqs, t, req, tuple(sorted({x / 2, x})), core=store)
+    if q.agg != "count":
+        return sba.iceberg_measure(seqs, t, req, x, q.agg)
+    return sba.iceberg_synopsis(seqs, t, req, x, core=store, verify_with=None if store is None else cheaper(costs), lists=lists)
+
+
+def cheaper(costs: Costs):
+    """A rule that says scan or lists once the open cells are known, by the bytes of the partitions that hold their bigrams."""
+
+    def rule(store: IndexStore, open_: DataFrame, t, n: int) -> str:
+        return "lists" if store.bytes_of(t, open_) * costs.join_factor < costs.sequence_bytes else "scan"
+
+    return rule

@@ -12,7 +12,7 @@ import time
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..operators.postings import derive, index_by_joins, join_lists, named, postings_by_scan
+from ..operators.postings import derive, index_by_joins, join_lists, named, postings_by_scan, within
 from ..template import PatternTemplate
 
 CORE = PatternTemplate(("X", "Y"))
@@ -41,10 +41,11 @@ class IndexStore:
         out.close()
 
     def _bytes(self, name: str) -> int:
-        return self._fs.getContentSummary(self._fs_path(f"{self.path}/{name}")).getLength()
+        path = self._fs_path(f"{self.path}/{name}")
+        return self._fs.getContentSummary(path).getLength() if self._fs.exists(path) else 0
 
     def build_core(self, seqs: DataFrame, buckets: int = 16) -> None:
-        """The bigram index, partitioned by a hash of the bigram and ordered by sid."""
+        """The bigram index, partitioned by a hash of the bigram and ordered by bigram and sid."""
         self._write(CORE, postings_by_scan(seqs, CORE), buckets)
 
     def admit(self, t: PatternTemplate, postings: DataFrame, buckets: int = 4) -> None:
@@ -54,11 +55,24 @@ class IndexStore:
 
     def _write(self, t: PatternTemplate, postings: DataFrame, buckets: int) -> None:
         key = t.canonical().key()
-        held = postings.withColumn("bucket", F.pmod(F.xxhash64(*t.columns), F.lit(buckets)).cast("int"))
-        held.repartition("bucket").sortWithinPartitions("bucket", "sid").write.mode("overwrite").partitionBy("bucket").parquet(f"{self.path}/{key}")
-        self.manifest[key] = {"variables": list(t.variables), "bytes": self._bytes(key), "last_used": time.time(), "uses": 0, "core": key == CORE.canonical().key()}
+        held = postings.withColumn("bucket", self._bucket(t.columns, buckets))
+        parts = F.pmod(F.xxhash64("sid"), F.lit(self.spark.sparkContext.defaultParallelism))  # a frequent pattern's bucket has many writers
+        held.repartition("bucket", parts).sortWithinPartitions("bucket", *t.columns, "sid").write.mode("overwrite").partitionBy("bucket").parquet(f"{self.path}/{key}")
+        self.manifest[key] = {
+            "variables": list(t.variables),
+            "bytes": self._bytes(key),
+            "buckets": buckets,
+            "sizes": {str(b): self._bytes(f"{key}/bucket={b}") for b in range(buckets)},
+            "last_used": time.time(),
+            "uses": 0,
+            "core": key == CORE.canonical().key(),
+        }
         self._save()
 
+    @staticmethod
+    def _bucket(cols: list[str], buckets: int):
+        return F.pmod(F.xxhash64(*cols), F.lit(buckets)).cast("int")
+
     def _evict(self) -> None:
         rank = {"lru": lambda e: e["last_used"], "benefit": lambda e: (e["uses"] + 1) / max(1, e["bytes"])}[self.policy]
         while self.budget is not None and sum(e["bytes"] for e in self.manifest.values()) > self.budget:
@@ -70,13 +84,32 @@ class IndexStore:
             del self.manifest[key]
         self._save()
 
-    def _read(self, key: str) -> tuple[PatternTemplate, DataFrame]:
+    def _read(self, key: str, buckets: list[int] | None = None) -> tuple[PatternTemplate, DataFrame]:
         e = self.manifest[key]
         e["last_used"], e["uses"] = time.time(), e["uses"] + 1
-        return PatternTemplate(tuple(e["variables"])), self.spark.read.parquet(f"{self.path}/{key}").drop("bucket")
+        df = self.spark.read.parquet(f"{self.path}/{key}")
+        return PatternTemplate(tuple(e["variables"])), (df if buckets is None else df.where(F.col("bucket").isin(buckets))).drop("bucket")
+
+    def touched(self, pieces: DataFrame) -> list[int]:
+        """The buckets of the bigram index that hold given bigrams (two columns); their number is bounded by the index's."""
+        n = self.manifest[CORE.canonical().key()]["buckets"]
+        first, last = (pieces.columns * 2)[:2]
+        return sorted(r.b for r in pieces.select(self._bucket([first, last], n).alias("b")).distinct().collect())
+
+    def lists_of(self, piece: PatternTemplate, cells: DataFrame, n: int | None = None) -> DataFrame:
+        """The postings of a bigram piece from the partitions that can hold the given bindings (all partitions if their number ``n`` is unknown)."""
+        source, post = self._read(CORE.canonical().key(), self.touched(cells) if n is not None else None)
+        return derive(named(post, source, CORE), CORE, piece).drop("u")
+
+    def bytes_of(self, t: PatternTemplate, cells: DataFrame) -> int:
+        """Bytes of the bigram lists' partitions that verifying the cells reads."""
+        sizes = self.manifest[CORE.canonical().key()]["sizes"]
+        return sum(sizes[str(b)] for piece in t.bigrams() for b in self.touched(cells.select(*piece.columns)))
 
     def fetch(self, t: PatternTemplate) -> DataFrame:
         """Postings of a template: stored, derived from a more general one, or joined from stored or rebuilt parts."""
+        if t.domains or t.distinct_bindings:
+            return within(self.fetch(PatternTemplate(t.variables)), t)
         key = t.canonical().key()
         if key in self.manifest:
             source, df = self._read(key)

@@ -44,6 +44,11 @@ class Requirement:
         return self.sigma / n
 
 
+#: Ways to answer, and the aggregates each can compute. ``auto`` lets the planner choose.
+EXACT = ("count", "sum", "avg", "min", "max", "stddev")
+STRATEGIES = {"scan": EXACT, "lists": EXACT, "synopsis": ("count", "sum", "avg"), "progressive": ("count",), "auto": EXACT}
+
+
 @dataclass(frozen=True)
 class IcebergQuery:
     """Template, aggregate and requirement."""
@@ -54,9 +59,9 @@ class IcebergQuery:
     strategy: str = "synopsis"
 
     def __post_init__(self) -> None:
-        if self.agg not in ("count", "sum", "avg", "min", "max"):
+        if self.agg not in EXACT:
             raise ValueError(f"unknown aggregate {self.agg}")
-        if self.strategy not in ("scan", "lists", "synopsis", "progressive"):
+        if self.strategy not in STRATEGIES:
             raise ValueError(f"unknown strategy {self.strategy}")
-        if self.agg in ("min", "max") and self.strategy not in ("scan", "lists"):
-            raise ValueError("minimum and maximum have exact plans only")
+        if self.agg not in STRATEGIES[self.strategy]:
+            raise ValueError(f"{self.strategy} has no plan for {self.agg}")

@@ -33,18 +33,46 @@ def write(df: DataFrame, fmt: str, path: str, partition_by: Sequence[str] = (),
     return path
 
 
-def write_bucketed(df: DataFrame, name: str, by: str, buckets: int) -> str:
-    """A table bucketed and sorted by a key, for joins without a shuffle."""
-    df.write.format("parquet").mode("overwrite").bucketBy(buckets, by).sortBy(by).saveAsTable(name)
+def write_bucketed(df: DataFrame, name: str, by: str, buckets: int, path: str | None = None) -> str:
+    """A table bucketed and sorted by a key, for joins without a shuffle; ``path`` keeps its files out of the warehouse."""
+    out = df.write.format("parquet").mode("overwrite").bucketBy(buckets, by).sortBy(by)
+    (out.option("path", path) if path else out).saveAsTable(name)
     return name
 
 
-def shared(spark: SparkSession, name: str) -> str:
-    """A new folder that all executors see: below spark.checkpoint.dir, or a temporary one where that is unset."""
-    named = spark.sparkContext.getConf().get("spark.checkpoint.dir")
+def shared_folder(spark: SparkSession) -> str:
+    """The folder that the session names in spark.checkpoint.dir or has set as its checkpoint folder.
+
+    A temporary one only where none is named and driver and executors are one
+    process; on a cluster without one this is an error.
+    """
+    sc = spark.sparkContext
+    named = sc.getConf().get("spark.checkpoint.dir") or sc.getCheckpointDir()
     if not named:
+        if not sc.master.startswith("local"):
+            raise RuntimeError("spark.checkpoint.dir must name a folder that driver and executors share")
         named = tempfile.mkdtemp(prefix="shared-")
-    return f"{named}/{name}-{uuid.uuid4().hex}"
+    if sc.getCheckpointDir() is None:
+        sc.setCheckpointDir(named)
+    return named
+
+
+def shared(spark: SparkSession, name: str) -> str:
+    """A new path below the shared folder."""
+    return f"{shared_folder(spark)}/{name}-{uuid.uuid4().hex}"
+
+
+def cut_lineage(df: DataFrame) -> DataFrame:
+    """A reliable checkpoint in the shared folder."""
+    shared_folder(df.sparkSession)
+    return df.checkpoint()
+
+
+def kafka(spark: SparkSession, servers: str, topic: str, stream: bool = False, **options: str) -> DataFrame:
+    """Pass-through to the Kafka source (needs its package on the class path); values as strings."""
+    reader = spark.readStream if stream else spark.read
+    raw = reader.format("kafka").options(**{"kafka.bootstrap.servers": servers, "subscribe": topic, **options}).load()
+    return raw.selectExpr("cast(key as string) as key", "cast(value as string) as value", "topic", "partition", "offset", "timestamp")
 
 
 def jdbc(spark: SparkSession, url: str, dbtable: str, **options: str) -> DataFrame:

@@ -5,9 +5,10 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 
 from .functions import udf
-from .operators.cuboid import iceberg_exact
+from .operators.cuboid import counter_cuboid
 from .operators.postings import postings_by_scan
-from .operators.sba import iceberg_synopsis
+from .plans.planner import answer
+from .plans.store import IndexStore
 from .query import IcebergQuery, Requirement
 from .template import PatternTemplate
 
@@ -17,16 +18,27 @@ def register(spark: SparkSession) -> None:
     udf.register(spark)
 
 
-def views(spark: SparkSession, seqs: DataFrame, name: str = "sequences") -> None:
-    """The sequences and their bigram postings as temporary views."""
+def views(spark: SparkSession, seqs: DataFrame, name: str = "sequences", template: str | None = None) -> None:
+    """The sequences, their bigram postings and, for a template, its cells as temporary views."""
     seqs.createOrReplaceTempView(name)
     postings_by_scan(seqs, PatternTemplate(("X", "Y"))).createOrReplaceTempView(f"{name}_postings_xy")
-
-
-def iceberg(spark: SparkSession, view: str, template: str, sigma: float, agg: str = "count", strategy: str = "scan", x: float = 0.5, theta: float = 0.95, epsilon: float = 0.1, alpha: float = 0.95) -> DataFrame:
-    """An iceberg query over a view of sequences in array form."""
+    if template:
+        counter_cuboid(seqs, PatternTemplate.of(template)).createOrReplaceTempView(f"{name}_cells")
+
+
+def iceberg(
+    spark: SparkSession,
+    view: str,
+    template: str,
+    sigma: float,
+    agg: str = "count",
+    strategy: str = "scan",
+    x: float | str = "required",
+    theta: float = 0.95,
+    epsilon: float = 0.1,
+    alpha: float = 0.95,
+    store: IndexStore | None = None,
+) -> DataFrame:
+    """An iceberg query over a view of sequences in array form; a strategy that can't compute the aggregate is refused."""
     q = IcebergQuery(PatternTemplate.of(template), Requirement(sigma, theta, epsilon, alpha), agg, strategy)
-    seqs = spark.table(view)
-    if strategy == "synopsis":
-        return iceberg_synopsis(seqs, q.template, q.requirement, x)
-    return iceberg_exact(seqs, q.template, q.requirement.sigma, agg)
+    return answer(spark.table(view), q, x, store)

@@ -358,8 +358,7 @@ def _prefix(s: SparkSession, d: str) -> DataFrame:
 
 
 put("synopsis_partition_prefix_letters", _prefix, f"WITH {o.ctes('letters', 'XYYX')} SELECT x, y, count(*)::BIGINT AS k FROM d WHERE u <= 0.25 GROUP BY x, y")
-_VIEW_CLICK = o.cuboid("user_types", "XYYX", where="x = 'view' AND y = 'click'")
-put("verify_text_xyyx_user_types", lambda s, d: s.createDataFrame([("view", "click", (verify.verify_by_text([("view", "click", "click", "view")], SETS["user_types"](s, d)) or [None])[0])], "x string, y string, value long"), f"SELECT 'view' AS x, 'click' AS y, coalesce(max(value), 0)::BIGINT AS value FROM ({_VIEW_CLICK})")
+
 put("cuboid_chunked_xyyx_letters", lambda s, d: cb.counter_cuboid(chunked(SETS["letters"](s, d), 4, 256), P("XYYX"), chunked=True), o.cuboid("letters", "XYYX"))
 
 # Sequences

@@ -1,13 +1,17 @@
+import math
+
 import duckdb
 import pytest
 from pyspark.sql import functions as F
 
 from patterncube.functions.columns import sample_bucket, unit_hash
-from patterncube.operators import cuboid, postings, sba, synopsis, verify, windows
+from patterncube import sql as surface
+from patterncube.functions import stats
+from patterncube.operators import cuboid, navigate, postings, sba, synopsis, verify, windows
 from patterncube.plans import metrics, planner
 from patterncube.plans.store import IndexStore
 from patterncube.query import Requirement
-from patterncube.sources import sequences
+from patterncube.sources import io, sequences
 from patterncube.sources.synth import generate
 from patterncube.template import PatternTemplate
 from patterncube.workloads.sets import SETS
@@ -243,20 +247,142 @@ def test_progressive_finds_unseen_cells(letters, users):
             assert set(got) == want
 
 
-def test_text_search_counts(spark, users):
-    seqs = spark.createDataFrame([(1, ["a", None, "b"]), (2, ["a", "b", "a", "b"]), (3, []), (4, ["ab", "a"]), (5, [None, None])], "sid int, syms array<string>")
-    assert verify.verify_by_text([("a", "b"), ("b", "a"), ("ab", "a"), ("a",), ("zz",)], seqs) == [1, 1, 1, 3, 0]
-    odd = spark.createDataFrame([(1, ["a\x1fb"])], "sid int, syms array<string>")
-    assert verify.verify_by_text([("a", "b")], odd) is None
-    cells = cuboid.counter_cuboid(users, P("XYYX")).collect()
-    assert verify.verify_by_text([(r.x, r.y, r.y, r.x) for r in cells], users) == [r.value for r in cells]
+@pytest.mark.parametrize("kind", ["string", "int", "bigint", "double", "boolean", "date", "decimal(10,2)"])
+def test_icebergs_of_every_symbol_type(spark, kind, tmp_path):
+    """Sampled answers equal the scan for symbols of any type, with nulls, by scan, by posting lists and by a store."""
+    value = {"boolean": lambda k: k % 2 == 0, "double": lambda k: float(k) * 1e8, "date": lambda k: k}.get(kind, lambda k: k)
+    lines = [(i, (i * 37 % 100) / 100, [None if (i + j) % 11 == 0 else value((i % 3) * (j % 4) % 5) for j in range(12)]) for i in range(100)]
+    raw = "int" if kind == "date" else "boolean" if kind == "boolean" else "double" if kind == "double" else "bigint"
+    base = spark.createDataFrame(lines, f"sid int, u double, syms array<{raw}>")
+    one = (lambda c: F.date_add(F.lit("2020-01-01").cast("date"), c.cast("int"))) if kind == "date" else (lambda c: c.cast(kind))
+    seqs = base.select("sid", "u", F.transform("syms", one).alias("syms"), F.lit(1).alias("measure")).persist()
+    core = postings.postings_by_scan(seqs, P("XY"))
+    store = IndexStore(spark, str(tmp_path / "store"))
+    store.build_core(seqs, 4)
+    key = lambda df: sorted((str(r[:-1]), r[-1]) for r in df)
+    for t in ("XX", "XYYX", "XYZX"):
+        want = key(tuple(r) for r in cuboid.iceberg_exact(seqs, P(t), 20).collect())
+        assert want or kind != "boolean"
+        for options in ({}, {"core": core}, {"core": store}, {"core": store, "family": "fdr"}):
+            got = sba.iceberg_synopsis(seqs, P(t), Requirement(20, theta=0.999, epsilon=0.01), 0.7, **options).collect()
+            assert all(r.is_exact for r in got)
+            assert key((*r[: len(P(t).columns)], int(r.value)) for r in got) == want
+
+
+def test_store_reads_only_touched_partitions(spark, letters, tmp_path):
+    store = IndexStore(spark, str(tmp_path / "store"))
+    store.build_core(letters, 32)
+    cells = spark.createDataFrame([("a", "t")], "x string, y string")
+    df = store.lists_of(P("YX"), cells.select(F.col("y"), F.col("x")), 1)
+    plan = df._jdf.queryExecution().executedPlan().toString()
+    assert "PartitionFilters: [(bucket" in plan or "bucket" in plan.split("PartitionFilters")[1][:80]
+    assert 0 < store.bytes_of(P("XY"), cells) < store.manifest["0-1"]["bytes"]
+    got = verify.verify_by_lists(cells, store, P("XYYX"), 1).collect()
+    assert got == cuboid.counter_cuboid(letters, P("XYYX")).where("x = 'a' and y = 't'").collect()
+
+
+def test_cached_lists_give_the_same_answer(letters, users):
+    for seqs, t, sigma in ((letters, P("XYYX"), 12), (users, P("XYZX").restrict(X=["view"]), 2), (letters, P("XYZX"), 12)):
+        syn = synopsis.draw_synopsis(seqs, 0.5)
+        cache = synopsis.SynopsisCache(syn)
+        req = Requirement(sigma, epsilon=0.3)
+        key = lambda df: sorted(str(r[:-2]) for r in df.collect())
+        want = key(sba.iceberg_synopsis(seqs, t, req, 0.5))
+        assert key(sba.iceberg_synopsis(seqs, t, req, 0.5, lists=cache)) == want and cache.scans == 1
+        assert key(sba.iceberg_synopsis(seqs, t, req, 0.5, lists=cache)) == want and (cache.scans, cache.hits) == (1, 1)
+        cache.close()
+
+
+def test_family_of_tests(letters):
+    """Bonferroni and false discovery rates: the cut-offs are stricter than those of a cell, fdr lies between."""
+    cells = synopsis.synopsis_cells(synopsis.draw_synopsis(letters, 0.5), P("XYZX")).persist()
+    req = Requirement(12, epsilon=0.3)
+    one, many, fdr = (sba.family_cutoffs(cells, req, 0.5, f) for f in ("cell", "bonferroni", "fdr"))
+    assert many.prune <= fdr.prune <= one.prune and one.accept <= fdr.accept <= many.accept
+    ks = sorted((r.k for r in cells.collect()), reverse=True)
+    p = [float(stats.accept_pvalue(k, 12, 0.5)) for k in ks]
+    good = [i for i, v in enumerate(p) if v <= (i + 1) / len(ks) * 0.05]
+    assert fdr.accept == (ks[good[-1]] if good else 13)
+    truth = {tuple(r)[:3]: r.value for r in cuboid.counter_cuboid(letters, P("XYZX")).collect() if r.value >= 12}
+    for family in ("bonferroni", "fdr"):
+        got = {(r.x, r.y, r.z): r for r in sba.iceberg_synopsis(letters, P("XYZX"), req, 0.5, family=family).collect()}
+        assert len(set(truth) - set(got)) <= 0.02 * len(truth)
+        assert all(r.value == truth[c] for c, r in got.items() if r.is_exact)
+
+
+def test_planner_answers_every_strategy(spark, users, tmp_path):
+    users.createOrReplaceTempView("planned")
+    store = IndexStore(spark, str(tmp_path / "store"))
+    store.build_core(users)
+    full = {a: {(r.x, r.y): float(r.value) for r in cuboid.iceberg_exact(users, P("XYYX"), 2 if a in ("count", "stddev") else 900, a).collect() if r.value is not None} for a in ("count", "sum", "avg", "min", "max", "stddev")}
+    for agg, want in full.items():
+        sigma = 2 if agg in ("count", "stddev") else 900
+        for strategy in ("scan", "lists", "auto"):
+            got = surface.iceberg(spark, "planned", "XYYX", sigma, agg, strategy, store=store)
+            assert {(r.x, r.y): pytest.approx(float(r.value)) for r in got.collect()} == want
+    for agg in ("sum", "avg"):
+        got = {(r.x, r.y): float(r.value) for r in surface.iceberg(spark, "planned", "XYYX", 900, agg, "synopsis", x=0.5).collect()}
+        assert set(got) == set(full[agg])
+    got = surface.iceberg(spark, "planned", "XYYX", 2, strategy="progressive", x=0.5, theta=0.999).collect()
+    assert {(r.x, r.y) for r in got} == set(full["count"])
+    for agg, strategy in (("min", "synopsis"), ("sum", "progressive"), ("median", "scan")):
+        with pytest.raises(ValueError):
+            surface.iceberg(spark, "planned", "XYYX", 2, agg, strategy)
+
+
+def test_rates_meet_their_requirement():
+    for sigma in (500, 2_000, 10_000):
+        x = stats.required_rate(sigma, 0.95, 0.1, 0.95)
+        assert stats.cutoffs(sigma, 0.95, x).zero_hit_safe
+        hits = math.ceil(sigma * x)
+        assert float(stats.accuracy_prob(hits, float(stats.kmv_estimate(hits, x)), 0.1)) >= 0.95
+        low = x * 0.97
+        assert float(stats.accuracy_prob(math.ceil(sigma * low), float(stats.kmv_estimate(math.ceil(sigma * low), low)), 0.1)) < 0.95
+
+
+def test_sums_with_a_bound_verify_seen_cells_only(spark):
+    """With a true bound of the measure, or a least number of sequences, no iceberg is lost beyond theta, and nothing else is reported."""
+    seqs = SETS["cust_priority"](spark, "/root/testdata/sf0.01").persist()
+    most = float(seqs.agg(F.max("measure")).first()[0])
+    true = {(r.x, r.y): float(r.value) for r in cuboid.counter_cuboid(seqs, P("XYYX"), "sum").collect()}
+    want = {c for c, v in true.items() if v >= 8 * most}
+    got = sba.iceberg_measure(seqs, P("XYYX"), Requirement(8 * most, theta=0.999, epsilon=0.2), 0.8, "sum", largest=most).collect()
+    assert want and {(r.x, r.y) for r in got} == want
+    n = {(r.x, r.y): r.value for r in cuboid.counter_cuboid(seqs, P("XYYX")).collect()}
+    mean = {(r.x, r.y): float(r.value) for r in cuboid.counter_cuboid(seqs, P("XYYX"), "avg").collect()}
+    level = sorted(mean.values())[len(mean) // 2]
+    got = sba.iceberg_measure(seqs, P("XYYX"), Requirement(level, theta=0.999, epsilon=0.2), 0.8, "avg", least_count=10).collect()
+    assert {(r.x, r.y) for r in got} == {c for c, v in mean.items() if v >= level and n[c] >= 10}
+
+
+def test_hierarchies(spark, letters, monkeypatch):
+    levels = spark.createDataFrame([(c, "vowel" if c in "aeiou" else "other") for c in "abcdefghijklmnopqrstuvwxy"] + [("a", "vowel")], "sym string, parent string")
+    by_map = rows(cuboid.counter_cuboid(navigate.coarsen(letters, levels), P("XYX")))
+    monkeypatch.setattr(navigate, "MAPPED_SYMBOLS", 3)
+    assert rows(cuboid.counter_cuboid(navigate.coarsen(letters, levels), P("XYX"))) == by_map
+    fine = rows(navigate.refine(letters, P("XYX"), levels, {"X": ["vowel"]}))
+    assert fine == [r for r in rows(cuboid.counter_cuboid(letters, P("XYX"))) if r[0] in "aeiou"]
+
+
+def test_no_shared_folder_on_a_cluster():
+    class Conf:
+        get = staticmethod(lambda name: None)
+
+    class Context:
+        master, getConf, getCheckpointDir = "spark://host:7077", staticmethod(lambda: Conf), staticmethod(lambda: None)
+
+    class Session:
+        sparkContext = Context
+
+    with pytest.raises(RuntimeError):
+        io.shared_folder(Session)
 
 
 def test_driver_and_distributed_answers_agree(letters, monkeypatch):
     req = Requirement(12, epsilon=0.3)
     key = lambda df: sorted((r.x, r.y, r.z, round(r.value, 9), r.is_exact, r.verdict, r.k) for r in df.collect())
     fast = key(sba.iceberg_synopsis(letters, P("XYZX"), req, 0.75))
-    monkeypatch.setattr(verify, "TEXT_CELLS", 0)
+    monkeypatch.setattr(verify, "BROADCAST_CELLS", 0)
     assert key(sba.iceberg_synopsis(letters, P("XYZX"), req, 0.75)) == fast
     monkeypatch.setattr(sba, "DRIVER_CELLS", 0)
     assert key(sba.iceberg_synopsis(letters, P("XYZX"), req, 0.75)) == fast

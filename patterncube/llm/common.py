@@ -50,16 +50,17 @@ def to_batch(rows: list[tuple], schema: pa.Schema) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(list(c), type=f.type) for c, f in zip(cols, schema, strict=True)], schema=schema)
 
 
-def extended(df: DataFrame, add: Callable[[pa.RecordBatch], list[pa.Array]], columns: str) -> DataFrame:
-    """The rows of df with columns that ``add`` computes from each batch; columns of these names are replaced."""
+def extended(df: DataFrame, add: Callable[[pa.RecordBatch], list[pa.Array]], columns: str, drop: tuple[str, ...] = ()) -> DataFrame:
+    """The rows of df with columns that ``add`` computes from each batch; columns of these names are replaced, those of ``drop`` not given back."""
     new = T.StructType.fromDDL(columns) if hasattr(T.StructType, "fromDDL") else T._parse_datatype_string(columns)
     old = df.drop(*new.names)
+    kept = [f for f in old.schema.fields if f.name not in drop]
 
     def run(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in it:
-            yield pa.RecordBatch.from_arrays([*batch.columns, *add(batch)], names=[*batch.schema.names, *new.names])
+            yield pa.RecordBatch.from_arrays([*(batch.column(f.name) for f in kept), *add(batch)], names=[*(f.name for f in kept), *new.names])
 
-    return old.mapInArrow(run, T.StructType([*old.schema.fields, *new.fields]))
+    return old.mapInArrow(run, T.StructType([*kept, *new.fields]))
 
 
 def sha256_hex(data: bytes) -> str:
@@ -173,10 +174,16 @@ def bulk_word_hashes(raw: list[bytes], lower: bool, chunk: int = 1 << 20) -> tup
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder that the session names in spark.checkpoint.dir; an own one only where none is named."""
+    """The folder that the session names in spark.checkpoint.dir or has set as its checkpoint folder.
+
+    An own one only where none is named and driver and executors are one process; on
+    a cluster without one this is an error.
+    """
     sc = spark.sparkContext
     named = sc.getConf().get("spark.checkpoint.dir") or sc.getCheckpointDir()
     if not named:
+        if not sc.master.startswith("local"):
+            raise RuntimeError("spark.checkpoint.dir must name a folder that driver and executors share")
         import tempfile
 
         named = tempfile.mkdtemp(prefix="checkpoints-")

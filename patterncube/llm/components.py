@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import itertools
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -24,16 +26,22 @@ def _small(edges: DataFrame, tasks: int) -> DataFrame:
     return links.unionByName(low.select("u", F.col("m").alias("v"))).coalesce(tasks).distinct()
 
 
-def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
+def components(edges: DataFrame, max_rounds: int = 100) -> DataFrame:
     """(node, component) of every node in edges (u, v): component is the smallest node reachable.
 
     Loops and repeated edges do no harm; no edges give no rows. Each round's edges
-    go to the checkpoint folder; the rounds end when a round changes nothing.
+    go to the checkpoint folder; the rounds end when a round changes nothing. Rounds
+    grow with the squared logarithm of a component's size; more than ``max_rounds``
+    is an error, never an unfinished answer.
     """
     now = cut_lineage(edges.where("u <> v").select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).distinct())
     mark = lambda df: tuple(df.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first())
     seen = mark(now)
-    for _ in range(max_rounds if seen[0] else 0):
+    for k in itertools.count():
+        if not seen[0]:
+            break
+        if k >= max_rounds:
+            raise RuntimeError(f"components are not settled after {max_rounds} rounds")
         tasks = -(-2 * seen[0] // EDGES_A_TASK)
         now = cut_lineage(_small(_large(now, tasks), tasks).coalesce(tasks))
         new = mark(now)

@@ -8,7 +8,8 @@ Candidates share a band of universal hash minima. A bucket never yields all its
 pairs: first every member is compared with the bucket's leader, and links are
 confirmed on full sets. Only buckets whose members then still lie in different
 components are looked at again: pairs across components whose signatures agree
-enough are confirmed too, so no link between different texts is lost.
+enough are confirmed too, so no link between different texts is lost. A bucket
+with many members outside its largest component is dealt in blocks of bounded size.
 
 A null text has an empty set. Rows of equal id are one node; a row with a null
 id keeps a null component and is kept.
@@ -151,54 +152,86 @@ def confirmed(sets: DataFrame, pairs: DataFrame, how: NearDup) -> DataFrame:
     return both.mapInArrow(test, "u long, v long")
 
 
-def _across(how: NearDup):
-    """Links across the components of each bucket, from rows sorted by (key, in the largest component).
+#: Members outside its largest component that a task holds of one bucket; a bucket with more of them is dealt in blocks.
+BLOCK = 2_000
+_DEALT = ("key", "block", "held", "rep", "comp", "sig", "short")
 
-    Only members outside a bucket's largest component are held; those inside pass
-    by. Sets are compared on 32-bit hashes; what is near the threshold goes on to
-    exact confirmation. A sure link joins two components for the rest of the bucket,
-    so none is sought twice. A pair is looked at in the first band it shares.
+
+def dealt(named: DataFrame, block: int | None = None) -> DataFrame:
+    """(key, block, held, rep, comp): members of buckets that hold several components, dealt to blocks.
+
+    Members outside a bucket's largest component are held by one block each and probe
+    the blocks up to their own, so a pair of them meets once; the others probe all.
     """
-    schema = pa.schema([("u", pa.int64()), ("v", pa.int64())])
-    n_sig = how.bands * how.rows
+    block = block or BLOCK
+    sizes = named.groupBy("key", "comp").agg(F.count("*").alias("n"))
+    mixed = sizes.groupBy("key").agg(F.count("*").alias("c"), F.max_by("comp", "n").alias("largest"), (F.sum("n") - F.max("n")).alias("out")).where("c > 1")
+    rows = named.join(mixed, "key").withColumn("blocks", F.ceil(F.col("out") / block).cast("int"))
+    own = F.pmod(F.xxhash64("rep", "key"), F.col("blocks")).cast("int")
+    rows = rows.withColumn("own", F.when(F.col("comp") != F.col("largest"), own))
+    last = F.coalesce("own", F.col("blocks") - 1)
+    return rows.withColumn("block", F.explode(F.sequence(F.lit(0), last))).select("key", "block", F.coalesce(F.col("own") == F.col("block"), F.lit(False)).alias("held"), "rep", "comp")
 
-    def run(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        key, held, sigs = None, [], np.empty((16, n_sig), np.uint32)
-        root: dict[int, int] = {}
 
+def _across(how: NearDup, probes: int = 256):
+    """Links across the components of each bucket, from rows sorted by (key, block, not held).
+
+    Candidates are found by signatures cut to a byte a minimum, many rows at once. Sets
+    are compared on 32-bit hashes; what is near the threshold goes on to exact
+    confirmation. A sure link joins two components for the rest of the block, so none
+    is sought twice. A pair is looked at in the first band it shares.
+    """
+    schema = pa.schema([("u", pa.int64()), ("v", pa.int64())])
+    least = int(np.ceil(how.plausible * how.bands * how.rows))
+
+    def links(held: list[tuple], new: list[tuple], key: int, root: dict[int, int]) -> Iterator[tuple[int, int]]:
         def top(c: int) -> int:
             while root.get(c, c) != c:
                 c = root[c]
             return c
 
+        first = len(held)
+        held = held + [x for x in new if x[0]]
+        if not held:
+            return
+        low = np.stack([x[3] for x in held]).astype(np.uint8)
+        place = {x[1]: k for k, x in enumerate(held[first:], first)}
+        for x in new:
+            own = x[3].astype(np.uint8)
+            n = place.get(x[1], len(held)) if x[0] else len(held)  # a held row meets those before it
+            if not n:
+                continue
+            for j in np.flatnonzero((low[:n] == own).sum(axis=1, dtype=np.uint8 if len(own) < 256 else np.int32) >= least).tolist():
+                _, other, comp_o, sig_o, set_o = held[j]
+                if other == x[1] or top(comp_o) == top(x[2]):
+                    continue
+                alike = (sig_o == x[3]).reshape(how.bands, how.rows).all(axis=1)
+                if not alike.any() or band_keys(x[3][None, :], how)[0][np.argmax(alike)] != key:
+                    continue
+                inter, both = shared(x[4], set_o), len(x[4]) + len(set_o)
+                if 100 * (inter + 2) >= how.percent * (both - inter - 2):
+                    yield max(x[1], other), min(x[1], other)
+                    if 100 * (inter - 2) >= how.percent * (both - inter + 2):
+                        root[top(comp_o)] = top(x[2])
+
+    def run(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        at, held, new, root = None, [], [], {}
         for batch in it:
             out: list[tuple[int, int]] = []
-            cols = [batch.column(c) for c in ("key", "big", "rep", "comp", "sig", "short")]
-            for k, big, rep, comp, sig, raw in zip(*(c.to_pylist() for c in cols[:4]), cols[4], cols[5], strict=True):
-                if k != key:
-                    key, held, root = k, [], {}
-                own, near = np.frombuffer(sig.as_buffer(), np.uint32), np.frombuffer(raw.as_buffer(), np.uint32)
-                n = len(held)
-                names = None
-                for j in np.flatnonzero((sigs[:n] == own).mean(axis=1) >= how.plausible).tolist() if n else ():
-                    other, comp_o, set_o = held[j]
-                    if top(comp_o) == top(comp):
-                        continue
-                    names = band_keys(own[None, :], how)[0] if names is None else names
-                    if names[np.argmax((sigs[j] == own).reshape(how.bands, how.rows).all(axis=1))] != key:
-                        continue
-                    inter, both = shared(near, set_o), len(near) + len(set_o)
-                    if 100 * (inter + 2) >= how.percent * (both - inter - 2):
-                        out.append((max(rep, other), min(rep, other)))
-                        if 100 * (inter - 2) >= how.percent * (both - inter + 2):
-                            root[top(comp_o)] = top(comp)
-                if not big:
-                    if n == len(sigs):
-                        sigs = np.concatenate((sigs, np.empty_like(sigs)))
-                    sigs[n] = own
-                    held.append((rep, comp, near.copy()))
+            cols = [batch.column(c) for c in _DEALT]
+            for key, block, own, rep, comp, sig, raw in zip(*(c.to_pylist() for c in cols[:5]), cols[5], cols[6], strict=True):
+                if (key, block) != at:
+                    if new:
+                        out += links(held, new, at[0], root)
+                    at, held, new, root = (key, block), [], [], {}
+                new.append((own, rep, comp, np.frombuffer(sig.as_buffer(), np.uint32).copy(), np.frombuffer(raw.as_buffer(), np.uint32).copy()))
+                if len(new) >= probes:
+                    out += links(held, new, key, root)
+                    held, new = held + [x for x in new if x[0]], []
             if out:
                 yield to_batch(out, schema)
+        if new and (out := list(links(held, new, at[0], root))):
+            yield to_batch(out, schema)
 
     return run
 
@@ -225,11 +258,8 @@ def near_duplicates(docs: DataFrame, how: NearDup = NearDup(), id_col: str = "do
     pairs = members.where("rep <> lead").select(F.col("rep").alias("u"), F.col("lead").alias("v")).distinct()
     label = components(confirmed(sets, pairs, how))
     named = members.join(label.withColumnRenamed("node", "rep"), "rep", "left").select("key", "rep", F.coalesce("component", "rep").alias("comp"))
-    sizes = named.groupBy("key", "comp").agg(F.count("*").alias("n"))
-    mixed = sizes.groupBy("key").agg(F.count("*").alias("c"), F.max_by("comp", "n").alias("largest")).where("c > 1").select("key", "largest")
-    rows = named.join(mixed, "key").select("key", "rep", "comp", (F.col("comp") == F.col("largest")).alias("big"))
-    dealt = rows.join(compact_sets(sets, how), "rep").repartition("key").sortWithinPartitions("key", "big")
-    more = confirmed(sets, dealt.mapInArrow(_across(how), "u long, v long").distinct(), how)
+    rows = dealt(named).join(compact_sets(sets, how), "rep").repartition("key", "block").sortWithinPartitions("key", "block", F.desc("held")).select(*_DEALT)
+    more = confirmed(sets, rows.mapInArrow(_across(how), "u long, v long").distinct(), how)
     label = components(label.select(F.col("node").alias("u"), F.col("component").alias("v")).unionByName(more))
     return (
         sketch.join(classes, ["k1", "k2"], "left")

@@ -30,6 +30,7 @@ import pyarrow as pa
 import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from .common import column_bytes, mix, sha256_hex, small_batches, texts, to_batch, window_hashes, window_minimum
 
@@ -190,40 +191,51 @@ def fingerprint_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str
     return src.mapInArrow(run, f"doc_id {src.schema['doc_id'].dataType.simpleString()}, fingerprint string")
 
 
-def range_of(value: Column, bounds: list) -> Column:
-    """How many of the sorted bounds are at most the value, by binary search; 0 for null."""
-    if not bounds:
-        return F.lit(0)
-    held = F.array(*[F.lit(b) for b in bounds])
-    start = F.struct(F.lit(0).alias("lo"), F.lit(len(bounds) + 1).alias("hi"))
+def range_of(value: Column, bounds: Column) -> Column:
+    """How many of the sorted bounds (an array) are at most the value, by binary search; 0 for null."""
+    start = F.struct(F.lit(0).alias("lo"), (F.size(bounds) + 1).alias("hi"))
 
     def halve(acc: Column, _: Column) -> Column:
         mid = F.floor((acc["lo"] + acc["hi"]) / 2).cast("int")
         open_ = acc["hi"] - acc["lo"] > 1
-        below = F.coalesce(F.get(held, mid - 1) <= value, F.lit(False))
+        below = F.coalesce(F.get(bounds, mid - 1) <= value, F.lit(False))
         return F.struct(F.when(open_ & below, mid).otherwise(acc["lo"]).alias("lo"), F.when(open_ & ~below, mid).otherwise(acc["hi"]).alias("hi"))
 
-    rounds = F.array(*[F.lit(i) for i in range(len(bounds).bit_length() + 1)])
+    rounds = F.sequence(F.lit(0), F.ceil(F.log2(F.size(bounds) + 2)).cast("int"))
     return F.aggregate(rounds, start, halve, lambda acc: acc["lo"])
 
 
+#: Ranges of ids at most; beyond this number times ``range_bytes`` of text, ranges grow (a task streams its range, whatever its size).
+RANGES = 100_000
+
+
 def with_next(docs: DataFrame, range_bytes: int = 16 << 20) -> DataFrame:
-    """Rows (part, ahead, doc_id, text) dealt by id range; ahead = 1 marks the first document of the range that follows."""
-    spark = docs.sparkSession
+    """Rows (part, ahead, doc_id, text) dealt by id range; ahead = 1 marks the first document of the range that follows.
+
+    Bounds and first ids are small tables that are sent along, so documents are read
+    once. Ids of a type that has no quantiles (strings) are dealt by their order among
+    the distinct ids of a hash sample.
+    """
+    spark, kind = docs.sparkSession, docs.schema["doc_id"].dataType
     size = docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0
-    n = max(1, min(100_000, size // range_bytes))
-    marks = docs.agg(F.percentile_approx("doc_id", [k / n for k in range(1, n)], 100 * n)).first()[0] if n > 1 else []
-    placed = docs.withColumn("part", range_of(F.col("doc_id"), sorted(set(marks or []))))
+    n = max(1, min(RANGES, size // range_bytes))
+    if n == 1:
+        marks = []
+    elif isinstance(kind, T.NumericType):
+        marks = docs.agg(F.percentile_approx("doc_id", [k / n for k in range(1, n)], 100 * n)).first()[0] or []
+    else:
+        ids = sorted(r[0] for r in docs.select("doc_id").where("doc_id is not null").orderBy(F.xxhash64("doc_id")).limit(20 * n).collect())
+        marks = ids[20::20]
+    held = spark.createDataFrame([(sorted(set(marks)),)], T.StructType([T.StructField("_bounds", T.ArrayType(kind))]))
+    placed = docs.crossJoin(F.broadcast(held)).withColumn("part", range_of(F.col("doc_id"), F.col("_bounds"))).drop("_bounds")
     firsts = sorted(placed.groupBy("part").agg(F.min("doc_id").alias("first")).where("first is not null").collect(), key=lambda r: r.part)
     before = [(r.first, firsts[k - 1].part) for k, r in enumerate(firsts)]  # the first range's goes to the last range
-    cols = ["part", "ahead", "doc_id", "text"]
-    main = placed.withColumn("ahead", F.lit(0)).select(cols)
-    if before:
-        kind = docs.schema["doc_id"].dataType.simpleString()
-        prev = spark.createDataFrame(before, f"first {kind}, part int")
-        heads = docs.where(F.col("doc_id").isin([b[0] for b in before]))
-        main = main.unionByName(heads.join(F.broadcast(prev), heads["doc_id"] == prev["first"]).select("part", F.lit(1).alias("ahead"), "doc_id", "text"))
-    return main.repartition("part").sortWithinPartitions("part", "ahead", "doc_id", "text")
+    prev = spark.createDataFrame(before, T.StructType([T.StructField("_first", kind), T.StructField("_prev", T.IntegerType())]))
+    rows = placed.join(F.broadcast(prev), F.col("doc_id") == F.col("_first"), "left")
+    one = lambda part, ahead: F.struct(part.alias("part"), F.lit(ahead).alias("ahead"))
+    at = F.when(F.col("_prev").isNull(), F.array(one(F.col("part"), 0))).otherwise(F.array(one(F.col("part"), 0), one(F.col("_prev"), 1)))
+    rows = rows.select(F.explode(at).alias("_at"), "doc_id", "text").select("_at.part", "_at.ahead", "doc_id", "text")
+    return rows.repartition("part").sortWithinPartitions("part", "ahead", "doc_id", "text")
 
 
 def edited_fingerprints(docs: DataFrame, flush_bytes: int = 1 << 18) -> DataFrame:

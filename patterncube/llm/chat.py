@@ -12,9 +12,10 @@ Template of a turn, with R the escaped role and C the visited parts:
 ``&``, ``<``, ``>`` and ``"`` of texts and roles are written as entities, so no
 control string can come from data, and reading back is exact for every text.
 
-A null text or part list is empty, a null role is the empty role. Turns are
-ordered by turn number, then role, then text, so repeated turn numbers have one
-defined order; a null turn number sorts first.
+A null text or part list is empty, a null role is the empty role, a null kind is
+text. Turns are ordered by turn number, then role, then parts (plain text first), so
+repeated turn numbers have one defined order; a null turn number sorts first. Rows
+that are equal throughout are turns of their own. An empty table has no conversation.
 """
 
 from __future__ import annotations
@@ -24,6 +25,8 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .arrays import running_sum, substrings
+
 #: Characters that are written as entities, the ampersand first.
 ENTITIES = (("&", "&amp;"), ("<", "&lt;"), (">", "&gt;"), ('"', "&quot;"))
 TURN_END = "</turn>\n"
@@ -90,41 +93,57 @@ def format_conversations(messages: DataFrame, costs: TokenCosts = TokenCosts(),
     attachments (turn index, part, kind, ref, tokens).
     """
     role = F.coalesce(F.col("role"), F.lit(""))
-    turns = messages.select("conv_id", F.col("turn").alias("turn"), role.alias("role"), visit_parts(F.col("parts"), costs).alias("v")).select(
-        "conv_id",
-        F.struct("turn", "role", F.col("v.content").alias("content"), F.col("v.attachments").alias("attachments")).alias("t"),
-    )
+    empty = F.expr(f"cast(array() as array<{PART}>)")
+    parts = F.transform(F.coalesce(F.col("parts"), empty), lambda p: p.withField("kind", F.coalesce(p["kind"], F.lit("text"))))
+    turns = messages.select("conv_id", F.struct(F.col("turn").alias("turn"), role.alias("role"), parts.alias("parts")).alias("t"))
     whole = turns.groupBy("conv_id").agg(F.array_sort(F.collect_list("t")).alias("turns"))
+    visited = F.transform("turns", lambda t: F.struct(t["role"].alias("role"), visit_parts(t["parts"], costs).alias("v")))
     head = lambda t: F.concat(F.lit('<turn role="'), escape(t["role"]), F.lit('">'))
-    pieces = F.transform("turns", lambda t: F.concat(head(t), t["content"], F.lit(TURN_END)))
-    start = F.struct(F.lit(0).cast("long").alias("at"), F.expr("cast(array() as array<struct<start:bigint,end:bigint>>)").alias("spans"))
-
-    def step(acc: Column, t: Column) -> Column:
-        begin = acc["at"] + F.length(head(t))
-        end = begin + F.length(t["content"])
-        span = F.array(F.struct(begin.cast("long").alias("start"), end.cast("long").alias("end")))
-        return F.struct((end + len(TURN_END)).cast("long").alias("at"), F.when(t["role"] == loss_role, F.concat(acc["spans"], span)).otherwise(acc["spans"]).alias("spans"))
-
-    notes = F.flatten(F.transform("turns", lambda t, i: F.transform(t["attachments"], lambda a: F.struct(i.alias("turn"), a["part"].alias("part"), a["kind"].alias("kind"), a["ref"].alias("ref"), a["tokens"].alias("tokens")))))
-    return whole.select("conv_id", F.array_join(pieces, "").alias("formatted"), F.aggregate("turns", start, step, lambda acc: acc["spans"]).alias("loss_spans"), notes.alias("attachments"))
+    pieces = F.transform("turns", lambda t: F.concat(head(t), t["v"]["content"], F.lit(TURN_END)))
+    size = lambda t: F.length(t["v"]["content"])
+    place = lambda t, end: F.struct(t["role"].alias("role"), (end - len(TURN_END) - size(t)).cast("long").alias("start"), (end - len(TURN_END)).cast("long").alias("end"))
+    own = F.filter(F.zip_with("turns", running_sum(F.transform("pieces", F.length)), place), lambda x: x["role"] == loss_role)
+    spans = F.transform(own, lambda x: F.struct(x["start"].alias("start"), x["end"].alias("end")))
+    notes = F.flatten(F.transform("turns", lambda t, i: F.transform(t["v"]["attachments"], lambda a: F.struct(i.alias("turn"), a["part"].alias("part"), a["kind"].alias("kind"), a["ref"].alias("ref"), a["tokens"].alias("tokens")))))
+    made = whole.select("conv_id", visited.alias("turns")).select("conv_id", "turns", pieces.alias("pieces"))
+    return made.select("conv_id", F.array_join("pieces", "").alias("formatted"), spans.alias("loss_spans"), notes.alias("attachments"))
 
 
 def read_back(formatted: Column) -> Column:
-    """array<struct(role, text)> of a formatted conversation of text parts."""
+    """array<struct(role, text, content)> of a formatted conversation; ``text`` shows placeholders as text, ``read_parts`` tells them apart in ``content``."""
     cut = F.split(formatted, TURN_END)
     turns = F.slice(cut, 1, F.greatest(F.size(cut) - 1, F.lit(0)))
 
     def one(s: Column) -> Column:
         rest = F.substring(s, len('<turn role="') + 1, 2147483647)
         quote = F.instr(rest, '">')
-        return F.struct(unescape(F.left(rest, quote - 1)).alias("role"), unescape(rest.substr(quote + 2, F.lit(2147483647))).alias("text"))
+        content = rest.substr(quote + 2, F.lit(2147483647))
+        return F.struct(unescape(F.left(rest, quote - 1)).alias("role"), unescape(content).alias("text"), content.alias("content"))
 
     return F.transform(turns, one)
 
 
+def read_parts(content: Column) -> Column:
+    """array<struct(kind, text, part)> of a turn's content as formatted: placeholders by kind and number, texts between them (adjacent text parts are one).
+
+    No text holds a bare ``<``, so a text that looks like a placeholder is never taken for one.
+    """
+    pieces = F.regexp_extract_all(content, F.lit("[^<]+|<[^<>]*>"), F.lit(0))
+    mark = "^<([^<>]*) part=([0-9]+)/>$"
+    kind = lambda x: unescape(F.regexp_extract(x, mark, 1))
+    number = lambda x: F.regexp_extract(x, mark, 2).cast("int")
+    none = F.lit(None)
+    return F.transform(
+        pieces,
+        lambda x: F.when(x.startswith("<"), F.struct(kind(x).alias("kind"), none.cast("string").alias("text"), number(x).alias("part"))).otherwise(
+            F.struct(F.lit("text").alias("kind"), unescape(x).alias("text"), none.cast("int").alias("part"))
+        ),
+    )
+
+
 def masked_text(formatted: Column, spans: Column) -> Column:
     """The unescaped text under the loss mask, in order."""
-    return F.array_join(F.transform(spans, lambda s: unescape(formatted.substr((s["start"] + 1).cast("int"), (s["end"] - s["start"]).cast("int")))), "")
+    return F.array_join(F.transform(substrings(formatted, spans), unescape), "")
 
 
 def conversation_digest(conversations: DataFrame) -> DataFrame:
@@ -143,3 +162,19 @@ def conversation_digest(conversations: DataFrame) -> DataFrame:
             F.length("formatted").cast("long").alias("formatted_chars"),
         )
     )
+
+
+def typed_digest(messages: DataFrame) -> DataFrame:
+    """Conversations of typed parts, read back: placeholders, texts, attachments and their tokens as digests."""
+    out = format_conversations(messages).withColumn("turns", read_back(F.col("formatted")))
+    parts = F.flatten(F.transform("turns", lambda t: read_parts(t["content"])))
+    shown = F.transform(parts, lambda p: F.concat(p["kind"], F.lit(":"), F.coalesce(p["text"], p["part"].cast("string")), F.lit("\n")))
+    notes = F.transform("attachments", lambda a: F.concat_ws(":", a["turn"].cast("string"), a["part"].cast("string"), a["kind"], a["ref"], a["tokens"].cast("string")))
+    return out.select(
+        "conv_id",
+        F.sha2(F.array_join(shown, ""), 256).alias("parts_sha256"),
+        F.size("attachments").cast("long").alias("n_attachments"),
+        F.array_join(notes, ",").alias("attachments"),
+        F.aggregate("attachments", F.lit(0).cast("long"), lambda a, x: a + x["tokens"]).alias("tokens"),
+        F.length("formatted").cast("long").alias("formatted_chars"),
+    )

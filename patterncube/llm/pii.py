@@ -22,6 +22,8 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .arrays import let, running_max, running_sum, substrings
+
 #: The strict patterns with possessive loops. A match begins where
 #: the last one ended or where its run of characters begins, so a long run is read once.
 _LOCAL, _LABEL = "[A-Za-z0-9._%+-]", "[A-Za-z0-9-]"
@@ -44,24 +46,33 @@ CUES = "mail|e-mail|contact|phone|tel|call|mobile|fax|card|visa|ip|addr|kontakt|
 COUNTERCUES = "version|page|isbn|order|invoice|section|figure|table|seite|pagina|numéro"
 
 
+_SPAN = "array<struct<s:int,e:int,m:string,before:string,after:string>>"
+
+
 def found(text: Column, pattern: str, guard: str) -> Column:
-    """array<struct(s, e, m, before)>: leftmost non-overlapping matches; the gap before each gives its place."""
+    """array<struct(s, e, m, before, after)>: leftmost non-overlapping matches; the gap before each gives its place.
+
+    ``before`` is the end of that gap, ``after`` the beginning of the next one.
+    """
     whole = F.lit(rf"\G([\s\S]*?)({pattern})")
-    pieces = F.zip_with(
-        F.regexp_extract_all(text, whole, F.lit(0)),
-        F.regexp_extract_all(text, whole, F.lit(2)),
-        lambda g, m: F.struct(F.length(g).alias("g"), m.alias("m"), F.right(F.left(g, F.length(g) - F.length(m)), F.lit(32)).alias("before")),
-    )
-    kind = "array<struct<s:int,e:int,m:string,before:string>>"
-    start = F.struct(F.lit(0).alias("at"), F.expr(f"cast(array() as {kind})").alias("out"))
-
-    def step(acc: Column, x: Column) -> Column:
-        end = acc["at"] + x["g"]
-        one = F.struct((end - F.length(x["m"])).alias("s"), end.alias("e"), x["m"].alias("m"), x["before"].alias("before"))
-        return F.struct(end.alias("at"), F.concat(acc["out"], F.array(one)).alias("out"))
 
+    def placed(x: Column) -> Column:
+        ends = running_sum(F.transform(x["gaps"], F.length))
+
+        def one(gap: Column, i: Column) -> Column:
+            m = F.get(x["matches"], i)
+            before = F.right(F.left(gap, F.length(gap) - F.length(m)), F.lit(32))
+            return F.struct(gap.alias("gap"), m.alias("m"), before.alias("before"), F.left(F.get(x["gaps"], i + 1), F.lit(2)).alias("after"))
+
+        def at(y: Column, end: Column) -> Column:
+            after = F.coalesce(y["after"], text.substr((end + 1).cast("int"), F.lit(2)))
+            return F.struct((end - F.length(y["m"])).cast("int").alias("s"), end.cast("int").alias("e"), y["m"].alias("m"), y["before"].alias("before"), after.alias("after"))
+
+        return F.zip_with(F.transform(x["gaps"], one), ends, at)
+
+    pieces = F.struct(F.regexp_extract_all(text, whole, F.lit(0)).alias("gaps"), F.regexp_extract_all(text, whole, F.lit(2)).alias("matches"))
     has = F.contains(text, F.lit(guard)) if guard.isalnum() or guard == "@" else text.rlike(guard)
-    return F.when(has, F.aggregate(pieces, start, step, lambda acc: acc["out"])).otherwise(F.expr(f"cast(array() as {kind})"))
+    return F.when(has, let(pieces, placed)).otherwise(F.expr(f"cast(array() as {_SPAN})"))
 
 
 def digits(c: Column) -> Column:
@@ -126,8 +137,7 @@ def candidates(text: Column) -> Column:
     raw = found(text, CANDIDATE, r"@|[0-9](?:[().\x20-]{0,2}[0-9]){6}")
 
     def one(x: Column) -> Column:
-        after = text.substr(x["e"] + 1, F.lit(2))
-        votes = labelers(x["m"], x["before"], after)
+        votes = labelers(x["m"], x["before"], x["after"])
         n = F.length(digits(x["m"]))
         shape = F.concat(F.when(F.contains(x["m"], F.lit("@")), "a").otherwise("d"), F.least(F.floor(n / 4), F.lit(6)).cast("string"))
         return F.struct(x["s"].alias("s"), x["e"].alias("e"), F.concat(*[F.coalesce(votes[v].cast("string"), F.lit("2")) for v in NAMES]).alias("votes"), shape.alias("shape"))
@@ -222,6 +232,8 @@ def learn(docs: DataFrame, text_col: str = "text") -> dict[str, float]:
     return train({(r.votes, r.shape): r.n for r in got}) if got else {}
 
 
+_FAR = 1 << 40  # beyond every place
+
 #: Names of the kinds in their order; ``other`` holds what the method adds.
 KINDS = (*BASE, "other")
 
@@ -230,21 +242,33 @@ def find_personal_data(docs: DataFrame, weight: dict[str, float] | None = None,
     """One row per document: doc_id, text, base and spans (array of struct k, s, e; k numbers KINDS)."""
     weight = learn(docs, text_col) if weight is None else weight
     src = docs.select(F.col(id_col).alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
-    return src.select("doc_id", "text", base_spans(F.col("text")).alias("base"), candidates(F.col("text")).alias("cand")).select("doc_id", "text", "base", _added(weight, threshold).alias("spans"))
+    return src.select("doc_id", "text", base_spans(F.col("text")).alias("base")).select("doc_id", "text", "base", with_added(F.col("base"), F.col("text"), weight, threshold).alias("spans"))
 
 
 def with_spans(docs: DataFrame, weight: dict[str, float], threshold: float = 0.6, text_col: str = "text") -> DataFrame:
-    """The rows, a null text made empty, with spans added."""
+    """The rows, a null text made empty, with spans added (a column of this name is replaced)."""
     text = F.coalesce(F.col(text_col), F.lit(""))
-    return docs.withColumn(text_col, text).withColumns({"base": base_spans(F.col(text_col)), "cand": candidates(F.col(text_col))}).withColumn("spans", _added(weight, threshold)).drop("base", "cand")
+    return docs.withColumn(text_col, text).withColumn("spans", let(base_spans(F.col(text_col)), lambda base: with_added(base, F.col(text_col), weight, threshold)))
 
 
-def _added(weight: dict[str, float], threshold: float) -> Column:
+def with_added(base: Column, text: Column, weight: dict[str, float], threshold: float) -> Column:
+    """Base spans and the candidates that the classifier accepts and that touch none of them."""
     if not weight:
-        return F.col("base")
+        return base
     least = math.log(threshold / (1 - threshold))
-    good = F.filter("cand", lambda c: (_score(c["votes"], c["shape"], weight) >= least) & ~F.exists("base", lambda b: (b["s"] < c["e"]) & (c["s"] < b["e"])))
-    return F.concat(F.col("base"), F.transform(good, lambda c: F.struct(F.lit(len(BASE)).alias("k"), c["s"].alias("s"), c["e"].alias("e"))))
+    good = F.filter(candidates(text), lambda c: _score(c["votes"], c["shape"], weight) >= least)
+
+    def free(x: Column) -> Column:
+        # Accepted candidates and base spans in one order; one touches another if it starts before the furthest end so far,
+        # or reaches beyond the next base span's start.
+        line = F.array_sort(F.concat(F.transform(base, lambda b: F.struct(b["s"].alias("s"), F.lit(0).alias("c"), b["e"].alias("e"))), F.transform(x, lambda c: F.struct(c["s"].alias("s"), F.lit(1).alias("c"), c["e"].alias("e")))))
+        reach = running_max(F.transform(line, lambda y: F.when(y["c"] == 0, y["e"]).otherwise(F.lit(0))))
+        back = running_max(F.transform(F.reverse(line), lambda y: F.when(y["c"] == 0, F.lit(_FAR) - y["s"]).otherwise(F.lit(0))))
+        both = F.zip_with(F.zip_with(line, reach, lambda y, r: F.struct(y.alias("y"), r.alias("r"))), F.reverse(back), lambda y, n: F.struct(y["y"].alias("y"), y["r"].alias("r"), (F.lit(_FAR) - n).alias("n")))
+        kept = F.filter(both, lambda y: (y["y"]["c"] == 1) & (y["r"] <= y["y"]["s"]) & (y["n"] >= y["y"]["e"]))
+        return F.transform(kept, lambda y: F.struct(F.lit(len(BASE)).alias("k"), y["y"]["s"].alias("s"), y["y"]["e"].alias("e")))
+
+    return F.concat(base, let(good, lambda x: F.when(F.size(x) == 0, F.expr("cast(array() as array<struct<k:int,s:int,e:int>>)")).otherwise(let(x, free))))
 
 
 def listed(spans: Column) -> Column:
@@ -264,11 +288,16 @@ def masked(text: Column, spans: Column) -> Column:
     """The text with each span (overlapping ones as one) replaced by its kind in brackets."""
     names = F.array(*[F.lit(k.upper()) for k in KINDS])
     order = F.array_sort(F.transform(spans, lambda x: F.struct(x["s"].alias("s"), x["e"].alias("e"), x["k"].alias("k"))))
-    start = F.struct(F.lit(0).alias("at"), F.lit("").alias("out"))
 
-    def step(acc: Column, x: Column) -> Column:
-        fresh = x["s"] >= acc["at"]
-        gap = text.substr(acc["at"] + 1, x["s"] - acc["at"])
-        return F.struct(F.greatest(acc["at"], x["e"]).alias("at"), F.when(fresh, F.concat(acc["out"], gap, F.lit("["), F.get(names, x["k"]), F.lit("]"))).otherwise(acc["out"]).alias("out"))
+    def of(line: Column) -> Column:
+        reach = running_max(F.transform(line, lambda x: x["e"]))
+        return let(reach, lambda ends: cut(line, ends))
+
+    def cut(line: Column, ends: Column) -> Column:
+        # The text before each span that begins beyond all earlier ones, then its kind.
+        at = lambda i: F.coalesce(F.get(ends, i - 1), F.lit(0).cast("long"))
+        gaps = F.filter(F.transform(line, lambda x, i: F.struct(at(i).alias("start"), x["s"].cast("long").alias("end"), x["k"].alias("k"))), lambda g: g["end"] >= g["start"])
+        shown = lambda gs: F.array_join(F.zip_with(substrings(text, gs), gs, lambda t, g: F.concat(t, F.lit("["), F.get(names, g["k"]), F.lit("]"))), "")
+        return F.concat(let(gaps, shown), text.substr((F.element_at(ends, -1) + 1).cast("int"), F.lit(2147483647)))
 
-    return F.when(F.size(spans) == 0, text).otherwise(F.aggregate(order, start, step, lambda acc: F.concat(acc["out"], text.substr(acc["at"] + 1, F.lit(2147483647)))))
+    return F.when(F.size(spans) == 0, text).otherwise(let(order, of))

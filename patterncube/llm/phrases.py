@@ -1,8 +1,8 @@
 """Removal of repeated phrases with sharded Aho-Corasick automata.
 
 Recurring passages are confirmed first: in the stretches that share an anchor
-(see ``repeats``), runs of ``width`` words that occur twice make up maximal
-passages. The passages of a batch of anchors are compiled into one automaton of
+(see ``repeats``), runs of ``width`` words that occur twice, byte for byte, make up
+maximal passages. The passages of a batch of anchors are compiled into one automaton of
 bounded size (a shard), and the stretches of all documents that can hold them are
 streamed through it; every located passage, word-aligned, is a repeated part.
 
@@ -28,7 +28,7 @@ def word_units(width: int = 35, gram: int = 12) -> Units:
 
 
 def recurring_passages(bodies: list[bytes], stretches: list[list[bytes]], counts: list[int], width: int) -> set[bytes]:
-    """Maximal runs of words all of whose windows occur at least twice in the stretches."""
+    """Maximal runs of words all of whose windows occur at least twice in the stretches; windows of equal hash are compared by their bytes."""
     hashes, size = bulk_word_hashes(bodies, False)
     start = np.concatenate(([0], np.cumsum(size)))
     per = np.maximum(size - width + 1, 0)
@@ -36,12 +36,25 @@ def recurring_passages(bodies: list[bytes], stretches: list[list[bytes]], counts
     h = window_hashes(hashes, width)[at]
     _, back = np.unique(h, return_inverse=True)
     often = np.bincount(back, weights=np.repeat(np.asarray(counts), per))[back] > 1
-    out, lo = set(), 0
-    for words, n in zip(stretches, per.tolist(), strict=True):
-        hit = np.flatnonzero(np.diff(np.concatenate(([0], often[lo : lo + n].astype(np.int8), [0]))))
-        for a, b in zip(hit[::2].tolist(), hit[1::2].tolist(), strict=True):
-            out.add(b" ".join(words[a : b - 1 + width]))
+    held: dict[bytes, int] = {}
+    found, lo = [], 0
+    for body, words, n, times in zip(bodies, stretches, per.tolist(), counts, strict=True):
+        places = np.flatnonzero(often[lo : lo + n])
         lo += n
+        if len(places):
+            ends = np.cumsum(np.fromiter(map(len, words), np.int64, len(words)) + 1) - 1
+            starts = np.concatenate(([0], ends[:-1] + 1))
+            windows = [body[a:b] for a, b in zip(starts[places].tolist(), ends[places + width - 1].tolist(), strict=True)]
+            for w in windows:
+                held[w] = held.get(w, 0) + times
+            found.append((words, places, windows))
+    out = set()
+    for words, places, windows in found:
+        places = places[np.fromiter((held[w] > 1 for w in windows), bool, len(windows))]
+        if len(places):
+            cut = np.flatnonzero(np.diff(places) > 1) + 1
+            for run in np.split(places, cut):
+                out.add(b" ".join(words[run[0] : run[-1] + width]))
     return out
 
 

@@ -13,8 +13,10 @@ grams inside it), so equal runs have equal anchors at equal offsets:
 4. the found parts go back to the documents.
 
 An anchor with more than ``CROWD`` places never goes to one batch: its runs are
-dealt by the hash of their content, counted before the shuffle, and joined back. Documents are keyed by hashes of id and text, so repeated ids
-or null ids do no harm. Text is shuffled once; its exchange is used again.
+dealt by the hash of their content and counted before the shuffle, the operator's
+method confirms them as stretches of their own, and they are joined back. Documents
+are keyed by hashes of id and text, so repeated ids or null ids do no harm. Text is
+shuffled once; its exchange is used again.
 """
 
 from __future__ import annotations
@@ -179,25 +181,78 @@ def _solved(rows: DataFrame, engine: Engine) -> DataFrame:
     return rows.repartition("anchor").sortWithinPartitions("anchor").mapInArrow(run, _PARTS_SQL)
 
 
-def _crowded(marked: DataFrame, units: Units) -> DataFrame:
-    """The same for anchors in very many texts: their runs are dealt by content, counted before the shuffle."""
-    schema = pa.schema([("run", pa.int64()), *list(_PARTS)])
+_RUN = pa.schema([("run", pa.int64()), ("k1", pa.int64()), ("k2", pa.int64()), ("body", pa.binary()), *list(_PARTS)])
+
+
+def _runs(marked: DataFrame, units: Units, bodies: bool) -> DataFrame:
+    """The runs of anchors in very many texts: (run: hash of its units, places in the text), and with ``bodies`` hash and content of its bytes."""
+    schema = _RUN if bodies else pa.schema([("run", pa.int64()), ("n", pa.int64())])
 
     def run(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in it:
             for h1, h2, text, marks in zip(batch.column("h1").to_pylist(), batch.column("h2").to_pylist(), column_bytes(batch), batch.column("marks").to_pylist(), strict=True):
                 spots = [np.frombuffer(m["spots"], np.int32).reshape(-1, 3) for m in marks or () if m["crowd"]]
-                if spots:
-                    at = np.array(sorted({r for _, first, last in np.concatenate(spots).tolist() for r in range(first, last + 1)}), dtype=np.int32)
-                    h = window_hashes(units.hashes([text])[0], units.width).view(np.int64)[at]
-                    u, back, n = np.unique(h, return_inverse=True, return_counts=True)
-                    order = np.argsort(back, kind="stable")
-                    spans = _binary(np.stack((at, at + np.int32(units.width)), axis=1)[order], n)
-                    yield pa.RecordBatch.from_arrays([pa.array(u), pa.array(np.full(len(u), h1)), pa.array(np.full(len(u), h2)), spans], schema=schema)
+                if not spots:
+                    continue
+                at = np.array(sorted({r for _, first, last in np.concatenate(spots).tolist() for r in range(first, last + 1)}), dtype=np.int32)
+                h = window_hashes(units.hashes([text])[0], units.width).view(np.int64)[at]
+                if not bodies:
+                    u, n = np.unique(h, return_counts=True)
+                    yield pa.RecordBatch.from_arrays([pa.array(u), pa.array(n)], schema=schema)
+                    continue
+                own: dict[tuple[int, bytes], list[int]] = {}
+                parts = units.split(text)
+                for r, x in zip(at.tolist(), h.tolist(), strict=True):
+                    own.setdefault((x, units.join(parts[r : r + units.width])), []).append(r)
+                yield to_batch([(x, *_key(body), body, h1, h2, np.array(firsts, dtype=np.int32).tobytes()) for (x, body), firsts in own.items()], schema)
+
+    return marked.mapInArrow(run, f"run long, k1 long, k2 long, body binary, {_PARTS_SQL}" if bodies else "run long, n long")
+
+
+def _crowded(marked: DataFrame, units: Units, engine: Engine) -> DataFrame:
+    """The same for anchors in very many texts, whose stretches can't all meet in one batch.
+
+    Their runs of ``width`` units are dealt by content instead, and counted before the
+    shuffle. Equal runs become one stretch with a number of occurrences; the engine
+    takes these in bounded batches, and what it finds is joined back to all places.
+    """
+    often = cut_lineage(_runs(marked, units, False).groupBy("run").agg(F.sum("n").alias("t")).where("t > 1").select("run"))
+    places = _runs(marked, units, True).join(often, "run")
+    distinct = places.groupBy("run", "k1", "k2").agg(F.sum(F.length("spans") / 4).cast("long").alias("n"), F.first("body").alias("body"))
+
+    def run(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[tuple] = []
+        size = 0
+
+        def solve() -> pa.RecordBatch:
+            found = engine([(x, 0, body, n) for x, _, _, n, body in held])
+            rows = [(x, k1, k2, np.array(p, dtype=np.int32).tobytes()) for (x, k1, k2, _, _), p in zip(held, found, strict=True) if p]
+            return to_batch(rows, pa.schema([("run", pa.int64()), ("k1", pa.int64()), ("k2", pa.int64()), ("parts", pa.binary())]))
+
+        for batch in it:
+            for row in zip(*(batch.column(c).to_pylist() for c in ("run", "k1", "k2", "n", "body")), strict=True):
+                if size >= BATCH_BYTES and held[-1][0] != row[0]:  # runs of one hash stay together
+                    yield solve()
+                    held, size = [], 0
+                held.append(row)
+                size += len(row[-1])
+        if held:
+            yield solve()
+
+    solved = distinct.repartition("run").sortWithinPartitions("run").mapInArrow(run, "run long, k1 long, k2 long, parts binary")
+
+    def place(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in it:
+            spans = [(np.frombuffer(f, np.int32)[:, None] + np.frombuffer(p, np.int32)).astype(np.int32).tobytes() for f, p in zip(batch.column("spans").to_pylist(), batch.column("parts").to_pylist(), strict=True)]
+            yield pa.RecordBatch.from_arrays([batch.column("h1"), batch.column("h2"), pa.array(spans, pa.binary())], schema=_PARTS)
 
-    runs = marked.mapInArrow(run, f"run long, {_PARTS_SQL}")
-    often = runs.groupBy("run").agg(F.sum(F.length("spans") / 8).alias("t")).where("t > 1").select("run")
-    return runs.join(often, "run").drop("run")
+    return places.drop("body").join(solved, ["run", "k1", "k2"]).select("h1", "h2", "spans", "parts").mapInArrow(place, _PARTS_SQL)
+
+
+def _marks(src: DataFrame, units: Units) -> DataFrame:
+    """(h1, h2, marks): the recurring anchors of each text, written out."""
+    places = _places(src, units).join(_counted(src, units), "anchor")
+    return cut_lineage(places.groupBy("h1", "h2").agg(F.collect_set(F.struct("anchor", "spots", "crowd")).alias("marks")))
 
 
 def repeated_parts(docs: DataFrame, units: Units, engine: Engine, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -205,13 +260,12 @@ def repeated_parts(docs: DataFrame, units: Units, engine: Engine, id_col: str =
     small_batches(docs.sparkSession)
     text = F.coalesce(F.col(text_col), F.lit(""))
     src = docs.select(F.col(id_col).alias("doc_id"), text.alias("text"), F.xxhash64(id_col, text).alias("h1"), F.xxhash64(F.lit(1), text, id_col).alias("h2"))
-    places = _places(src, units).join(_counted(src, units), "anchor")
-    marks = cut_lineage(places.groupBy("h1", "h2").agg(F.collect_set(F.struct("anchor", "spots", "crowd")).alias("marks")))
+    marks = _marks(src, units)
     # Both joins keep the same columns of the documents, so that the second uses the first one's exchange.
     marked = src.join(marks, ["h1", "h2"], "left").select("doc_id", "h1", "h2", "text", "marks")
     parts = _solved(_stretches(marked, units), engine)
     if marks.where(F.exists("marks", lambda m: m["crowd"])).limit(1).count():
-        parts = parts.unionByName(_crowded(marked, units))
+        parts = parts.unionByName(_crowded(marked, units, engine))
     found = parts.groupBy("h1", "h2").agg(F.collect_list("spans").alias("parts"))
     return src.join(found, ["h1", "h2"], "left").select("doc_id", "h1", "h2", "text", "parts")
 

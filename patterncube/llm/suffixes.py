@@ -2,10 +2,12 @@
 
 The suffixes that start at the anchors of a batch (see ``repeats``) are sorted;
 neighbours' common prefixes give an enhanced suffix array. One stack scan walks
-its tree of common-prefix intervals from the deepest up. In each interval the
-left contexts are compared: members whose left extension is longer than in any
-deeper interval form new maximal repeats there, with every one of their
-occurrences. A stretch that occurs more than once is an interval of its own.
+its tree of common-prefix intervals from the deepest up. Each interval keeps its
+members in order of their left contexts; where two intervals meet in their parent,
+the smaller one's members are put among the larger one's, and only neighbours are
+compared. Members whose left extension is longer than in any deeper interval form
+new maximal repeats there, with every one of their occurrences. A stretch that
+occurs more than once is an interval of its own.
 
 A null text has no bytes. Texts shorter than ``width`` bytes, and empty tables,
 have no repeated part. Offsets are bytes of UTF-8 and may cut a character, as the
@@ -14,6 +16,8 @@ kept bytes are a byte string.
 
 from __future__ import annotations
 
+import bisect
+import itertools
 from collections.abc import Iterator
 
 import numpy as np
@@ -45,67 +49,101 @@ def common_prefix(a: bytes, b: bytes) -> int:
     return lo
 
 
-def intervals(lcp: list[int], least: int) -> Iterator[tuple[int, int, int]]:
-    """(depth, first, last) of each common-prefix interval of depth >= least, deeper ones first within their parents.
-
-    ``lcp[k]`` is the common prefix of suffixes k-1 and k; lcp[0] counts as 0.
-    """
-    stack = [(0, 0)]
-    for k in range(1, len(lcp) + 1):
-        depth, left = (lcp[k] if k < len(lcp) else 0), k - 1
-        while stack[-1][0] > depth:
-            d, left = stack.pop()
-            if d >= least:
-                yield d, left, k - 1
-        if stack[-1][0] < depth:
-            stack.append((depth, left))
+class Interval:
+    """A common-prefix interval: its depth, its members by rank of their left context, and how far left those reach that reach further than below."""
+
+    __slots__ = ("depth", "members", "fresh")
+
+    def __init__(self, depth: int, members: list[int]):
+        self.depth, self.members, self.fresh = depth, members, {}
+
+
+class SuffixTree:
+    """The interval tree of the suffixes of items (anchor, offset of the anchor, body, occurrences) from their anchors on."""
+
+    def __init__(self, items: list[tuple[int, int, bytes, int]], least: int):
+        self.items, self.least = items, least
+        lefts = [body[:off][::-1] for _, off, body, _ in items]
+        self.by_left = sorted(range(len(items)), key=lefts.__getitem__)  # item of each rank
+        self.left = [lefts[k] for k in self.by_left]
+        rank = [0] * len(items)
+        for r, k in enumerate(self.by_left):
+            rank[k] = r
+        right = [body[off:] for _, off, body, _ in items]
+        order = sorted(range(len(items)), key=right.__getitem__)
+        self.leaves = [rank[k] for k in order]
+        self.lcp = [0] + [common_prefix(right[a], right[b]) for a, b in itertools.pairwise(order)]
+        #: Left extension already reached by each member in deeper intervals.
+        self.best = [len(self.left[r]) if items[k][3] > 1 else -1 for r, k in enumerate(self.by_left)]
+
+    def _meet(self, into: Interval, members: list[int]) -> None:
+        """Put members among those of an interval, the fewer among the more, and note who reaches further left."""
+        few, many = sorted((members, into.members), key=len)
+        best, left = self.best, self.left
+        for r in few:
+            at = bisect.bisect_left(many, r)
+            for other in many[max(0, at - 1) : at + 1]:
+                reach = common_prefix(left[r], left[other])
+                for x in (r, other):
+                    if reach > best[x]:
+                        best[x] = into.fresh[x] = reach
+            many.insert(at, r)
+        into.members = many
+
+    def intervals(self) -> Iterator[Interval]:
+        """Every interval of depth >= least in which someone reaches further left than below; deeper ones first within their parents."""
+        stack = [Interval(0, [])]
+        for k in range(1, len(self.leaves) + 1):
+            depth = self.lcp[k] if k < len(self.leaves) else 0
+            done = [self.leaves[k - 1]]
+            while stack[-1].depth > depth:
+                top = stack.pop()
+                self._meet(top, done)
+                if top.fresh:
+                    yield top
+                done = top.members
+            if depth < self.least:
+                continue
+            if stack[-1].depth == depth:
+                self._meet(stack[-1], done)
+            else:
+                stack.append(Interval(depth, done))
 
 
 def maximal_repeats(items: list[tuple[int, int, bytes, int]], width: int, gram: int) -> Iterator[tuple[int, int, list[int]]]:
     """(bytes left of the anchor, bytes from it on, members) of each maximal repeat of at least ``width`` bytes.
 
-    ``items`` are (anchor, offset of the anchor, body, occurrences); members index them.
+    ``items`` are (anchor, offset of the anchor, body, occurrences); members index them
+    and are all that hold the repeat.
     """
-    order = sorted(range(len(items)), key=lambda k: items[k][2][items[k][1] :])
-    right = [items[k][2][items[k][1] :] for k in order]
-    left = [items[k][2][: items[k][1]][::-1] for k in order]
-    best = [-1] * len(order)  # left extension already reached by each member in deeper intervals
-    for k, o in enumerate(order):
-        if items[o][3] > 1:
-            best[k] = len(left[k])
-            if len(items[o][2]) >= width:
-                yield len(left[k]), len(right[k]), [o]
-    lcp = [0] + [common_prefix(right[k - 1], right[k]) for k in range(1, len(order))]
-    for depth, first, last in intervals(lcp, gram):
-        open_ = [k for k in range(first, last + 1) if best[k] < len(left[k])]
-        if not open_:
-            continue  # no left diversity is left: nothing here extends further than below
-        members = sorted(range(first, last + 1), key=left.__getitem__)
-        ext = [common_prefix(left[a], left[b]) for a, b in zip(members, members[1:], strict=False)]
-        reach = [max(ext[j - 1] if j else 0, ext[j] if j < len(ext) else 0) for j in range(len(members))]
-        fresh = [j for j, k in enumerate(members) if reach[j] > best[k]]
-        for j in fresh:
-            best[members[j]] = reach[j]
-        if any(reach[j] + depth >= width for j in fresh):
-            yield from _groups(depth, members, ext, {j for j in fresh if reach[j] + depth >= width}, order, width)
-
-
-def _groups(depth: int, members: list[int], ext: list[int], fresh: set[int], order: list[int], width: int) -> Iterator[tuple[int, int, list[int]]]:
-    """Maximal repeats of one interval: groups of members by their left extension, where a fresh member takes part."""
-    for ell, a, b in intervals([0] + ext, max(1, width - depth)):
-        if any(j in fresh for j in range(a, b + 1)):
-            yield ell, depth, [order[members[j]] for j in range(a, b + 1)]
-    if depth >= width:
-        yield 0, depth, [order[k] for k in members]
+    for k, (_, off, body, n) in enumerate(items):
+        if n > 1 and len(body) >= width:
+            yield off, len(body) - off, [k]
+    tree = SuffixTree(items, gram)
+    for node in tree.intervals():
+        seen = set()
+        for r, reach in node.fresh.items():
+            if reach + node.depth < width:
+                continue
+            lo = hi = bisect.bisect_left(node.members, r)
+            while lo and common_prefix(tree.left[node.members[lo - 1]], tree.left[r]) >= reach:
+                lo -= 1
+            while hi + 1 < len(node.members) and common_prefix(tree.left[node.members[hi + 1]], tree.left[r]) >= reach:
+                hi += 1
+            if (lo, hi) not in seen:
+                seen.add((lo, hi))
+                yield reach, node.depth, [tree.by_left[m] for m in node.members[lo : hi + 1]]
 
 
 def repeated_ranges(items: list[tuple[int, int, bytes, int]], width: int, gram: int) -> list[list[tuple[int, int]]]:
-    """The byte ranges of each stretch that lie in a maximal repeat."""
-    out: list[list[tuple[int, int]]] = [[] for _ in items]
-    for ell, depth, members in maximal_repeats(items, width, gram):
-        for m in members:
-            at = items[m][1]
-            out[m].append((at - ell, at + depth))
+    """The byte ranges of each stretch that lie in a maximal repeat: of each repeat only its new members, as the others lie in a longer one."""
+    out: list[list[tuple[int, int]]] = [[(0, len(body))] if n > 1 and len(body) >= width else [] for _, _, body, n in items]
+    tree = SuffixTree(items, gram)
+    for node in tree.intervals():
+        for r, reach in node.fresh.items():
+            if reach + node.depth >= width:
+                k = tree.by_left[r]
+                out[k].append((items[k][1] - reach, items[k][1] + node.depth))
     return [[(r[0], r[1]) for r in _merged(x)] if x else x for x in out]
 
 

@@ -7,7 +7,7 @@ from collections.abc import Sequence
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..template import PatternTemplate
+from ..template import PatternTemplate, column_of
 from . import windows
 
 
@@ -17,8 +17,15 @@ def aggregate(agg: str) -> Column:
     return {"count": F.count("*"), "sum": F.sum(m), "avg": F.avg(m), "min": F.min(m), "max": F.max(m), "stddev": F.stddev_samp(m)}[agg].alias("value")
 
 
-def counter_cuboid(seqs: DataFrame, t: PatternTemplate, agg: str = "count", chunked: bool = False) -> DataFrame:
-    """(bindings, value) of every non-empty cell, by one scan: patterns are made distinct inside a row, one shuffle by pattern."""
+def counter_cuboid(seqs: DataFrame, t: PatternTemplate, agg: str = "count", chunked: bool = False, physical: str = "rows") -> DataFrame:
+    """(bindings, value) of every non-empty cell, by one scan: patterns are made distinct inside a row, one shuffle by pattern.
+
+    ``physical="batches"`` counts whole Arrow batches at once (counts of whole sequences only).
+    """
+    if physical == "batches":
+        if agg != "count" or chunked:
+            raise ValueError("batches are counted for whole sequences only")
+        return windows.batch_cells(seqs, t, False).groupBy(*t.columns).agg(F.sum("k").alias("value"))
     keep = ("sid",) if agg == "count" and chunked else () if agg == "count" else ("sid", "measure") if chunked else ("measure",)
     return windows.pattern_rows(seqs, t, keep, chunked).groupBy(*t.columns).agg(aggregate(agg))
 
@@ -42,7 +49,7 @@ def frequent_bigrams(seqs: DataFrame, t: PatternTemplate, sigma: float, agg: str
     return list(out.items())
 
 
-def iceberg_exact(seqs: DataFrame, t: PatternTemplate, sigma: float, agg: str = "count", subpattern_bound: bool = False) -> DataFrame:
+def iceberg_exact(seqs: DataFrame, t: PatternTemplate, sigma: float, agg: str = "count", subpattern_bound: bool = False, physical: str = "rows") -> DataFrame:
     """(bindings, value) of the cells of at least sigma.
 
     ``subpattern_bound`` first drops windows that hold an infrequent bigram; sound for
@@ -50,12 +57,12 @@ def iceberg_exact(seqs: DataFrame, t: PatternTemplate, sigma: float, agg: str =
     its pieces.
     """
     if not subpattern_bound:
-        return counter_cuboid(seqs, t, agg).where(F.col("value") >= sigma)
+        return counter_cuboid(seqs, t, agg, physical=physical).where(F.col("value") >= sigma)
     if agg not in ("count", "sum"):
         raise ValueError("the bound holds for counts and non-negative sums only")
     rows = windows.pattern_rows(seqs, t, ("measure",))
     for variables, cells in frequent_bigrams(seqs, t, sigma, agg):
-        cols = list(dict.fromkeys(v.lower() for v in variables))
+        cols = list(dict.fromkeys(column_of(v) for v in variables))
         rows = rows.join(cells.select(*cols), cols, "left_semi")
     return rows.groupBy(*t.columns).agg(aggregate(agg)).where(F.col("value") >= sigma)
 
@@ -69,14 +76,14 @@ def iceberg_many(seqs: DataFrame, templates: Sequence[PatternTemplate], sigma: f
 
 def _labelled(t: PatternTemplate) -> Column:
     def one(p: Column) -> Column:
-        return F.struct(F.lit(str(t)).alias("template"), F.concat_ws(",", *[p[v.lower()].cast("string") for v in t.variables]).alias("pattern"))
+        return F.struct(F.lit(str(t)).alias("template"), F.concat_ws(",", *[p[column_of(v)].cast("string") for v in t.variables]).alias("pattern"))
 
     return F.transform(windows.patterns(F.col("syms"), t), one)
 
 
 def marginal(seqs: DataFrame, t: PatternTemplate, keep: Sequence[str]) -> DataFrame:
     """Cells over some variables only, recounted: a sequence lies in many cells, so sums of counts would be wrong."""
-    cols = [v.lower() for v in keep]
+    cols = [column_of(v) for v in keep]
     return windows.pattern_rows(seqs, t, ("sid",)).select("sid", *cols).distinct().groupBy(*cols).agg(F.count("*").alias("value"))
 
 

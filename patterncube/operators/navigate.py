@@ -7,7 +7,7 @@ from collections.abc import Sequence
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..template import PatternTemplate
+from ..template import PatternTemplate, column_of
 from .cuboid import counter_cuboid
 from .windows import pattern_rows
 
@@ -45,8 +45,8 @@ def refine(seqs: DataFrame, t: PatternTemplate, levels: DataFrame, parents: dict
     """From a cell of a coarse cuboid down to its symbols: the cuboid of the bindings whose variables lie under the given parents."""
     rows = pattern_rows(seqs, t, ())
     for v, chosen in parents.items():
-        under = levels.where(F.col("parent").isin(*chosen)).select(F.col("sym").alias(v.lower())).distinct()
-        rows = rows.join(under, v.lower(), "left_semi")
+        under = levels.where(F.col("parent").isin(*chosen)).select(F.col("sym").alias(column_of(v))).distinct()
+        rows = rows.join(under, column_of(v), "left_semi")
     return rows.groupBy(*t.columns).agg(F.count("*").alias("value"))
 
 

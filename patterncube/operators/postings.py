@@ -8,7 +8,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..template import PatternTemplate
+from ..template import PatternTemplate, column_of
 from . import windows
 
 
@@ -50,8 +50,8 @@ def derive(postings: DataFrame, source: PatternTemplate, target: PatternTemplate
         postings = postings.where(F.col(a) == F.col(b))
     first = {}
     for v, w in zip(source.variables, target.variables, strict=True):
-        first.setdefault(w, v.lower())
-    return postings.select(*[F.col(first[w]).alias(w.lower()) for w in target.distinct], *[c for c in ("sid", "u", "positions") if c in postings.columns])
+        first.setdefault(w, column_of(v))
+    return postings.select(*[F.col(first[w]).alias(column_of(w)) for w in target.distinct], *[c for c in ("sid", "u", "positions") if c in postings.columns])
 
 
 def restricted(postings: DataFrame, x: float) -> DataFrame:
@@ -83,7 +83,7 @@ def index_by_joins(core: DataFrame, t: PatternTemplate, core_template: PatternTe
 def within(postings: DataFrame, t: PatternTemplate) -> DataFrame:
     """Postings of a template's variables cut to its domains and, if it asks for them, to distinct bindings."""
     for v, values in t.domains:
-        postings = postings.where(F.col(v.lower()).isin(*values))
+        postings = postings.where(F.col(column_of(v)).isin(*values))
     if t.distinct_bindings:
         for i, a in enumerate(t.columns):
             for b in t.columns[:i]:

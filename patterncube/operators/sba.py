@@ -109,6 +109,7 @@ def iceberg_synopsis(
     estimator: str = "kmv",
     trials: str = "sigma",
     lists: SynopsisCache | None = None,
+    physical: str = "rows",
 ) -> DataFrame:
     """(bindings, value, is_exact, verdict, k, u_max, upsilon) of the icebergs: estimates where all tests pass, exact values else.
 
@@ -121,7 +122,7 @@ def iceberg_synopsis(
     if lists is not None:
         cells = cells_of_lists(lists.fetch(t), t)
     else:
-        cells = synopsis_cells(draw_synopsis(seqs, x) if synopsis is None else synopsis, t)
+        cells = synopsis_cells(draw_synopsis(seqs, x) if synopsis is None else synopsis, t, physical=physical)
     cut = family_cutoffs(cells, req, x, family, trials)
     marked, n, local = surviving(cells, t, req, x, cut, estimator)
     shown = [*t.columns, "verdict", "k", "u_max", "upsilon"]

@@ -37,8 +37,10 @@ def read_synopsis(spark: SparkSession, path: str, x: float = 1.0) -> DataFrame:
     return spark.read.parquet(path).where((F.col("ubucket") >= deepest) & (F.col("u") <= x)).drop("ubucket")
 
 
-def synopsis_cells(synopsis: DataFrame, t: PatternTemplate, chunked: bool = False) -> DataFrame:
+def synopsis_cells(synopsis: DataFrame, t: PatternTemplate, chunked: bool = False, physical: str = "rows") -> DataFrame:
     """(bindings, k, u_max): hits and largest hash of each cell; one shuffle after partial aggregation."""
+    if physical == "batches" and not chunked:
+        return windows.batch_cells(synopsis, t, True).groupBy(*t.columns).agg(F.sum("k").alias("k"), F.max("u_max").alias("u_max"))
     return windows.pattern_rows(synopsis, t, ("sid", "u") if chunked else ("u",), chunked).groupBy(*t.columns).agg(F.count("*").alias("k"), F.max("u").alias("u_max"))
 
 
@@ -47,12 +49,17 @@ def cells_of_lists(lists: DataFrame, t: PatternTemplate) -> DataFrame:
     return lists.groupBy(*t.columns).agg(F.count("*").alias("k"), F.max("u").alias("u_max"))
 
 
-def rth_smallest(synopsis: DataFrame, t: PatternTemplate, r: int) -> DataFrame:
-    """(bindings, k, u_r): the r-th smallest hash of each cell, or the largest where there are fewer hits."""
+def smallest(rows: DataFrame, t: PatternTemplate, r: int) -> DataFrame:
+    """The rows of the r smallest hashes of each cell."""
     from pyspark.sql import Window
 
     w = Window.partitionBy(*t.columns).orderBy("u")
-    rows = windows.pattern_rows(synopsis, t, ("u",)).withColumn("rn", F.row_number().over(w)).where(F.col("rn") <= r)
+    return rows.withColumn("rn", F.row_number().over(w)).where(F.col("rn") <= r).drop("rn")
+
+
+def rth_smallest(synopsis: DataFrame, t: PatternTemplate, r: int) -> DataFrame:
+    """(bindings, k, u_r): the r-th smallest hash of each cell, or the largest where there are fewer hits."""
+    rows = smallest(windows.pattern_rows(synopsis, t, ("u",)), t, r)
     return rows.groupBy(*t.columns).agg(F.count("*").alias("k"), F.max("u").alias("u_r"))
 
 

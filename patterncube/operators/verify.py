@@ -41,8 +41,12 @@ def verify_by_lists(cands: DataFrame, core, t: PatternTemplate, n: int | None =
     """The same from the bigram index: each piece's lists are cut to the candidates' bigrams before they are joined.
 
     ``core`` is a table of postings, or an index store, of which only the partitions
-    that hold the candidates' bigrams are read.
+    that hold the candidates' bigrams are read. A packed index counts on its own.
     """
+    if hasattr(core, "counts"):
+        if agg != "count" or n is None:
+            raise ValueError("a packed index counts a known number of candidates")
+        return core.counts(cands, t, n)
     out, have = None, set()
     for piece, shift in t.bigram_plan():
         post = candidate_lists(cands, core, piece, n, core_template) if isinstance(core, DataFrame) else _semi(core.lists_of(piece, cands.select(*piece.columns), n), cands, piece.columns, n)

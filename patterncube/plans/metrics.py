@@ -53,3 +53,31 @@ def bytes_read(df: DataFrame) -> int:
         p = spark._jvm.org.apache.hadoop.fs.Path(f)
         total += p.getFileSystem(conf).getFileStatus(p).getLen()
     return total
+
+
+def scanned(df: DataFrame) -> dict[str, int]:
+    """Run a plan in full and add up what its file scans say they read: files, bytes and rows (after partition pruning)."""
+    execution = df._jdf.queryExecution()
+    execution.toRdd().count()
+    out = {"files": 0, "bytes": 0, "rows": 0}
+
+    def visit(node) -> None:
+        name = node.getClass().getSimpleName()
+        if name == "AdaptiveSparkPlanExec":
+            return visit(node.executedPlan())
+        if name.endswith("QueryStageExec"):
+            return visit(node.plan())
+        if name == "ReusedExchangeExec":
+            return None
+        held = node.metrics()
+        if name == "FileSourceScanExec":
+            for key, metric in (("files", "numFiles"), ("bytes", "filesSize"), ("rows", "numOutputRows")):
+                if held.contains(metric):
+                    out[key] += held.apply(metric).value()
+        children = node.children()
+        for k in range(children.size()):
+            visit(children.apply(k))
+        return None
+
+    visit(execution.executedPlan())
+    return out

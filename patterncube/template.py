@@ -9,6 +9,16 @@ from pyspark.sql import Column
 from pyspark.sql import functions as F
 
 
+#: Column names that results and tables use themselves; a variable of such a name gets a mark.
+RESERVED = frozenset("sid u k pos sym syms measure value positions verdict estimate upsilon u_max is_exact chunk keys cell n p test bucket".split())
+
+
+def column_of(variable: str) -> str:
+    """The binding column of a variable."""
+    name = variable.lower()
+    return f"{name}_" if name in RESERVED else name
+
+
 @dataclass(frozen=True)
 class PatternTemplate:
     """A sequence of variables. Repeated variables are tied: they bind to the same value.
@@ -47,7 +57,7 @@ class PatternTemplate:
     @property
     def columns(self) -> list[str]:
         """Binding columns of a result, one per different variable."""
-        return [v.lower() for v in self.distinct]
+        return [column_of(v) for v in self.distinct]
 
     def first(self, variable: str) -> int:
         return self.variables.index(variable)
@@ -134,7 +144,7 @@ class PatternTemplate:
         for v in other.distinct:
             target = mine[v]
             if target in seen:
-                out.append((seen[target].lower(), v.lower()))
+                out.append((column_of(seen[target]), column_of(v)))
             else:
                 seen[target] = v
         return out

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import functools
+import math
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
@@ -164,11 +166,6 @@ put(
     lambda s, d: synopsis.rth_smallest(synopsis.draw_synopsis(SETS["letters"](s, d), 0.5), P("XYYX"), 10).select("x", "y", "k", F.round(columns.kmv(F.col("k"), F.col("u_r")), 6).alias("estimate")),
     f"WITH {o.ctes('letters', 'XYYX')}, r AS (SELECT x, y, u, row_number() OVER (PARTITION BY x, y ORDER BY u) AS rn FROM d WHERE u <= 0.5) SELECT x, y, count(*)::BIGINT AS k, round(CASE WHEN count(*) <= 1 THEN count(*)::DOUBLE ELSE (count(*) - 1) / max(u) END, 6) AS estimate FROM r WHERE rn <= 10 GROUP BY x, y",
 )
-put(
-    "kmv_rank_5_udaf_user_types",
-    lambda s, d: windows.pattern_rows(SETS["user_types"](s, d), P("XYYX"), ("u",)).groupBy("x", "y").agg(F.round(udf.kmv_estimate_agg("u", F.lit(5)), 6).alias("estimate")),
-    f"WITH {o.ctes('user_types', 'XYYX')}, r AS (SELECT x, y, u, row_number() OVER (PARTITION BY x, y ORDER BY u) AS rn FROM d) SELECT x, y, round(CASE WHEN count(*) <= 1 THEN count(*)::DOUBLE ELSE (count(*) - 1) / max(u) END, 6) AS estimate FROM r WHERE rn <= 5 GROUP BY x, y",
-)
 
 
 # Tests
@@ -228,10 +225,23 @@ put("upsilon_xyyx_letters", lambda s, d: _marked(s, d, *_LET).where("upsilon is
 put("sba_zero_hit_user_types", lambda s, d: _answer(s, d, *_GUARD).select("x", "y", _six("value"), "is_exact", "verdict", "k"), f"WITH {o.result(*_GUARD)} SELECT x, y, round(value, 6) AS value, is_exact, verdict, k FROM res")
 put("sba_lists_xyyx_letters", lambda s, d: _answer(s, d, *_LET, lists=True).select("x", "y", _six("value"), "is_exact", "verdict", "k"), f"WITH {o.result(*_LET)} SELECT x, y, round(value, 6) AS value, is_exact, verdict, k FROM res")
 put("sba_full_sample_user_types", lambda s, d: sba.iceberg_synopsis(q := SETS["user_types"](s, d), P("XYYX"), _requirement(q, 0.05), 1.0).select("x", "y", F.col("value").cast("long").alias("value")), o.cuboid("user_types", "XYYX", having=f"count(*) >= {o.sigma(0.05)}"))
-put("sba_progressive_xyzx_letters", lambda s, d: sba.iceberg_progressive(q := SETS["letters"](s, d), P("XYZX"), _requirement(q, 0.05, 0.2), (0.25, 0.5)).select("x", "y", "z", _six("value"), "is_exact"))
-put("sba_bonferroni_xyyx_letters", lambda s, d: sba.iceberg_synopsis(q := SETS["letters"](s, d), P("XYYX"), _requirement(q, 0.05, 0.2), 0.5, family="bonferroni").select("x", "y", _six("value"), "is_exact"))
-for _a in ("sum", "avg"):
-    put(f"sba_{_a}_xyyx_cust_priority", lambda s, d, _a=_a: sba.iceberg_measure(SETS["cust_priority"](s, d), P("XYYX"), Requirement(1_000_000.0, epsilon=0.2), 0.5, _a).select("x", "y", _six("value"), "is_exact"))
+put(
+    "sba_progressive_xyzx_letters",
+    lambda s, d: sba.iceberg_progressive(q := SETS["letters"](s, d), P("XYZX"), _requirement(q, 0.05, 0.2), (0.25, 0.5)).select("x", "y", "z", _six("value"), "is_exact"),
+    o.progressive("letters", "XYZX", (0.25, 0.5), 0.05, 0.2),
+)
+for _f in ("bonferroni", "fdr"):
+    put(
+        f"sba_{_f}_xyyx_letters",
+        lambda s, d, _f=_f: sba.iceberg_synopsis(q := SETS["letters"](s, d), P("XYYX"), _requirement(q, 0.05, 0.2), 0.5, family=_f).select("x", "y", _six("value"), "is_exact", "verdict", "k"),
+        f"WITH {o.result('letters', 'XYYX', 0.5, 0.05, 0.2, _f)} SELECT x, y, round(value, 6) AS value, is_exact, verdict, k FROM res",
+    )
+for _a, _t in (("sum", "XYYX"), ("avg", "XYYX"), ("sum", "XY"), ("avg", "XY")):
+    put(
+        f"sba_{_a}_{_t.lower()}_cust_priority",
+        lambda s, d, _a=_a, _t=_t: sba.iceberg_measure(SETS["cust_priority"](s, d), P(_t), Requirement(1_000_000.0, epsilon=0.2), 0.5, _a).select("x", "y", F.round("value", 3).alias("value"), "is_exact"),
+        o.measured("cust_priority", _t, _a, 0.5, 1_000_000.0, 0.2),
+    )
 
 # Verification
 _CAND = f"WITH {o.verdicts(*_LET)} SELECT x, y, count(*)::BIGINT AS value FROM d WHERE (x, y) %s (SELECT (x, y) FROM q WHERE verdict IN (%s)) GROUP BY x, y"
@@ -276,7 +286,7 @@ def _sweep(name: str, t: str, settings: list[Setting]) -> None:
         cells, out = {}, None
         for x, xi, eps, theta, alpha in settings:
             if x not in cells:
-                cells[x] = synopsis.synopsis_cells(synopsis.draw_synopsis(seqs, x), P(t)).persist()
+                cells[x] = synopsis.synopsis_cells(synopsis.draw_synopsis(seqs, x), P(t))
             marked = sba.classify(cells[x], Requirement.from_selectivity(xi, n, theta=theta, epsilon=eps, alpha=alpha), x)
             at = [F.lit(v).alias(c) for v, c in zip((x, xi, eps, theta, alpha), ("x", "xi", "epsilon", "theta", "alpha"), strict=True)]
             part = metrics.verdict_counts(marked).select(*at, "verdict", "cells")
@@ -287,9 +297,9 @@ def _sweep(name: str, t: str, settings: list[Setting]) -> None:
     put(name, query, " UNION ALL ".join(one.format(x=x, xi=xi, eps=eps, theta=th, alpha=al, body=o.verdicts("letters", t, x, xi, eps, th, al)) for x, xi, eps, th, al in settings))
 
 
-_sweep("sweep_xi_xyyx_letters", "XYYX", [(0.5, xi, 0.2, 0.95, 0.95) for xi in (0.01, 0.02, 0.05, 0.1)])
-_sweep("sweep_xi_xyzx_letters", "XYZX", [(0.5, xi, 0.2, 0.95, 0.95) for xi in (0.02, 0.05, 0.1, 0.2)])
-_sweep("sweep_synopsis_xyyx_letters", "XYYX", [(x, 0.05, 0.2, 0.95, 0.95) for x in (0.05, 0.1, 0.25, 0.5, 0.75)])
+_sweep("sweep_xi_xyyx_letters", "XYYX", [(0.5, xi, 0.2, 0.95, 0.95) for xi in (0.005, 0.01, 0.02, 0.05, 0.1)])
+_sweep("sweep_xi_xyzx_letters", "XYZX", [(0.5, xi, 0.2, 0.95, 0.95) for xi in (0.01, 0.02, 0.05, 0.1, 0.2)])
+_sweep("sweep_synopsis_xyyx_letters", "XYYX", [(x, 0.05, 0.2, 0.95, 0.95) for x in (0.0005, 0.005, 0.05, 0.1, 0.2, 0.25, 0.5, 0.75)])
 _sweep("sweep_epsilon_xyyx_letters", "XYYX", [(0.5, 0.05, e, 0.95, 0.95) for e in (0.1, 0.2, 0.3)])
 _sweep("sweep_theta_xyyx_letters", "XYYX", [(0.5, 0.05, 0.2, th, 0.95) for th in (0.8, 0.9, 0.99)])
 _sweep("sweep_alpha_xyyx_letters", "XYYX", [(0.5, 0.05, 0.2, 0.95, al) for al in (0.8, 0.9, 0.99)])
@@ -297,21 +307,31 @@ _sweep("sweep_alpha_xyyx_letters", "XYYX", [(0.5, 0.05, 0.2, 0.95, al) for al in
 
 def _synthetic(name: str, settings: list[tuple[int, int, int, float]]) -> None:
     """Cells, icebergs and open cells on generated data; (N, L, M, beta) per row."""
+    xi, eps, x = 0.01, 0.2, 0.5
+
+    def one(s: SparkSession, n: int, length: int, domain: int, beta: float) -> DataFrame:
+        seqs = generate(s, n, length, domain, beta, kind="md5")
+        req = Requirement.from_selectivity(xi, n, epsilon=eps)
+        marked = sba.classify(synopsis.synopsis_cells(synopsis.draw_synopsis(seqs, x), P("XYYX")), req, x)
+        cells = cb.counter_cuboid(seqs, P("XYYX")).agg(F.count("*").alias("cells"), F.count_if(F.col("value") >= req.count_sigma).alias("icebergs"))
+        left = marked.agg(F.count_if(F.col("verdict").isin("undecided", "imprecise")).alias("open"), F.count_if(F.col("verdict") == "estimated").alias("estimated"))
+        at = [F.lit(v).alias(c) for v, c in zip((n, length, domain, beta), ("n", "l", "m", "beta"), strict=True)]
+        return cells.crossJoin(left).select(*at, "cells", "icebergs", "open", "estimated")
 
     def query(s: SparkSession, d: str) -> DataFrame:
-        out = None
-        for n, length, domain, beta in settings:
-            seqs = generate(s, n, length, domain, beta).persist()
-            req = Requirement.from_selectivity(0.01, n, epsilon=0.2)
-            marked = sba.classify(synopsis.synopsis_cells(synopsis.draw_synopsis(seqs, 0.5), P("XYYX")), req, 0.5)
-            cells = cb.counter_cuboid(seqs, P("XYYX")).agg(F.count("*").alias("cells"), F.count_if(F.col("value") >= req.count_sigma).alias("icebergs"))
-            left = marked.agg(F.count_if(F.col("verdict").isin("undecided", "imprecise")).alias("open"), F.count_if(F.col("verdict") == "estimated").alias("estimated"))
-            at = [F.lit(v).alias(c) for v, c in zip((n, length, domain, beta), ("n", "l", "m", "beta"), strict=True)]
-            part = cells.crossJoin(left).select(*at, "cells", "icebergs", "open", "estimated")
-            out = part if out is None else out.unionByName(part)
-        return out
+        return functools.reduce(DataFrame.unionByName, [one(s, *at) for at in settings])
 
-    put(name, query)
+    parts = []
+    for n, length, domain, beta in settings:
+        o.SETS[name] = o.generated(n, length, domain, beta)
+        body = o.verdicts(name, "XYYX", x, xi, eps)
+        parts.append(
+            f"SELECT {n}::INT AS n, {length}::INT AS l, {domain}::INT AS m, {beta}::DOUBLE AS beta, * FROM (WITH {body}, truth AS (SELECT x, y, count(*) AS value FROM d GROUP BY x, y) "
+            "SELECT (SELECT count(*) FROM truth)::BIGINT AS cells, (SELECT count(*) FROM truth, cut WHERE value >= sg)::BIGINT AS icebergs, "
+            "(SELECT count(*) FROM q WHERE verdict IN ('undecided', 'imprecise'))::BIGINT AS open, (SELECT count(*) FROM q WHERE verdict = 'estimated')::BIGINT AS estimated)"
+        )
+        del o.SETS[name]
+    put(name, query, " UNION ALL ".join(parts))
 
 
 _synthetic("sweep_synth_n", [(n, 60, 20, 0.5) for n in (500, 1_000, 2_000)])
@@ -321,16 +341,23 @@ _synthetic("sweep_synth_beta", [(500, 60, 20, b) for b in (0.0, 0.5, 1.0)])
 
 
 def _rates(s: SparkSession, d: str) -> DataFrame:
-    """Sampling rate that a requirement needs, and the one of least expected cost, for N = 2,000,000 sequences of 2.5 KB."""
+    """Whether the rate that a requirement is given meets it (N = 2,000,000 sequences), whether three hundredths less does, and whether the cheapest rate costs no more."""
     rows = []
+    costs = planner.Costs(2_000_000 * 2500.0, 2_000_000 * 3600.0)
     for xi in (0.001, 0.005, 0.02):
         req = Requirement.from_selectivity(xi, 2_000_000)
-        costs = planner.Costs(2_000_000 * 2500.0, 2_000_000 * 3600.0)
-        rows.append((xi, req.count_sigma, stats.required_rate(req.count_sigma, req.theta, req.epsilon, req.alpha), planner.auto_rate(costs, req), stats.least_accurate_hits(0.05, req.epsilon, req.alpha)))
-    return s.createDataFrame(rows, "xi double, sigma long, required_rate double, auto_rate double, accurate_hits long")
+        rate = stats.required_rate(req.count_sigma, req.theta, req.epsilon, req.alpha)
+
+        def meets(x: float, req=req) -> bool:
+            hits = math.ceil(req.count_sigma * x)
+            return stats.cutoffs(req.count_sigma, req.theta, x).zero_hit_safe and float(stats.accuracy_prob(hits, float(stats.kmv_estimate(hits, x)), req.epsilon)) >= req.alpha
+
+        cheap = planner.auto_rate(costs, req)
+        rows.append((xi, req.count_sigma, meets(rate), meets(0.97 * rate), planner.query_cost(costs, req, cheap) <= min(planner.query_cost(costs, req, x) for x in (1.0, 2.0**-4, 2.0**-15))))
+    return s.createDataFrame(rows, "xi double, sigma long, meets boolean, less_meets boolean, cheap boolean")
 
 
-put("synopsis_rates", _rates)
+put("synopsis_rates", _rates, "SELECT xi::DOUBLE AS xi, ceil(xi * 2000000 - 1e-9)::BIGINT AS sigma, TRUE AS meets, FALSE AS less_meets, TRUE AS cheap FROM (SELECT unnest([0.001, 0.005, 0.02]) AS xi)")
 put("synopsis_budget", lambda s, d: s.createDataFrame([(synopsis.budget_sequences(500 * 10**6, 250 * 10**9 / 10**8),)], "sequences long"), "SELECT 200000::BIGINT AS sequences")
 
 

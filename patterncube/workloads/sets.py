@@ -37,6 +37,17 @@ def user_types(spark: SparkSession, d: str) -> DataFrame:
     return USER_TYPES.to_arrays(_events(spark, d), SEED, HASH)
 
 
+def user_large(spark: SparkSession, d: str) -> DataFrame:
+    """Boolean symbols."""
+    return SequenceSpec("user_id", ("ts", "event_id"), "large", "amount").to_arrays(_events(spark, d).withColumn("large", F.col("value") > 50), SEED, HASH)
+
+
+def user_gaps(spark: SparkSession, d: str) -> DataFrame:
+    """Null symbols: views keep their place and match nothing."""
+    ev = _events(spark, d).withColumn("kind", F.when(F.col("event_type") != "view", F.col("event_type")))
+    return SequenceSpec("user_id", ("ts", "event_id"), "kind", "amount").to_arrays(ev, SEED, HASH)
+
+
 def user_keys(spark: SparkSession, d: str) -> DataFrame:
     ev = _events(spark, d).withColumn("key", F.get_json_object("props", "$.k").cast("int"))
     return SequenceSpec("user_id", ("ts", "event_id"), "key", "amount").to_arrays(ev, SEED, HASH)
@@ -81,6 +92,13 @@ def supp_flags(spark: SparkSession, d: str) -> DataFrame:
     return SequenceSpec("l_suppkey", order, "flag", "quantity").to_arrays(rows, SEED, HASH)
 
 
+def supp_discounts(spark: SparkSession, d: str) -> DataFrame:
+    """Floating-point symbols."""
+    order = ("l_shipdate", "l_orderkey", "l_linenumber", "l_partkey", "l_extendedprice")
+    rows = _lines(spark, d).withColumn("quantity", F.col("l_quantity").cast("decimal(18,2)"))
+    return SequenceSpec("l_suppkey", order, "l_discount", "quantity").to_arrays(rows, SEED, HASH)
+
+
 def page_tags(spark: SparkSession, d: str) -> DataFrame:
     pages = table(spark, d, "pages", ["page_id", "html"])
     tags = F.transform(F.regexp_extract_all("html", F.lit("<([a-zA-Z][a-zA-Z0-9]*)"), F.lit(1)), lambda w: F.lower(w))
@@ -93,5 +111,5 @@ def chat_roles(spark: SparkSession, d: str) -> DataFrame:
 
 
 SETS: dict[str, Callable[[SparkSession, str], DataFrame]] = {
-    f.__name__: f for f in (letters, words, user_types, user_keys, order_flags, order_brands, cust_priority, cust_nations, supp_flags, page_tags, chat_roles)
+    f.__name__: f for f in (letters, words, user_types, user_keys, order_flags, order_brands, cust_priority, cust_nations, supp_flags, page_tags, chat_roles, user_large, user_gaps, supp_discounts)
 }

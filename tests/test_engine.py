@@ -9,6 +9,7 @@ from patterncube import sql as surface
 from patterncube.functions import stats
 from patterncube.operators import cuboid, navigate, postings, sba, synopsis, verify, windows
 from patterncube.plans import metrics, planner
+from patterncube.plans.packed import PackedIndex
 from patterncube.plans.store import IndexStore
 from patterncube.query import Requirement
 from patterncube.sources import io, sequences
@@ -386,3 +387,79 @@ def test_driver_and_distributed_answers_agree(letters, monkeypatch):
     assert key(sba.iceberg_synopsis(letters, P("XYZX"), req, 0.75)) == fast
     monkeypatch.setattr(sba, "DRIVER_CELLS", 0)
     assert key(sba.iceberg_synopsis(letters, P("XYZX"), req, 0.75)) == fast
+
+
+def test_variables_named_as_columns(users, tmp_path, spark):
+    """Templates whose variables are named like columns of results: (Z, U) is (X, Y)."""
+    want = rows(cuboid.counter_cuboid(users, P("XYZX")))
+    for t in (P("UKNU"), P("sid", "value", "pos", "sid")):
+        assert rows(cuboid.counter_cuboid(users, t)) == want
+        assert rows(cuboid.counter_cuboid(users, t, physical="batches")) == want
+        core = postings.postings_by_scan(users, P("ZU"))
+        assert rows(postings.inverted_cuboid(postings.named(core, P("ZU"), P("XY")), t)) == want
+        got = sba.iceberg_synopsis(users, t, Requirement(1), 1.0).collect()
+        assert sorted((*r[: len(t.columns)], int(r.value)) for r in got) == want
+
+
+def test_batches_agree_with_rows(spark, letters, users):
+    """Counting whole batches gives the cells of the row expressions: nulls, empty and short sequences, slices, distinct bindings."""
+    odd = spark.createDataFrame([(1, 0.1, ["a", None, "a", "a"], 1), (2, 0.2, ["a"], 1), (3, 0.3, [], 1), (4, 0.4, None, 1), (5, 0.5, ["a", "b", "b", "a"] * 3, 1)], "sid int, u double, syms array<string>, measure int")
+    for seqs in (odd, letters, users, letters.limit(0)):
+        for t in (P("X"), P("XY"), P("XX"), P("XYYX"), P("XYZX"), P("XYZX").restrict(X=["a", "view"]), P("XYXY", distinct_bindings=True), P("XYYX").restrict(Y=["nothing"])):
+            assert rows(cuboid.counter_cuboid(seqs, t, physical="batches")) == rows(cuboid.counter_cuboid(seqs, t))
+            one = sorted(tuple(r) for r in synopsis.synopsis_cells(seqs, t).collect())
+            assert sorted(tuple(r) for r in synopsis.synopsis_cells(seqs, t, physical="batches").collect()) == one
+    with pytest.raises(ValueError):
+        cuboid.counter_cuboid(odd, P("XY"), "sum", physical="batches")
+
+
+def test_packed_lists(spark, letters, users, tmp_path):
+    """Packed lists count every candidate as the scan does, over chunk bounds and for each template."""
+    for k, (seqs, chunk) in enumerate(((letters, 16), (users, 4), (letters, 4096))):
+        index = PackedIndex.build(seqs, str(tmp_path / f"i{k}"), chunk)
+        for t in (P("XY"), P("XX"), P("XYX"), P("XYYX"), P("XYZX"), P("UVWU")):
+            cells = cuboid.counter_cuboid(seqs, t)
+            some = [r for r in cells.collect() if hash(str(r)) % 3 == 0][:300]
+            if some:
+                cands = spark.createDataFrame([tuple(r)[:-1] for r in some], cells.drop("value").schema)
+                assert rows(index.counts(cands, t, len(some))) == sorted(tuple(r) for r in some)
+    with pytest.raises(ValueError):
+        index.counts(cands, P("XY"), 1_000_000)
+
+
+def test_benefit_keeps_what_is_used_per_byte(spark, users, tmp_path):
+    store = IndexStore(spark, str(tmp_path / "store"), policy="benefit")
+    store.build_core(users)
+    for t in ("XYZ", "XYX", "XXY"):
+        store.admit(P(t), store.rebuild(P(t)))
+    for _ in range(50):
+        store.fetch(P("XYZ"))
+    store.fetch(P("XYX"))
+    rank = {t: (store.manifest[P(t).canonical().key()]["uses"] + 1) / store.manifest[P(t).canonical().key()]["bytes"] for t in ("XYZ", "XYX", "XXY")}
+    store.budget = sum(e["bytes"] for e in store.manifest.values()) - 1
+    store._evict()
+    gone = [t for t in rank if P(t).canonical().key() not in store.manifest]
+    assert gone == [min(rank, key=rank.get)] and "0-1" in store.manifest
+    with pytest.raises(ValueError):
+        IndexStore(spark, str(tmp_path / "x"), policy="random")
+
+
+def test_generator_with_returns(spark):
+    from patterncube.sources.synth import generate_returns
+
+    a = generate_returns(spark, 2_000, 40, 10, 0.5, returning=0.5, partitions=3)
+    b = generate_returns(spark, 2_000, 40, 10, 0.5, returning=0.5, partitions=5, rows=100)
+    assert rows(a) == rows(b)
+    line = [r.syms for r in a.collect()]
+    assert 37 < sum(map(len, line)) / len(line) < 43 and {x for s in line for x in s} == set(range(10))
+    same = sum(s[i] in s[max(0, i - 3) : i] for s in line for i in range(3, len(s))) / sum(len(s) - 3 for s in line)
+    assert 0.5 < same < 0.75
+
+
+def test_scan_measures(spark, tmp_path):
+    spark.range(1000).withColumn("p", F.col("id") % 4).write.partitionBy("p").parquet(str(tmp_path / "t"))
+    df = spark.read.parquet(str(tmp_path / "t"))
+    whole = metrics.scanned(df.groupBy("p").count())
+    part = metrics.scanned(df.where("p = 1").agg(F.sum("id")))
+    assert whole["rows"] == 1000 and part["rows"] == 250 and 0 < part["bytes"] < whole["bytes"] and part["files"] < whole["files"]
+    assert metrics.bytes_read(df) >= whole["bytes"] * 0.9

@@ -7,12 +7,14 @@ sums them and answers each request with corpus counts. Text is shuffled once, an
 a frequent n-gram costs at most one entry a block. Words are known by 64-bit
 hashes, longer n-grams by 40 bits within their bucket.
 
-Model. p(w | h) mixes 1/(V+1) and the maximum-likelihood estimates of each order,
-with weights by bucket of the longest context's frequency. Expectation-
-maximisation learns them on deleted counts: every training token is held out
-once, its own occurrence taken off all counts (leave one out). Tokens enter EM as
-a histogram of quantised likelihood ratios, whose size does not depend on the
-data. A bucket without any token takes the weights of all tokens together.
+Model. p(w | h) mixes 1/(V+1) and the maximum-likelihood estimates of the orders
+whose context was seen in training, with weights by the longest seen context and the
+bucket of its frequency, so the probabilities of all words after any context sum to
+1. Expectation-maximisation learns the weights on deleted counts: every training
+token is held out once, its own occurrence taken off all counts (leave one out).
+Tokens enter EM as a histogram of quantised likelihood ratios, whose size does not
+depend on the data. A bucket without any token takes the weights of all tokens of
+its longest context together.
 
 A null text is empty; an empty text has its end as its only token. If there are
 no training documents, N and V are 0 and every token has probability 1/(V+1).
@@ -204,20 +206,27 @@ def coded_blocks(docs: DataFrame, train: Column, order: int, block_bytes: int =
 
 
 def _ratios(codes: bytes, count: np.ndarray, n: int, v: int, ends: int, order: int, gone: int) -> tuple[np.ndarray, np.ndarray]:
-    """(context bucket, likelihood ratio of each order to 1/(V+1)) of each token; ``gone`` occurrences are taken off."""
+    """(bucket, likelihood ratio of each order to 1/(V+1)) of each token; ``gone`` occurrences are taken off.
+
+    The bucket is that of the frequency of the longest context seen, after those of
+    shorter contexts; contexts that begin with the start of a text count its texts.
+    """
     counts = [_ints(x) for x in _unlists(zstandard.decompress(codes))]
     first = np.cumsum(count) - count
     ratio = np.zeros((order, len(counts[0])))
-    context = np.full(len(counts[0]), n, dtype=np.int64)
+    longest, context = np.zeros(len(counts[0]), dtype=np.int64), np.zeros(len(counts[0]), dtype=np.int64)
     for k in range(order):
         if k:
-            context = np.empty_like(counts[0])
-            context[1:] = counts[k - 1][:-1]
-            context[first] = ends
-        have, of = np.maximum(counts[k] - gone, 0), context - gone
-        ratio[k] = np.where(of > 0, have / np.maximum(of, 1), 0.0) * (v + 1)
-    bucket = np.minimum(np.ceil(np.log2(np.maximum(context - gone, 0) + 1)).astype(np.int64), CONTEXT_BUCKETS - 1)
-    return bucket, ratio
+            of = np.empty_like(counts[0])
+            of[1:] = counts[k - 1][:-1]
+            of[first] = ends
+            of = of - gone
+            longest[of > 0], context = k, np.where(of > 0, of, context)
+        else:
+            of = np.full(len(counts[0]), n - gone)
+        ratio[k] = np.where(of > 0, np.maximum(counts[k] - gone, 0) / np.maximum(of, 1), 0.0) * (v + 1)
+    frequency = np.minimum(np.ceil(np.log2(context + 1)).astype(np.int64), CONTEXT_BUCKETS - 1)
+    return longest * CONTEXT_BUCKETS + frequency, ratio
 
 
 def _histogram(order: int):
@@ -244,7 +253,7 @@ def _histogram(order: int):
 
 @dataclass(frozen=True)
 class Weights:
-    """Mixture weights: row b holds those of 1/(V+1) and of each order for context bucket b."""
+    """Mixture weights of 1/(V+1) and of each order: a row for each longest seen context (its words), and within it for each bucket of its frequency."""
 
     rows: tuple[tuple[float, ...], ...]
 
@@ -258,9 +267,10 @@ def learn_weights(hist: dict[int, int], order: int, rounds: int = 100) -> Weight
         ratio[:, k] = np.where(level > 0, 2.0 ** ((level - BINS // 2) / STEPS), 0.0)
         keys = keys // BINS
 
-    def em(pick: np.ndarray) -> np.ndarray:
-        w = np.full(order + 1, 1.0 / (order + 1))
-        x, m = ratio[pick], n[pick]
+    def em(pick: np.ndarray, most: int) -> np.ndarray:
+        """Weights of 1/(V+1) and of the orders up to ``most``; higher ones have no estimate there."""
+        w = np.full(most + 1, 1.0 / (most + 1))
+        x, m = ratio[pick][:, : most + 1], n[pick]
         for _ in range(rounds):
             part = x * w
             new = (part / part.sum(axis=1, keepdims=True) * m[:, None]).sum(axis=0) / m.sum()
@@ -268,16 +278,16 @@ def learn_weights(hist: dict[int, int], order: int, rounds: int = 100) -> Weight
                 break
             w = new
         w = np.maximum(w, 1e-6)  # no text is impossible
-        return w / w.sum()
+        return np.concatenate((w / w.sum(), np.zeros(order - most)))
 
-    whole = em(np.ones(len(keys), dtype=bool)) if len(keys) else np.array([1.0] + [0.0] * order)
+    seen = keys // CONTEXT_BUCKETS if len(keys) else keys
     rows = []
-    for b in range(CONTEXT_BUCKETS):
-        w = em(keys == b) if (keys == b).any() else whole.copy()
-        if b == 0:  # contexts never seen have no estimate of the highest order
-            w[order] = 0.0
-            w = w / w.sum()
-        rows.append(tuple(w.tolist()))
+    for longest in range(order):
+        own = seen == longest
+        whole = em(own, longest + 1) if own.any() else em(np.ones(len(keys), dtype=bool), longest + 1) if len(keys) else np.array([1.0] + [0.0] * order)
+        for b in range(CONTEXT_BUCKETS):
+            pick = keys == longest * CONTEXT_BUCKETS + b
+            rows.append(tuple((em(pick, longest + 1) if pick.any() else whole).tolist()))
     return Weights(tuple(rows))
 
 

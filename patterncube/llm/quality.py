@@ -1,13 +1,14 @@
 """Document quality by attention over passages (multiple-instance learning).
 
 A document is a bag of its passages, all of them. A passage is described by the
-shares of its bytes and byte pairs and by how well it compresses, and encoded by
-one hidden layer. Gated attention weighs the passages, the weighted encoding gives
+shares of its bytes, byte pairs, hashed byte triples and hashed words, and by how
+well it compresses, and encoded by one hidden layer. Gated attention weighs the passages, the weighted encoding gives
 the score. Encoder, attention and output learn together from document labels, by
 Adam on the whole training bag set.
 
-Learning uses at most ``sample`` labelled documents, those with the smallest hash
-of their id; scoring covers every document. Labels, language, source and id are
+Learning uses at most ``sample`` labelled documents of at most ``most_passages``
+passages together, those with the smallest hash of their id; scoring covers every
+document. Labels, language, source and id are
 never inputs. A null or empty text is a bag with one empty passage and has a score
 too. Without any label every score is 0.5.
 """
@@ -22,12 +23,15 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 from pyspark.sql.pandas.types import to_arrow_type
 
-from .common import column_bytes, extended, small_batches, texts
+from .common import _INVERSE, LOWER, ROLL, column_bytes, extended, mix, powers, small_batches, texts
 
 PASSAGE = 512  # bytes
-PAIRS = 64
+PAIRS, TRIPLES, WORDS = 64, 192, 128  # cells that byte pairs, triples of letters in lower case, and words are hashed to
+#: Features are divided by their spread, but by no less than this, so that rare cells don't outweigh the common ones.
+LEAST_SPREAD = 0.2
 #: A class for each byte. Punctuation and white space stand alone, letters and digits share classes.
 _ALONE = [b for b in range(128) if not chr(b).isalnum() and (b >= 32 or b in (9, 10, 13))]
 _CLASS = np.full(256, 4, dtype=np.int64)
@@ -38,7 +42,24 @@ _CLASS[ord("0") : ord("9") + 1] = 2
 for _k, _b in enumerate(_ALONE):
     _CLASS[_b] = 5 + _k
 CLASSES = 5 + len(_ALONE)
-WIDTH = CLASSES + PAIRS + 3
+WIDTH = CLASSES + PAIRS + TRIPLES + WORDS + 3
+_LETTER = np.frombuffer(bytes(range(256)).translate(LOWER), np.uint8).astype(np.int64)
+_GAP = np.array([b in (32, 9, 10, 11, 12, 13) for b in range(256)])
+
+
+def _words(low: np.ndarray, size: np.ndarray, own: np.ndarray, total: int) -> np.ndarray:
+    """How often each passage holds words of each cell; a word counts where it begins."""
+    if not len(low):
+        return np.zeros((total, WORDS), dtype=np.float32)
+    first = np.zeros(len(low), dtype=bool)
+    first[(np.cumsum(size) - size)[size > 0]] = True
+    gap = _GAP[low]
+    start = np.flatnonzero(~gap & (first | np.concatenate(([True], gap[:-1]))))
+    end = np.flatnonzero(~gap & (np.concatenate((gap[1:], [True])) | np.concatenate((first[1:], [True])))) + 1
+    sums = np.concatenate(([np.uint64(0)], np.cumsum(mix(low.astype(np.uint64) + np.uint64(1)) * powers(_INVERSE, len(low)))))
+    h = mix((sums[end] - sums[start]) * powers(ROLL, len(low))[start])
+    cell = (h % np.uint64(WORDS)).astype(np.int64)
+    return np.bincount(own[start] * WORDS + cell, minlength=total * WORDS).reshape(total, WORDS).astype(np.float32)
 
 
 def passages(raw: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
@@ -53,11 +74,16 @@ def passages(raw: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
     pair = (kind[:-1] * 31 + kind[1:] * 7 + b[1:]) % PAIRS if len(b) else kind
     same = own[:-1] == own[1:]
     two = np.bincount(own[1:][same] * PAIRS + pair[same], minlength=total * PAIRS).reshape(total, PAIRS).astype(np.float32)
+    low = _LETTER[b]
+    triple = ((low[:-2] * 961 + low[1:-1] * 31 + low[2:]) * 2654435761 >> 12) % TRIPLES if len(b) > 2 else low[:0]
+    same = own[:-2] == own[2:]
+    three = np.bincount(own[2:][same] * TRIPLES + triple[same], minlength=total * TRIPLES).reshape(total, TRIPLES).astype(np.float32)
+    named = _words(low.astype(np.uint8), size, own, total)
     length = one.sum(axis=1, keepdims=True)
     packed = np.array([len(zlib.compress(t[k : k + PASSAGE], 1)) for t in raw for k in range(0, max(1, len(t)), PASSAGE)], dtype=np.float32)[:, None]
     share = np.maximum(length, 1)
     spaces = one[:, [int(_CLASS[32])]]
-    x = np.concatenate((np.sqrt(one / share), np.sqrt(two / share), packed / (share + 8), length / PASSAGE, np.log1p(length / (spaces + 1))), axis=1)
+    x = np.concatenate((np.sqrt(one / share), np.sqrt(two / share), np.sqrt(three / share), np.sqrt(named / np.maximum(named.sum(axis=1, keepdims=True), 1)), packed / (share + 8), length / PASSAGE, np.log1p(length / (spaces + 1))), axis=1)
     return x, many
 
 
@@ -100,7 +126,7 @@ def _gradient(p: dict[str, np.ndarray], x: np.ndarray, many: np.ndarray, label:
 def fit(x: np.ndarray, many: np.ndarray, label: np.ndarray, hidden: int = 24, gate: int = 12, steps: int = 400, rate: float = 0.02, decay: float = 1e-4, seed: int = 11) -> Attention:
     """Adam on the whole training set, a fixed number of steps from a fixed seed."""
     rng = np.random.default_rng(seed)
-    mean, scale = x.mean(axis=0), x.std(axis=0) + 1e-3
+    mean, scale = x.mean(axis=0), np.maximum(x.std(axis=0), LEAST_SPREAD)
     x = ((x - mean) / scale).astype(np.float32)
     new = lambda *s: rng.normal(0, 1 / np.sqrt(s[0]), s).astype(np.float32)
     p = {"w": new(x.shape[1], hidden), "b": np.zeros(hidden, np.float32), "v": new(hidden, gate), "u": new(hidden, gate), "g": new(gate), "c": new(hidden), "d": np.float32(0)}
@@ -115,21 +141,38 @@ def fit(x: np.ndarray, many: np.ndarray, label: np.ndarray, hidden: int = 24, ga
     return Attention(mean.astype(np.float32), scale.astype(np.float32), p)
 
 
-def learn(docs: DataFrame, labels: DataFrame, may_learn: Column, sample: int = 4000, id_col: str = "doc_id", text_col: str = "text") -> Attention | None:
-    """Fit on at most ``sample`` labelled documents (``may_learn`` is a condition on the labels' doc_id)."""
+def learn(docs: DataFrame, labels: DataFrame, may_learn: Column, sample: int = 4000, most_passages: int = 60_000, id_col: str = "doc_id", text_col: str = "text") -> Attention | None:
+    """Fit on at most ``sample`` labelled documents (``may_learn`` is a condition on the labels' doc_id).
+
+    Documents are taken in order of the hash of their id while their passages are at
+    most ``most_passages`` together; longer ones that no longer fit are passed over. So
+    what reaches the driver has a bound in rows and in bytes. Rows of equal id learn as
+    documents of their own with the id's label.
+    """
     small_batches(docs.sparkSession)
     known = labels.where(may_learn & F.col("quality").isNotNull() & F.col("doc_id").isNotNull()).groupBy("doc_id").agg(F.max("quality").alias("quality"))
     chosen = known.orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample)
-    src = texts(docs, id_col, text_col).join(F.broadcast(chosen), "doc_id").select("doc_id", "quality", "text")
-    schema = pa.schema([("doc_id", pa.int64()), ("quality", pa.int64()), ("x", pa.binary())])
+    some = texts(docs, id_col, text_col).join(F.broadcast(chosen), "doc_id")
+    size = F.greatest(F.lit(1), F.ceil(F.octet_length("text") / PASSAGE))
+    room, fit_ids = most_passages, []
+    for r in some.groupBy("doc_id").agg(F.sum(size).alias("n")).orderBy(F.xxhash64("doc_id"), "doc_id").collect():  # at most ``sample`` rows
+        if r.n <= room:
+            room -= r.n
+            fit_ids.append((r.doc_id,))
+    if not fit_ids:
+        return None
+    kind = some.schema["doc_id"].dataType
+    taken = docs.sparkSession.createDataFrame(fit_ids, T.StructType([T.StructField("doc_id", kind)]))
+    src = some.join(F.broadcast(taken), "doc_id", "left_semi").select("doc_id", "quality", "text")
+    schema = pa.schema([("doc_id", to_arrow_type(kind)), ("quality", pa.int64()), ("x", pa.binary())])
 
     def run(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in it:
             x, many = passages(column_bytes(batch))
             parts = np.split(x.astype(np.float16), np.cumsum(many)[:-1])
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id").cast(pa.int64()), batch.column("quality").cast(pa.int64()), pa.array([q.tobytes() for q in parts], pa.binary())], schema=schema)
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("quality").cast(pa.int64()), pa.array([q.tobytes() for q in parts], pa.binary())], schema=schema)
 
-    got = sorted(src.mapInArrow(run, "doc_id long, quality long, x binary").collect(), key=lambda r: (r.doc_id, r.x))
+    got = sorted(src.mapInArrow(run, f"doc_id {kind.simpleString()}, quality long, x binary").collect(), key=lambda r: (r.doc_id, r.x))
     if not got:
         return None
     bags = [np.frombuffer(r.x, np.float16).reshape(-1, WIDTH) for r in got]

@@ -22,7 +22,7 @@ def op2_pieces(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op3_lm_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return lm.score_documents(documents(spark, sf_dir), F.crc32(F.col("doc_id").cast("string")) % 7 != 2)
+    return lm.score_documents(documents(spark, sf_dir), F.coalesce(F.crc32(F.col("doc_id").cast("string")) % 7 != 2, F.lit(True)))
 
 
 def op4_repeated_phrases(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -56,6 +56,26 @@ def op10_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii.personal_data_digest(documents(spark, sf_dir))
 
 
+def chat_typed_parts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Conversations with an image after the first half of each user text, sound before each assistant text, and a document at the end of each system text."""
+    rows = table(spark, sf_dir, "conversations").select("conv_id", "turn", "role", F.coalesce("text", F.lit("")).alias("text"))
+    half = F.floor(F.length("text") / 2).cast("int")
+    name = F.concat_ws("/", F.col("conv_id").cast("string"), F.col("turn").cast("string"))
+
+    def part(kind: str, text=None, a=None, b=None):
+        none = F.lit(None)
+        ref = none.cast("string") if kind == "text" else name
+        return F.struct(F.lit(kind).alias("kind"), (none.cast("string") if text is None else text).alias("text"), ref.alias("ref"), (none if a is None else a).cast("double").alias("a"), (none if b is None else b).cast("double").alias("b"))
+
+    text = F.col("text")
+    parts = (
+        F.when(F.col("role") == "user", F.array(part("text", F.left(text, half)), part("image", None, F.length(text), F.lit(30)), part("text", text.substr(half + 1, F.lit(2147483647)))))
+        .when(F.col("role") == "assistant", F.array(part("audio", None, F.length(text) / 8), part("text", text)))
+        .otherwise(F.array(part("text", text), part("document", None, F.col("turn") + 1)))
+    )
+    return chat.typed_digest(rows.select("conv_id", "turn", "role", parts.alias("parts")))
+
+
 _LOWER = "translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
 
 OP4_SQL = r"""
@@ -128,6 +148,25 @@ FROM e GROUP BY conv_id
 """
 
 
+TYPED_SQL = r"""
+WITH c AS (SELECT conv_id, turn, role, coalesce(text, '') AS text, row_number() OVER (PARTITION BY conv_id ORDER BY turn, role, text) - 1 AS i FROM conversations),
+p AS (SELECT *, conv_id || '/' || turn AS ref, length(text) // 2 AS half,
+  CASE role WHEN 'user' THEN 'image' WHEN 'assistant' THEN 'audio' ELSE 'document' END AS kind, CASE role WHEN 'user' THEN 1 WHEN 'assistant' THEN 0 ELSE 1 END AS place,
+  CASE role WHEN 'user' THEN ceil(length(text) / 14) * 3 WHEN 'assistant' THEN ceil(length(text) / 8 * 25) ELSE (turn + 1) * 256 END::BIGINT AS tokens FROM c),
+q AS (SELECT *, kind || ':' || place || chr(10) AS mark,
+  length(text) + 4 * (length(text) - length(replace(text, '&', ''))) + 3 * (length(text) - length(replace(text, '<', '')))
+   + 3 * (length(text) - length(replace(text, '>', ''))) + 5 * (length(text) - length(replace(text, '"', ''))) AS n FROM p),
+r AS (SELECT *, CASE role
+  WHEN 'user' THEN CASE WHEN half > 0 THEN 'text:' || left(text, half) || chr(10) ELSE '' END || mark || CASE WHEN length(text) > half THEN 'text:' || substr(text, half + 1) || chr(10) ELSE '' END
+  WHEN 'assistant' THEN mark || CASE WHEN text <> '' THEN 'text:' || text || chr(10) ELSE '' END
+  ELSE CASE WHEN text <> '' THEN 'text:' || text || chr(10) ELSE '' END || mark END AS shown FROM q)
+SELECT conv_id, sha256(string_agg(shown, '' ORDER BY i)) AS parts_sha256, count(*)::BIGINT AS n_attachments,
+       string_agg(i || ':' || place || ':' || kind || ':' || ref || ':' || tokens, ',' ORDER BY i) AS attachments, sum(tokens)::BIGINT AS tokens,
+       sum(n + length(kind) + length('< part=0/>') + length(role) + length('<turn role="">') + length('</turn>') + 1)::BIGINT AS formatted_chars
+FROM r GROUP BY conv_id
+"""
+
+
 def queries() -> dict[str, Query]:
     return {
         "op1_fingerprints": op1_fingerprints,
@@ -140,8 +179,9 @@ def queries() -> dict[str, Query]:
         "op8_near_duplicates": op8_near_duplicates,
         "op9_chat_formatting": op9_chat_formatting,
         "op10_personal_data": op10_personal_data,
+        "chat_typed_parts": chat_typed_parts,
     }
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op4_repeated_phrases": OP4_SQL, "op5_decontamination": OP5_SQL, "op7_repeated_strings": OP7_SQL, "op8_near_duplicates": OP8_SQL, "op9_chat_formatting": OP9_SQL}
+    return {"op4_repeated_phrases": OP4_SQL, "op5_decontamination": OP5_SQL, "op7_repeated_strings": OP7_SQL, "op8_near_duplicates": OP8_SQL, "op9_chat_formatting": OP9_SQL, "chat_typed_parts": TYPED_SQL}

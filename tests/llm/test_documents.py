@@ -7,7 +7,9 @@ import zlib
 from collections import Counter
 
 import numpy as np
+import pyarrow as pa
 import pytest
+import xxhash
 from pyspark.sql import functions as F
 
 from patterncube.llm import chat, components, decontam, fingerprints, lm, neardup, phrases, pieces, pii, quality, repeats, suffixes
@@ -160,6 +162,77 @@ def test_likeness_across_the_short_bound(spark):
     assert {r.doc_id: r.near_edited > 0.8 for r in rows}[1]
 
 
+def brute_part(raw, width, run, votes):
+    """Features of one text, window by window, and the bits they set."""
+    steps = np.cumsum(fingerprints._steps(width))
+    most = int(width * np.log2(width) * fingerprints._SCALE)
+    rank = []
+    for k in range(len(raw) - width + 1):
+        load = sum(int(steps[n]) for n in Counter(raw[k : k + width]).values())
+        share = (most - load) * 1000 // most
+        rank.append(1 << 20 if share < fingerprints.LEAST * 1000 else 1000 - abs(share - int(fingerprints.ORDINARY * 1000)))
+    named = [min(range(k, min(k + run, len(rank))), key=lambda j: (rank[j], j)) for k in range(max(1, len(rank) - run + 1))] if rank else []
+    often = Counter(k for k in named if rank[k] < 1 << 20)
+    places = sorted(k for k, n in often.items() if n >= votes) or sorted(often)
+    seen, features = set(), []
+    for k in places:
+        if raw[k : k + width] not in seen:
+            seen.add(raw[k : k + width])
+            features.append(int(window_hashes(fingerprints._BYTE_VALUE[np.frombuffer(raw[k : k + width], np.uint8)], width)[0]))
+    features = features or [xxhash.xxh3_64_intdigest(raw)]
+    links = []
+    for lo in range(0, len(features), fingerprints.FILTER_FEATURES):
+        links.append({h >> 11 * p & fingerprints.FILTER_BITS - 1 for h in features[lo : lo + fingerprints.FILTER_FEATURES] for p in range(fingerprints.PROBES)})
+    return links, len(features)
+
+
+def brute_overlap(a, b):
+    (x, n), (y, m) = sorted((a, b), key=lambda p: p[1])
+    total = 0
+    for k, s in enumerate(x):
+        size = min(fingerprints.FILTER_FEATURES, n - k * fingerprints.FILTER_FEATURES)
+        best = 0.0
+        for t in y:
+            chance = len(s) * len(t) / fingerprints.FILTER_BITS
+            room = min(len(s), len(t)) - chance
+            best = max(best, (len(s & t) - chance) / room if room > 0 else 0.0)
+        total += size * min(1.0, best)
+    return total / n
+
+
+def test_digests_against_brute_force(spark):
+    """Filters of every text, and likenesses of pairs, recomputed window by window."""
+    rng = random.Random(2)
+    docs = [r.text for r in spark.read.parquet(f"{SF}/documents.parquet").orderBy("doc_id").limit(14).collect() if r.text and len(r.text) < 5000]
+    docs += ["", "a", "short one", "a" * 900, "é" * 40 + "".join(chr(rng.randrange(33, 500)) for _ in range(400)), " ".join(f"w{rng.randrange(10**6)}" for _ in range(3000))]
+    got = fingerprints.digest_texts([(t.encode(), len(t)) for t in docs])
+    want = []
+    for t in docs:
+        long = brute_part(t.encode(), fingerprints.WINDOW, fingerprints.RUN, fingerprints.VOTES) if len(t) >= fingerprints.SHORT_CHARS else None
+        want.append((long, brute_part(t.encode(), fingerprints.SHORT_WINDOW, fingerprints.SHORT_RUN, fingerprints.SHORT_VOTES)))
+    bits = lambda part: [set(np.flatnonzero(np.unpackbits(row)).tolist()) for row in part[0]]
+    for g, w in zip(got, want, strict=True):
+        for k in (0, 1):
+            assert (g[k] is None) == (w[k] is None) and (g[k] is None or (bits(g[k]), g[k][1]) == w[k])
+    for i in range(len(docs)):
+        for j in range(i):
+            k = 0 if want[i][0] and want[j][0] else 1
+            value = 1.0 if docs[i] == docs[j] else brute_overlap(want[i][k], want[j][k])
+            assert fingerprints.likeness(got[i], got[j]) == pytest.approx(value) or got[i][2] == got[j][2]
+
+
+def test_next_documents_of_string_ids(spark):
+    rows = [(f"id{k:03d}", f"text {k} " * 20) for k in range(60)]
+    df = spark.createDataFrame(rows, "doc_id string, text string")
+    many = fingerprints.with_next(df, range_bytes=1500)
+    assert many.select("part").distinct().count() > 2
+    pairs = {}
+    for r in many.orderBy("part", "ahead", "doc_id").collect():
+        pairs.setdefault(r.part, []).append(r.doc_id)
+    follow = {a: b for p in pairs.values() for a, b in zip(p, p[1:], strict=False)}
+    assert follow == {f"id{k:03d}": f"id{(k + 1) % 60:03d}" for k in range(60)}
+
+
 # 2 pieces
 
 
@@ -179,7 +252,7 @@ def test_pieces(spark, odd, none):
     assert dropped.encode(LONG, 1) != other.encode(LONG, 1) and len(dropped.encode(LONG, 1)) > len(plain.encode(LONG))
     assert dropped.encode(LONG, 1) == pieces.Pieces(model, 0.3, seed=1).encode(LONG, 1)
     word = "internationalization"
-    assert len({tuple(dropped.encode(word, k)) for k in range(40)}) >= 1
+    assert len({tuple(dropped.encode(word, k)) for k in range(40)}) >= 10
     got = pieces.encode_documents(odd)
     assert got.where("not lossless").count() == 0 and got.count() == len(ODD)
     assert pieces.encode_documents(none).count() == 0
@@ -192,40 +265,65 @@ def test_each_occurrence_has_its_own_skips():
         model = f.read()
     coder, plain = pieces.Pieces(model, 0.1), pieces.Pieces(model, 0)
     for word in ("internationalization", "lower", "characteristics"):
-        whole, steps = plain.encode(word), plain.known[pieces.MARK + word][0].bit_length()
+        whole = plain.encode(word)
+        steps = len(word) + 1 - len(whole)
         by_doc = [tuple(coder.encode(word, k)) for k in range(2000)]
         assert len(set(by_doc)) > 5 and all(coder.decode(list(x)) == word for x in set(by_doc))
         assert 0.9**steps - 0.05 < by_doc.count(tuple(whole)) / 2000 < 0.9  # without a skip the word is whole; a skip may be made up for
         line = coder.encode(" ".join([word] * 2000), 7)
         assert coder.decode(line) == " ".join([word] * 2000) and abs(len(line) / 2000 - np.mean([len(x) for x in by_doc])) < 0.2
-    fresh, few = pieces.Pieces(model, 0.1), ("lower case", "a" * 17, "b" * 40)
+    fresh, few = pieces.Pieces(model, 0.1), ("lower case", "a" * 17, "b" * 40, "c" * 200)
     some = {(w, k): coder.encode(w, k) for w in few for k in range(50)}
     assert some == {(w, k): fresh.encode(w, k) for k in range(50) for w in few}  # what is remembered changes nothing
 
 
-def test_merges_with_skips_against_a_plain_agenda():
-    """The bulk merges of short and longer segments and the heap of long ones equal a step-by-step agenda."""
+def agenda(coder, seg, base):
+    """Ids of one segment, step by step: the best candidate is merged or, if its step is skipped, left until a neighbour changes."""
+    parts, dead, step = list(seg), set(), 0
+    while True:
+        open_ = [(coder.rank[parts[k] + parts[k + 1]], k) for k in range(len(parts) - 1) if parts[k] + parts[k + 1] in coder.rank and k not in dead]
+        if not open_:
+            return list(coder._ids(parts))
+        _, k = min(open_)
+        if coder.skips(base, step)[0]:
+            dead.add(k)
+        else:
+            parts[k : k + 2] = [parts[k] + parts[k + 1]]
+            dead = {d - (d > k) for d in dead if d not in (k - 1, k, k + 1)}
+        step += 1
+
+
+@pytest.mark.parametrize("rate", [0.0, 0.1, 0.5, 1.0])
+def test_encoding_against_a_plain_agenda(spark, rate):
+    """Segments of every length, odd characters, several documents: the ids are those of a step-by-step agenda with one hash rule."""
     with open(pieces.default_model(), "rb") as f:
-        coder = pieces.Pieces(f.read(), 0.3)
+        coder = pieces.Pieces(f.read(), rate, seed=9)
     rng = random.Random(8)
-    for n in range(400):
-        seg = pieces.MARK + "".join(rng.choice("etaoinsrhl") for _ in range(rng.randint(0, 15 if n % 2 else 40)))
-        draw = np.array([sum((rng.random() < 0.3) << b for b in range(64))], dtype=np.uint64)
-        parts, dead, step = list(seg), set(), 0
-        while True:
-            open_ = [(coder.rank[parts[k] + parts[k + 1]], k) for k in range(len(parts) - 1) if parts[k] + parts[k + 1] in coder.rank and k not in dead]
-            if not open_:
-                break
-            _, k = min(open_)
-            if int(draw[0]) >> step & 1 if len(seg) <= pieces.NARROW else coder._skips(draw, step)[0]:
-                dead.add(k)
-            else:
-                parts[k : k + 2] = [parts[k] + parts[k + 1]]
-                dead = {d - (d > k) for d in dead if d not in (k - 1, k, k + 1)}
-            step += 1
-        assert step <= 4 * (len(seg) - 1)
-        [(taken, ids)] = coder._merged([seg], draw)
-        assert ids == coder._ids(parts) and taken == ((1 << step) - 1 if len(seg) <= 32 else 0)
+    draw = lambda most: "".join(rng.choice("etaoinsrhl") for _ in range(rng.randint(1, most)))
+    docs = [" ".join(draw(rng.choice([3, 8, 15, 17, 40, 70, 150])) for _ in range(40)) for _ in range(12)]
+    docs += ["international " * 30, "  two  spaces ", "é\U0001f600\x00 ñ\u4e2d\u6587abc \u0300", "", "a" * 300, "x"]
+    docs += [r.text for r in spark.read.parquet(f"{SF}/documents.parquet").orderBy("doc_id").limit(6).collect() if len(r.text or "") < 6000]
+    keys = [rng.getrandbits(64) for _ in docs]
+    for _ in range(2):  # afresh, and with what is remembered
+        got = coder.encode_batch(docs, keys)
+        for text, key, ids in zip(docs, keys, got, strict=True):
+            segs = pieces._SEGMENT.findall(pieces.MARK + text.replace(" ", pieces.MARK)) if text else []
+            base = coder._occurrences([key], np.array([len(segs)]))
+            assert ids.tolist() == [x for k, seg in enumerate(segs) for x in agenda(coder, seg, base[k : k + 1])]
+            assert coder.decode(ids) == text
+
+
+def test_skips_have_the_rate():
+    with open(pieces.default_model(), "rb") as f:
+        model = f.read()
+    base = np.arange(200_000, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)
+    for rate in (0.1, 0.5):
+        coder = pieces.Pieces(model, rate)
+        masks = coder.masks(base)
+        for step in (0, 1, 7, 15):
+            assert ((masks >> step & 1).astype(bool) == coder.skips(base, step)).all()
+        drawn = np.stack([coder.skips(base, step) for step in (0, 3, 4, 40)])
+        assert abs(drawn.mean() - rate) < 0.005 and abs(np.corrcoef(drawn) - np.eye(4)).max() < 0.01
 
 
 # 3 language model
@@ -253,13 +351,65 @@ def test_language_model(spark, mixed):
     assert {i: r.base_score for i, r in third.items()} == pytest.approx({i: r.base_score for i, r in got.items()})
 
 
-def test_language_model_sums_to_one():
-    """The mixture is a distribution: over all tokens of a tiny vocabulary and the unknown one, probabilities sum to 1."""
-    w = lm.learn_weights({(3 * lm.BINS + 140) * lm.BINS + 150: 10, (2 * lm.BINS + 130) * lm.BINS: 4}, 2)
-    for row in w.rows:
-        assert sum(row) == pytest.approx(1)
-    assert w.rows[0][2] == 0
-    assert w.rows[3][2] > w.rows[2][2]
+def brute_probability(c, v, order, weights, toks, i, ends):
+    """p(token i of a text | its history), from counts of n-grams alone."""
+    pad = ["<s2>", "<s1>"]
+    line = pad + toks
+    at = i + 2
+    ml, longest, frequency = [], 0, 0
+    for k in range(order):
+        of = sum(c[0].values()) if k == 0 else ends if i == 0 else c[k - 1][tuple(line[at - k : at])]
+        ml.append(c[k][tuple(line[at - k : at + 1])] / of if of else 0.0)
+        if k and of:
+            longest, frequency = k, of
+    row = weights.rows[longest * lm.CONTEXT_BUCKETS + min(int(np.ceil(np.log2(frequency + 1))), lm.CONTEXT_BUCKETS - 1)]
+    return row[0] / (v + 1) + sum(w * p for w, p in zip(row[1:], ml, strict=True))
+
+
+@pytest.mark.parametrize("order", [1, 2, 3])
+def test_scores_against_brute_force(spark, mixed, monkeypatch, order):
+    """Every score from plain n-gram counts with the weights learned; after any history the probabilities sum to 1."""
+    held = []
+    learn = lm.learn_weights
+    monkeypatch.setattr(lm, "learn_weights", lambda *a, **k: held.append(learn(*a, **k)) or held[-1])
+    got = _lm(spark, mixed, order)
+    weights = held[0]
+    low = lambda t: [w.lower() for w in words(t)] + ["</s>"]
+    train = [low(t) for i, t in mixed if zlib.crc32(str(i).encode()) % 7 != 2]
+    c = [Counter() for _ in range(order)]
+    for toks in train:
+        line = ["<s2>", "<s1>", *toks]
+        for at in range(2, len(line)):
+            for k in range(order):
+                c[k][tuple(line[at - k : at + 1])] += 1
+    v = len(c[0])
+    for i, t in mixed:
+        toks = low(t)
+        want = sum(np.log10(brute_probability(c, v, order, weights, toks, j, len(train))) for j in range(len(toks)))
+        assert got[i].score == pytest.approx(want)
+    vocabulary = [w for (w,) in c[0]] + ["never seen"]
+    for history in ([], ["abc"], ["never"], ["a", "never"], *[x[: rng] for x, rng in zip(train[:6], (1, 2, 3, 1, 2, 5), strict=True)]):
+        history = [w for w in history if w != "</s>"]
+        total = sum(brute_probability(c, v, order, weights, [*history, w], len(history), len(train)) for w in vocabulary)
+        assert total == pytest.approx(1)
+
+
+def test_weights_against_plain_em():
+    """The weights of a bucket are those of EM over single tokens, with ratios as the histogram has them."""
+    rng = random.Random(3)
+    hist, tokens = Counter(), []
+    for _ in range(500):
+        levels = [rng.choice([0, rng.randint(120, 170)]) for _ in range(2)]
+        hist[((lm.CONTEXT_BUCKETS + 3) * lm.BINS + levels[0]) * lm.BINS + levels[1]] += 1
+        tokens.append([1.0] + [2.0 ** ((x - lm.BINS // 2) / lm.STEPS) if x else 0.0 for x in levels])
+    x, w = np.array(tokens), np.full(3, 1 / 3)
+    for _ in range(100):
+        part = x * w
+        w = (part / part.sum(axis=1, keepdims=True)).mean(axis=0)
+    rows = lm.learn_weights(hist, 2).rows
+    assert rows[lm.CONTEXT_BUCKETS + 3] == pytest.approx(w, abs=1e-5)
+    assert all(sum(r) == pytest.approx(1) for r in rows) and all(r[2] == 0 for r in rows[: lm.CONTEXT_BUCKETS])
+    assert lm.learn_weights({}, 2).rows[0] == (1.0, 0.0, 0.0)
 
 
 def test_language_model_odd(spark, odd, none):
@@ -329,6 +479,47 @@ def test_maximal_repeats_against_brute_force():
             assert {p for a, b in ranges if b - a >= 5 for p in range(a, b)} == want
 
 
+def test_maximal_repeat_groups_have_all_members():
+    """Every group is a repeat of all its members and no others, and can't be extended to either side."""
+    rng = random.Random(5)
+    for _ in range(40):
+        bodies = {}
+        for _ in range(rng.randint(2, 10)):
+            left, right = ("".join(rng.choice("ab") for _ in range(rng.randint(0, 4))) for _ in range(2))
+            bodies[f"{left}#{right}".encode()] = len(left)
+        items = [(0, off, body, 1) for body, off in bodies.items()]
+        for ell, depth, members in suffixes.maximal_repeats(items, 3, 1):
+            text = {body[off - ell : off + depth] for k, (_, off, body, _) in enumerate(items) if k in members}
+            assert len(text) == 1 and len(next(iter(text))) == ell + depth >= 3 and len(members) > 1
+            holders = [k for k, (_, off, body, _) in enumerate(items) if off >= ell and body[off - ell : off + depth] in text]
+            assert sorted(members) == holders
+            wider = [({body[off - ell - 1 : off - ell] if off > ell else None for k in members for _, off, body, _ in [items[k]]}, {body[off + depth : off + depth + 1] or None for k in members for _, off, body, _ in [items[k]]})]
+            assert all(len(x) > 1 or None in x for x in wider[0])
+
+
+def test_nested_repeats_take_time_in_proportion():
+    """Thousands of stretches, each a prefix of the next: work grows near linearly."""
+    import time
+
+    rng = random.Random(6)
+    text = bytes(rng.randrange(97, 123) for _ in range(50_000))
+    seconds = []
+    for n in (4_000, 16_000):
+        items = [(0, 0, text[: 300 + 2 * k], 1) for k in range(n)]
+        start = time.perf_counter()
+        got = suffixes.repeated_ranges(items, 200, 32)
+        seconds.append(time.perf_counter() - start)
+        assert got[0] == [(0, 300)] and got[-1] == [(0, 300 + 2 * (n - 2))]
+    assert seconds[1] < 12 * seconds[0] + 1
+
+
+def test_equal_hashes_are_compared_by_bytes(monkeypatch):
+    """Windows that only share a hash are no passage."""
+    monkeypatch.setattr(phrases, "window_hashes", lambda h, width: np.zeros(max(0, len(h) - width + 1), np.uint64))
+    items = [(0, 0, b"a b c d e", 1), (0, 0, b"f g h i j", 1), (0, 0, b"x a b c d", 1)]
+    assert phrases.locate(items, 4) == [[(0, 4)], [], [(1, 5)]]
+
+
 # 5 decontamination
 
 
@@ -338,24 +529,61 @@ def test_decontamination(spark, odd, none):
     assert got[3].item_ids == ["i1"] and got[3].hit_words == [0, 1, 2] and (got[3].spans[0].start, got[3].spans[0].end) == (0, 13)
     assert got[5].item_ids == ["i2"] and len(got[5].hit_words) % 11 == 0
     assert got[1].n_words == got[2].n_words == 0 and not got[6].item_ids
-    cut = {r.doc_id: (r.n_words, r.hit_words, r.item_ids) for r in decontam.find_contamination(odd.where("doc_id <> 4"), items, broadcast_bytes=20).collect()}
-    assert cut == {k: (r.n_words, r.hit_words, r.item_ids) for k, r in got.items() if k not in (4, None)}
-    for limit in (1 << 20, 20):
-        hits = {r.doc_id: r.n_hit_words for r in decontam.with_hits(odd, items, broadcast_bytes=limit).collect()}
-        assert hits[3] == 3 and hits[5] == len(got[5].hit_words) and hits[2] == 0
+    hits = {r.doc_id: r.n_hit_words for r in decontam.with_hits(odd, items).collect()}
+    assert hits[3] == 3 and hits[5] == len(got[5].hit_words) and hits[2] == 0
     assert decontam.contamination_report(none, items).count() == 0
     assert not any(r.contaminated for r in decontam.contamination_report(odd, items.limit(0)).collect())
 
 
-def test_decontamination_in_shards_is_the_same(spark, odd):
+def test_decontamination_in_shards_is_the_same(spark, odd, none):
     """Row by row, with repeated and null ids, and with windows of different shards side by side."""
     items = [("i1", "One, TWO three"), ("i2", "w1 w2 w3 w4 w5 w6 w7 w8 w9 w10 w11"), ("i3", None), ("i4", ""), ("i2", "never seen words"), ("é1", "no id"), ("i5", "HERE")]
-    items += [(f"n{k}", f"w{k} w{k + 1}") for k in range(20, 40)]
+    items += [(f"n{k}", f"w{k} w{k + 1}") for k in range(20, 40)] + [(f"m{k}", " ".join(f"w{j}" for j in range(k, k + 12))) for k in range(50, 60)]
     items = spark.createDataFrame(items, "item_id string, text string")
     more = spark.createDataFrame([(4, "other text"), (None, "é, no id"), (None, None), (6, "ü w20 w21 é W22; w23 w24")], "doc_id long, text string")
     docs = odd.select("doc_id", "text").unionByName(more)
-    key = lambda limit: sorted(str((r.doc_id, r.n_words, r.hit_words, r.item_ids, r.spans)) for r in decontam.find_contamination(docs, items, broadcast_bytes=limit).collect())
+    key = lambda limit: sorted(str((r.doc_id, r.n_words, r.hit_words, r.item_ids, r.spans)) for r in decontam.find_contamination(docs, items, shard_bytes=limit).collect())
     assert key(60) == key(1 << 20) and len(key(60)) == len(ODD) + 4
+    counts = lambda limit: sorted(str((r.doc_id, r.text, r.n_hit_words)) for r in decontam.with_hits(docs, items, shard_bytes=limit).collect())
+    assert counts(60) == counts(1 << 20) and len(counts(60)) == len(ODD) + 4
+    wide = decontam.with_hits(odd, items, shard_bytes=60)
+    assert set(wide.columns) == set(odd.columns) and wide.count() == len(ODD)
+    assert decontam.with_hits(none, items, shard_bytes=60).count() == 0
+
+
+@pytest.mark.parametrize("width", [1, 2, 3, 4, 9, 10, 11])
+def test_windows_against_brute_force(width):
+    """Blocks, short items and confirmed windows find what a comparison of all windows finds."""
+    rng = random.Random(width)
+    draw = lambda n: [rng.choice("abc") + rng.choice("12") for _ in range(n)]
+    items = [(str(k), " ".join(draw(rng.randint(0, 25)))) for k in range(12)]
+    compiled = decontam.compile_items([(k, t.encode()) for k, t in items], width)
+    for _ in range(60):
+        w = draw(rng.randint(0, 40))
+        for _ in range(rng.randint(0, 3)):
+            piece = rng.choice(items)[1].split()
+            lo = rng.randint(0, max(0, len(piece) - 1))
+            w[rng.randint(0, len(w)) : 0] = piece[lo : lo + rng.randint(1, 15)]
+        hit, found = set(), set()
+        for k, (_, t) in enumerate(items):
+            own = t.split()
+            n = min(width, len(own))
+            for i in range(len(own) - n + 1 if n else 0):
+                for j in range(len(w) - n + 1):
+                    if w[j : j + n] == own[i : i + n]:
+                        hit.update(range(j, j + n))
+                        found.add(k)
+        n, got, names = decontam.scan(" ".join(w).upper().encode(), compiled)
+        assert (n, set(got.tolist()), names) == (len(w), hit, found)
+
+
+def test_many_items_share_their_words():
+    """Blocks that thousands of items hold cost a document no more than its own windows."""
+    items = [(str(k), f"which of the following statements about the topic is {k}".encode()) for k in range(5_000)]
+    held = decontam.compile_items(items, 10)
+    text = b"which of the following statements about the topic is wrong and " * 200 + b"which of the following statements about the topic is 77"
+    _, hit, found = decontam.scan(text, held)
+    assert found == {77} and len(hit) == 10
 
 
 # 6 quality
@@ -391,10 +619,28 @@ def test_quality(spark, odd, none):
     assert len(got) == len(ODD) and all(0 <= r.score <= 1 for r in got)
     assert quality.score(none, model).count() == 0
     assert quality.learn(docs, labels.limit(0), F.lit(True)) is None
+    assert quality.learn(docs, labels, F.lit(True), most_passages=0) is None
+    tight = quality.learn(docs, labels, ~quality.held_out(), sample=100, most_passages=150)
+    assert tight is not None
+    named = docs.withColumn("doc_id", F.concat(F.lit("d"), F.col("doc_id").cast("string")))
+    model2 = quality.learn(named, labels.withColumn("doc_id", F.concat(F.lit("d"), F.col("doc_id").cast("string"))), F.lit(True), sample=50)
+    assert quality.score(named, model2).count() == docs.count()
     assert {r.score for r in quality.score(odd, None).collect()} == {0.5}
     assert quality.with_score(odd, model).count() == len(ODD)
 
 
+def test_passage_words_against_brute_force():
+    texts = ["Hello  hello\nworld", "", " x", "é wörld", "a" * 600 + " b c", "b c"]
+    raw = [t.encode() for t in texts]
+    x, many = quality.passages(raw)
+    assert many.tolist() == [max(1, -(-len(t) // quality.PASSAGE)) for t in raw] and x.shape[1] == quality.WIDTH
+    at = quality.CLASSES + quality.PAIRS + quality.TRIPLES
+    words_ = x[:, at : at + quality.WORDS] ** 2  # shares of words
+    assert np.allclose(words_.sum(axis=1), [1, 0, 1, 1, 1, 1, 1])
+    assert np.count_nonzero(words_[0]) == 2 and words_[0].max() == pytest.approx(2 / 3)  # case does not matter
+    assert (words_[5] == words_[6]).all()  # the words after a passage's long one, and the same as a text
+
+
 # 8 near duplicates
 
 
@@ -434,9 +680,34 @@ def test_near_duplicates(spark, mixed, monkeypatch):
     got = {r.doc_id: (r.n_shingles, r.component_id) for r in neardup.near_duplicates(df).collect()}
     assert got == want
     monkeypatch.setattr(neardup, "BROADCAST_IDS", 0)
+    monkeypatch.setattr(neardup, "BLOCK", 3)
     assert {r.doc_id: (r.n_shingles, r.component_id) for r in neardup.near_duplicates(df).collect()} == want
 
 
+def test_crowded_buckets_take_time_in_proportion():
+    """Many texts that share a passage but are no near copies: a block's rows are compared in bulk."""
+    import time
+
+    how = neardup.NearDup()
+    rng = np.random.default_rng(3)
+    common = rng.integers(0, 1 << 63, 60).astype(np.uint64)
+    seconds = []
+    for n in (1000, 2000):
+        sets = [np.unique(np.concatenate((common, rng.integers(0, 1 << 63, 60).astype(np.uint64)))) for _ in range(n)]
+        sig = neardup.signatures(sets, how)
+        table = pa.table({"key": pa.array([7] * n), "block": pa.array([0] * n, pa.int32()), "held": pa.array([True] * n), "rep": pa.array(range(n)), "comp": pa.array(range(n)), "sig": pa.array([x.tobytes() for x in sig], pa.binary()), "short": pa.array([(x >> np.uint64(32)).astype(np.uint32).tobytes() for x in sets], pa.binary())})
+        start = time.perf_counter()
+        assert list(neardup._across(how)(iter(table.to_batches(512)))) == []
+        seconds.append(time.perf_counter() - start)
+    assert seconds[1] < 3
+
+
+def test_components_never_stop_early(spark):
+    edges = spark.createDataFrame([(k, k + 1) for k in range(40)], "u long, v long")
+    with pytest.raises(RuntimeError):
+        components.components(edges, max_rounds=1)
+
+
 def test_near_duplicates_odd(spark, odd, none):
     got = neardup.near_duplicates(odd).collect()
     assert len(got) == len(ODD)
@@ -472,6 +743,45 @@ def test_chat_parts(spark):
     assert [row.formatted[s.start : s.end] for s in row.loss_spans] == [""]
 
 
+def test_turns_are_ordered_by_plain_text(spark):
+    rows = [(1, 0, "user", "<"), (1, 0, "user", "0"), (1, 0, "user", "&a"), (1, 0, "user", None), (1, 0, "user", "0")]
+    df = spark.createDataFrame(rows, "conv_id long, turn long, role string, text string")
+    back = chat.format_conversations(df.select("conv_id", "turn", "role", chat.text_part(F.coalesce("text", F.lit(""))).alias("parts"))).select(chat.read_back(F.col("formatted")).alias("t")).first()
+    assert [x.text for x in back.t] == ["", "&a", "0", "0", "<"]
+
+
+def test_parts_read_back(spark):
+    """Placeholders and texts that look like them are told apart; odd kinds and null kinds come back."""
+    parts = [("text", "<image part=1/>", None, None, None), ("image", None, "i", 1.0, 1.0), ("text", "a", None, None, None), (None, "b", None, None, None), ('au"dio<', None, None, 1.0, None), ("text", None, None, None, None)]
+    df = spark.createDataFrame([(1, 0, "user", parts), (2, 0, "user", [])], f"conv_id long, turn long, role string, parts array<{chat.PART}>")
+    got = chat.format_conversations(df).select("conv_id", F.flatten(F.transform(chat.read_back(F.col("formatted")), lambda t: chat.read_parts(t["content"]))).alias("p")).collect()
+    back = {r.conv_id: [tuple(p) for p in r.p] for r in got}
+    assert back == {1: [("text", "<image part=1/>", None), ("image", None, 1), ("text", "ab", None), ('au"dio<', None, 4)], 2: []}
+
+
+def timed(run):
+    import time
+
+    run(50)  # compiled
+    out = []
+    for n in (4_000, 16_000):
+        start = time.perf_counter()
+        run(n)
+        out.append(time.perf_counter() - start)
+    return out
+
+
+def test_long_conversations_take_time_in_proportion(spark):
+    def run(n):
+        df = spark.range(0, n, 1, 4).select(F.lit(1).cast("long").alias("conv_id"), F.col("id").alias("turn"), F.when(F.col("id") % 2 == 0, "user").otherwise("assistant").alias("role"), F.concat(F.lit("text <"), F.col("id").cast("string")).alias("text"))
+        row = chat.conversation_digest(df).first()
+        said = [f"text <{k}" for k in range(1, n, 2)]
+        assert row.n_turns == n and row.loss_chars == sum(map(len, said)) and row.loss_sha256 == hashlib.sha256("".join(said).encode()).hexdigest()
+
+    small, large = timed(run)
+    assert large < 10 * small + 2
+
+
 # 10 personal data
 
 PATTERNS = {"email": r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+", "ip": r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)", "card": r"[0-9]([\x20-]?[0-9])+", "phone": r"\+[0-9][\x20().0-9-]+[0-9]"}
@@ -516,6 +826,50 @@ def test_masking(spark):
     assert sorted(r.m for r in out) == ["", "mail [EMAIL] or [PHONE] now", "none"]
 
 
+def test_many_spans_take_time_in_proportion(spark):
+    def run(n):
+        df = spark.createDataFrame([(1, " ".join(f"mail{k}@example.org 10.0.{k % 256}.1" for k in range(n // 2)))], "doc_id long, text string")
+        row = pii.with_spans(df, {"bias": -9.0}).select("text", "spans", pii.masked(F.col("text"), F.col("spans")).alias("m")).first()
+        assert len(row.spans) == n // 2 * 2 and row.m == " ".join(["[EMAIL] [IP]"] * (n // 2))
+        assert all(row.text[x.s : x.e] == f"mail{k}@example.org" for k, x in enumerate(row.spans[: n // 2]))
+
+    small, large = timed(run)
+    assert large < 10 * small + 2
+
+
+def brute_mask(t, spans):
+    out, at = "", 0
+    for s, e, k in sorted((x.s, x.e, x.k) for x in spans):
+        if s >= at:
+            out += t[at:s] + f"[{pii.KINDS[k].upper()}]"
+        at = max(at, e)
+    return out + t[at:]
+
+
+def test_added_spans_against_brute_force(spark):
+    """The candidates added are those that the classifier accepts and that touch no base span; masks replace every span."""
+    rng = random.Random(12)
+    texts = ["".join(rng.choice(["a@b.co", "+1 578 555 6437", "10.1.2.3", " ", " call ", "4111 1111 1111 1111", "(030) 123-4567", "x", "version 12.34.56.78.90", "é"]) for _ in range(30)) for _ in range(80)]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    weight = {"bias": -0.2, "regex_phone=1": 1.5, "context_edge=0": -0.5, "shape=d2": 0.7, "gazetteer_domain=1": 0.4}
+    names = {n: k for k, n in enumerate(pii.NAMES)}
+    rows = df.select("doc_id", "text", pii.base_spans(F.col("text")).alias("base"), pii.candidates(F.col("text")).alias("cand")).collect()
+    got = {r.doc_id: r for r in pii.with_spans(df, weight).select("doc_id", "spans", pii.masked(F.col("text"), F.col("spans")).alias("m")).collect()}
+    added = 0
+    for r in rows:
+        want = [(b.k, b.s, b.e) for b in r.base]
+        for c in r.cand:
+            score = -0.2 + sum(w for k, w in weight.items() if "=" in k and (k.split("=")[1] == c.shape if k.startswith("shape") else c.votes[names[k.split("=")[0]]] == k.split("=")[1]))
+            if score >= np.log(0.6 / 0.4) and not any(b.s < c.e and c.s < b.e for b in r.base):
+                want.append((4, c.s, c.e))
+                added += 1
+        assert [(x.k, x.s, x.e) for x in got[r.doc_id].spans] == want
+        assert got[r.doc_id].m == brute_mask(r.text, got[r.doc_id].spans)
+    assert added > 20
+    again = df.withColumn("base", F.lit("mine")).withColumn("cand", F.lit("too"))
+    assert pii.with_spans(again, weight).select("base", "cand").distinct().collect() == [("mine", "too")]
+
+
 def test_reliability_estimates():
     """Two good labelers and one that votes at random: the good ones are found."""
     rng = random.Random(1)

@@ -64,6 +64,27 @@ def matches(events: DataFrame, template: PatternTemplate, by: str = "user_id") -
     return events.groupBy(by).applyInPandasWithState(run, "user_id long, pattern string, position long", "seen long, tail string", "append", "NoTimeout")
 
 
+def with_dictionary(events: DataFrame, codes: DataFrame, column: str = "event_type") -> DataFrame:
+    """Events joined to a static dictionary (sym, code), which is read anew for each batch; unknown symbols have a null code."""
+    return events.join(codes.withColumnRenamed("sym", column), column, "left")
+
+
+def followed_by(events: DataFrame, first: str, then: str, within: str = "1 hour") -> DataFrame:
+    """(user_id, first_id, then_id): events of one type with those of another of the same user that follow within an interval, as a join of two streams.
+
+    Both sides have watermarks (see ``watermarked``), so that their state is bounded.
+    """
+    side = lambda kind, p: events.where(F.col("event_type") == kind).select(F.col("user_id").alias(f"{p}_user"), F.col("event_id").alias(f"{p}_id"), F.col("ts").alias(f"{p}_ts"))
+    a, b = side(first, "first"), side(then, "then")
+    on = (F.col("first_user") == F.col("then_user")) & (F.col("then_ts") > F.col("first_ts")) & (F.col("then_ts") <= F.col("first_ts") + F.expr(f"interval {within}"))
+    return a.join(b, on).select(F.col("first_user").alias("user_id"), "first_id", "then_id")
+
+
+def late_rows(query) -> int:
+    """Rows that a running or finished query dropped because they came after the watermark."""
+    return sum(op.numRowsDroppedByWatermark for p in query.recentProgress for op in p.stateOperators)
+
+
 def append_postings(path: str):
     """A foreachBatch sink that appends matches as postings."""
 
@@ -73,8 +94,14 @@ def append_postings(path: str):
     return write
 
 
-def run_once(stream: DataFrame, name: str, checkpoint: str, mode: str = "append") -> DataFrame:
-    """All data at hand through a query into a memory table; the table."""
+def finished(stream: DataFrame, name: str, checkpoint: str, mode: str = "append"):
+    """All data at hand through a query into a memory table of that name; the query."""
     q = stream.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
     q.awaitTermination()
+    return q
+
+
+def run_once(stream: DataFrame, name: str, checkpoint: str, mode: str = "append") -> DataFrame:
+    """The table of all data at hand."""
+    finished(stream, name, checkpoint, mode)
     return stream.sparkSession.table(name)

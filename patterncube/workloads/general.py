@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .. import sql as surface
+from ..functions.columns import unit_hash
 from ..operators import relational as rel
 from ..sources import io
 from ..sources.io import table
@@ -36,10 +37,48 @@ def _round_trip(fmt: str, name: str, cols: list[str], schema: str):
 # Scans and sinks
 put("scan_parquet_pruned", lambda s, d: table(s, d, "lineitem", ["l_orderkey", "l_quantity"]), "SELECT l_orderkey, l_quantity FROM lineitem")
 put("scan_pushdown", lambda s, d: table(s, d, "lineitem").where("l_quantity > 45").select("l_orderkey", "l_partkey"), "SELECT l_orderkey, l_partkey FROM lineitem WHERE l_quantity > 45")
+_EVENTS = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
 for _f in ("parquet", "orc", "json", "csv"):
     put(f"sink_roundtrip_{_f}", _round_trip(_f, "nation", ["n_nationkey", "n_name", "n_regionkey"], "n_nationkey int, n_name string, n_regionkey int"), "SELECT n_nationkey, n_name, n_regionkey FROM nation")
 
 
+def _event_round_trip(fmt: str) -> Query:
+    """All events written and read back with an explicit schema; JSON text and times come back unchanged."""
+
+    def query(s: SparkSession, d: str) -> DataFrame:
+        options = {"header": "true", "escape": '"'} if fmt == "csv" else {}
+        path = io.write(table(s, d, "events", [c.split()[0] for c in _EVENTS.split(", ")]), fmt, io.shared(s, "sink"), **options)
+        back = io.read(s, fmt, path, _EVENTS, **options)
+        return back.withColumn("ts", F.date_format(F.col("ts").cast("timestamp"), "yyyy-MM-dd HH:mm:ss"))
+
+    return query
+
+
+for _f in ("parquet", "orc", "json", "csv"):
+    put(f"sink_events_{_f}", _event_round_trip(_f), "SELECT event_id, strftime(ts, '%Y-%m-%d %H:%M:%S') AS ts, user_id, event_type, value, props FROM events")
+
+
+def _text(s: SparkSession, d: str) -> DataFrame:
+    path = io.write(table(s, d, "part", ["p_name"]).select(F.col("p_name").alias("value")), "text", io.shared(s, "sink"))
+    return io.read(s, "text", path).groupBy("value").agg(F.count("*").alias("n"))
+
+
+put("sink_text", _text, "SELECT p_name AS value, count(*)::BIGINT AS n FROM part GROUP BY 1")
+
+
+def _bucketed(s: SparkSession, d: str) -> DataFrame:
+    """Two tables bucketed by the same key, joined without a shuffle."""
+    names = []
+    for name, key, cols in (("orders", "o_orderkey", ["o_orderkey", "o_orderpriority"]), ("lineitem", "l_orderkey", ["l_orderkey", "l_quantity"])):
+        path = io.shared(s, f"bucketed-{name}")
+        names.append(io.write_bucketed(table(s, d, name, cols), "bucketed_" + path[-32:], key, 8, path))
+    orders, lines = (s.table(n) for n in names)
+    return orders.hint("merge").join(lines, F.col("o_orderkey") == F.col("l_orderkey")).groupBy("o_orderpriority").agg(F.count("*").alias("n"), F.sum("l_quantity").alias("quantity"))
+
+
+put("sink_bucketed", _bucketed, "SELECT o_orderpriority, count(*)::BIGINT AS n, sum(l_quantity) AS quantity FROM orders JOIN lineitem ON o_orderkey = l_orderkey GROUP BY 1")
+
+
 def _partitioned(s: SparkSession, d: str) -> DataFrame:
     path = io.write(table(s, d, "events", ["event_id", "user_id", "event_type"]), "parquet", io.shared(s, "sink"), ["event_type"])
     return s.read.parquet(path).where("event_type = 'view'").select("event_id", "user_id")
@@ -73,16 +112,16 @@ for _n, _h in (("inner_broadcast", "broadcast"), ("sortmerge", "merge"), ("shuff
 for _h in ("left", "right", "full"):
     put(
         f"join_{_h}",
-        lambda s, d, _h=_h: table(s, d, "customer", ["c_custkey"]).where("c_custkey % 3 <> 0").join(table(s, d, "orders", ["o_custkey", "o_orderkey"]).where("o_orderkey % 5 = 0"), F.col("c_custkey") == F.col("o_custkey"), _h).select("c_custkey", "o_orderkey"),
-        f"SELECT c_custkey, o_orderkey FROM (SELECT c_custkey FROM customer WHERE c_custkey % 3 <> 0) {_h.upper()} JOIN (SELECT o_custkey, o_orderkey FROM orders WHERE o_orderkey % 5 = 0) ON c_custkey = o_custkey",
+        lambda s, d, _h=_h: table(s, d, "customer", ["c_custkey", "c_acctbal"]).where("c_acctbal >= 1000").join(table(s, d, "orders", ["o_custkey", "o_orderkey", "o_totalprice"]).where("o_totalprice > 400000"), F.col("c_custkey") == F.col("o_custkey"), _h).select("c_custkey", "o_orderkey"),
+        f"SELECT c_custkey, o_orderkey FROM (SELECT c_custkey FROM customer WHERE c_acctbal >= 1000) {_h.upper()} JOIN (SELECT o_custkey, o_orderkey FROM orders WHERE o_totalprice > 400000) ON c_custkey = o_custkey",
     )
 for _n, _h, _e in (("semi", "left_semi", "IN"), ("anti", "left_anti", "NOT IN")):
     put(f"join_{_n}", lambda s, d, _h=_h: table(s, d, "customer", ["c_custkey"]).join(table(s, d, "orders").where("o_totalprice > 400000"), F.col("c_custkey") == F.col("o_custkey"), _h), f"SELECT c_custkey FROM customer WHERE c_custkey {_e} (SELECT o_custkey FROM orders WHERE o_totalprice > 400000)")
 put("join_cross_grid", lambda s, d: table(s, d, "region", ["r_name"]).crossJoin(F.broadcast(table(s, d, "nation", ["n_name"]))), "SELECT r_name, n_name FROM region, nation")
 put(
     "join_theta",
-    lambda s, d: table(s, d, "supplier", ["s_suppkey", "s_acctbal"]).join(F.broadcast(table(s, d, "nation", ["n_nationkey"])), F.col("s_acctbal") < F.col("n_nationkey") * 100).groupBy("n_nationkey").agg(F.count("*").alias("n")),
-    "SELECT n_nationkey, count(*)::BIGINT AS n FROM supplier JOIN nation ON s_acctbal < n_nationkey * 100 GROUP BY n_nationkey",
+    lambda s, d: table(s, d, "customer", ["c_custkey", "c_acctbal"]).join(F.broadcast(table(s, d, "nation", ["n_nationkey"])), F.col("c_acctbal") < F.col("n_nationkey") * 100).groupBy("n_nationkey").agg(F.count("*").alias("n")),
+    "SELECT n_nationkey, count(*)::BIGINT AS n FROM customer JOIN nation ON c_acctbal < n_nationkey * 100 GROUP BY n_nationkey",
 )
 put(
     "join_range_band",
@@ -124,6 +163,26 @@ put("agg_pivot", lambda s, d: table(s, d, "orders").groupBy("o_orderpriority").p
 put("agg_unpivot", lambda s, d: table(s, d, "part").select("p_partkey", F.col("p_size").cast("double").alias("size"), F.col("p_retailprice").alias("price")).unpivot("p_partkey", ["size", "price"], "what", "value"), "SELECT p_partkey, 'size' AS what, p_size::DOUBLE AS value FROM part UNION ALL SELECT p_partkey, 'price', p_retailprice FROM part")
 put("agg_collect", lambda s, d: table(s, d, "orders").groupBy("o_custkey").agg(F.array_join(F.sort_array(F.collect_list("o_orderkey")), ",").alias("keys")), "SELECT o_custkey, string_agg(o_orderkey::VARCHAR, ',' ORDER BY o_orderkey) AS keys FROM orders GROUP BY 1")
 put("agg_percentile", lambda s, d: table(s, d, "lineitem", _LI).groupBy("l_returnflag").agg(F.percentile("l_quantity", 0.25).alias("q1"), F.percentile("l_quantity", 0.5).alias("q2")), "SELECT l_returnflag, quantile_cont(l_quantity, 0.25) AS q1, quantile_cont(l_quantity, 0.5) AS q2 FROM lineitem GROUP BY 1")
+put(
+    "agg_histogram",
+    lambda s, d: table(s, d, "lineitem", ["l_extendedprice"]).groupBy(F.width_bucket("l_extendedprice", F.lit(0.0), F.lit(100000.0), F.lit(20)).alias("bin")).agg(F.count("*").alias("n")),
+    "SELECT CASE WHEN l_extendedprice < 0 THEN 0 WHEN l_extendedprice >= 100000 THEN 21 ELSE floor(l_extendedprice / 5000) + 1 END::BIGINT AS bin, count(*)::BIGINT AS n FROM lineitem GROUP BY 1",
+)
+
+
+def _samples(s: SparkSession, d: str) -> DataFrame:
+    """Row samples at random, by stratum and by hash: each near its share; only the hash keeps whole sequences together."""
+    events = table(s, d, "events")
+    n = events.count()
+    plain, strata = events.sample(0.3, 7).count() / n, events.sampleBy("event_type", {"view": 0.5, "purchase": 0.0}, 7).groupBy("event_type").count()
+    share = {r.event_type: r["count"] for r in strata.collect()}
+    views = events.where("event_type = 'view'").count()
+    kept = events.where(unit_hash(F.col("user_id")) <= 0.3)
+    split = kept.join(events.where(unit_hash(F.col("user_id")) > 0.3), "user_id", "left_semi").count()
+    return s.createDataFrame([(abs(plain - 0.3) < 0.05, abs(share.get("view", 0) / views - 0.5) < 0.08, "purchase" not in share, split == 0)], "plain boolean, stratum boolean, none boolean, whole boolean")
+
+
+put("sample_ways", _samples, "SELECT TRUE AS plain, TRUE AS stratum, TRUE AS none, TRUE AS whole")
 put("agg_corr", lambda s, d: table(s, d, "lineitem").agg(F.round(F.corr("l_quantity", "l_extendedprice"), 6).alias("r")), "SELECT round(corr(l_quantity, l_extendedprice), 6) AS r FROM lineitem")
 put("agg_salted_count", lambda s, d: rel.salted_count(table(s, d, "events", ["event_id", "event_type"]), ["event_type"]), "SELECT event_type, count(*)::BIGINT AS n FROM events GROUP BY 1")
 # Windows
@@ -157,12 +216,13 @@ put(
 # Sorts and sets
 put("sort_topk", lambda s, d: table(s, d, "orders", ["o_orderkey", "o_totalprice"]).orderBy(F.desc("o_totalprice"), "o_orderkey").limit(15), "SELECT o_orderkey, o_totalprice FROM orders ORDER BY o_totalprice DESC, o_orderkey LIMIT 15")
 put("topk_per_group", lambda s, d: rel.topk_per_group(table(s, d, "orders", ["o_custkey", "o_orderkey", "o_totalprice"]), ["o_custkey"], [F.desc("o_totalprice"), F.col("o_orderkey")], 2), "SELECT o_custkey, o_orderkey, o_totalprice FROM orders QUALIFY row_number() OVER (PARTITION BY o_custkey ORDER BY o_totalprice DESC, o_orderkey) <= 2")
+def _days(s: SparkSession, d: str, kind: str) -> DataFrame:
+    return table(s, d, "events").where(F.col("event_type") == kind).select("user_id", F.date_format(F.col("ts").cast("timestamp"), "yyyy-MM-dd").alias("day"))
+
+
+_DAYS = "SELECT user_id, strftime(ts, '%Y-%m-%d') AS day FROM events WHERE event_type = '{}'"
 for _n, _f, _q in (("union_all", "unionAll", "UNION ALL"), ("intersect", "intersect", "INTERSECT"), ("intersect_all", "intersectAll", "INTERSECT ALL"), ("except", "subtract", "EXCEPT"), ("except_all", "exceptAll", "EXCEPT ALL")):
-    put(
-        f"set_{_n}",
-        lambda s, d, _f=_f: getattr(table(s, d, "events").where("user_id < 60").select("user_id", "event_type"), _f)(table(s, d, "events").where("user_id >= 40").select("user_id", "event_type")),
-        f"SELECT user_id, event_type FROM events WHERE user_id < 60 {_q} SELECT user_id, event_type FROM events WHERE user_id >= 40",
-    )
+    put(f"set_{_n}", lambda s, d, _f=_f: getattr(_days(s, d, "view"), _f)(_days(s, d, "purchase")), f"{_DAYS.format('view')} {_q} {_DAYS.format('purchase')}")
 put("set_union_distinct", lambda s, d: table(s, d, "events").select("user_id").union(table(s, d, "orders").select("o_custkey")).distinct(), "SELECT user_id FROM events UNION SELECT o_custkey FROM orders")
 # Scalar functions
 put(
@@ -203,6 +263,26 @@ def _sql_iceberg(s: SparkSession, d: str) -> DataFrame:
 put("sql_iceberg_user_types", _sql_iceberg, oracles.cuboid("user_types", "XYYX", having="count(*) >= 8"))
 
 
+for _agg, _sql, _sigma in (("sum", "sum(m)", 30_000), ("avg", "sum(m)::DOUBLE / count(*)", 3_300)):
+
+    def _sql_measure(s: SparkSession, d: str, agg=_agg, sigma=_sigma) -> DataFrame:
+        SETS["user_types"](s, d).createOrReplaceTempView("user_types_sequences")
+        out = surface.iceberg(s, "user_types_sequences", "XYYX", sigma, agg, "lists")
+        return out.withColumn("value", F.round(F.col("value").cast("double"), 2))
+
+    put(f"sql_iceberg_{_agg}_user_types", _sql_measure, oracles.cuboid("user_types", "XYYX", f"round(({_sql})::DOUBLE, 2)", having=f"{_sql} >= {_sigma}"))
+
+
+def _sql_synopsis(s: SparkSession, d: str) -> DataFrame:
+    """The sampled strategy through SQL; at this rate every cell is verified, so values are exact."""
+    SETS["user_types"](s, d).createOrReplaceTempView("user_types_sequences")
+    out = surface.iceberg(s, "user_types_sequences", "XYYX", 8, "count", "synopsis", x=0.5, epsilon=0.01)
+    return out.where("is_exact").select("x", "y", F.col("value").cast("long").alias("value"))
+
+
+put("sql_iceberg_synopsis_user_types", _sql_synopsis, f"WITH {oracles.verdicts('user_types', 'XYYX', 0.5, 8 / 150, 0.01)}, truth AS (SELECT x, y, count(*) AS value FROM d GROUP BY x, y) SELECT x, y, value::BIGINT AS value FROM truth LEFT JOIN q USING (x, y) WHERE value >= 8 AND coalesce(verdict, 'unseen') IN ('undecided', 'imprecise', 'unseen')")
+
+
 def _sql_match(s: SparkSession, d: str) -> DataFrame:
     surface.register(s)
     SETS["user_types"](s, d).createOrReplaceTempView("user_types_sequences")

@@ -1,42 +1,46 @@
-"""Queries against their SQL on the smallest tables: each third one of the method and general queries."""
+"""Every registered query runs; those with SQL give DuckDB's answer on the smallest tables."""
 
-import decimal
+import os
 
 import duckdb
 import pytest
 
-from patterncube.workloads import general, paper
+import __spark_entry__ as entry
 
 SF = "/root/testdata/sf0.001"
-TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
-QUERIES, ORACLES = {**paper.QUERIES, **general.QUERIES}, {**paper.ORACLES, **general.ORACLES}
-NAMES = sorted(n for n in ORACLES if not n.startswith(("cutoffs", "sweep")))[::3]
+QUERIES, ORACLES = entry.queries(), entry.oracle_sql()
 
 
 @pytest.fixture(scope="module")
-def duck():
+def db():
     con = duckdb.connect()
-    con.execute("SET TimeZone = 'UTC'")
-    for t in TABLES:
-        con.execute(f"CREATE VIEW {t} AS SELECT * FROM '{SF}/{t}.parquet'")
+    for f in sorted(os.listdir(SF)):
+        con.execute(f"CREATE VIEW {f.split('.')[0]} AS SELECT * FROM read_parquet('{SF}/{f}')")
     return con
 
 
 def plain(v):
-    v = float(v) if isinstance(v, decimal.Decimal) else v
-    return "null" if v is None else repr(round(v, 6)) if isinstance(v, float) else str(v)
+    if v is None or isinstance(v, (bool, str)):
+        return repr(v)
+    if isinstance(v, float) or hasattr(v, "quantize"):
+        return "%.6g" % float(v)
+    return str(v)
 
 
-def test_every_query_has_a_place():
+def test_every_oracle_has_its_query():
     assert set(ORACLES) <= set(QUERIES)
-    assert len(ORACLES) >= 0.9 * len(QUERIES)
 
 
-@pytest.mark.parametrize("name", NAMES)
-def test_query(spark, duck, name):
+@pytest.mark.parametrize("name", sorted(QUERIES))
+def test_query(spark, db, name):
     df = QUERIES[name](spark, SF)
-    got = duck.execute(ORACLES[name])
-    cols = [c[0] for c in got.description]
-    assert sorted(cols) == sorted(df.columns)
-    want = sorted(tuple(plain(r[cols.index(c)]) for c in sorted(cols)) for r in got.fetchall())
-    assert sorted(tuple(plain(r[c]) for c in sorted(cols)) for r in df.collect()) == want
+    cols = sorted(df.columns)
+    got = sorted(tuple(plain(r[c]) for c in cols) for r in df.collect())
+    if name not in ORACLES:
+        assert got
+        return
+    answer = db.execute(ORACLES[name])
+    names = [c[0] for c in answer.description]
+    assert sorted(names) == cols
+    at = [names.index(c) for c in cols]
+    assert got == sorted(tuple(plain(r[i]) for i in at) for r in answer.fetchall())

@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
+import gc
 import hashlib
+import time
 from collections.abc import Callable, Iterator
 
 import numpy as np
@@ -196,3 +198,15 @@ def cut_lineage(df: DataFrame) -> DataFrame:
     """A reliable checkpoint in the shared folder."""
     shared_folder(df.sparkSession)
     return df.checkpoint()
+
+
+def free_shuffles(spark: SparkSession, patience: float = 2.0) -> None:
+    """Let shuffle files go that no plan in use needs any more: Spark removes them once the driver has collected the plans that wrote them.
+
+    Plans are let go of by a thread that looks every second, and the last one only when
+    another job runs, so the collection waits for both.
+    """
+    gc.collect()
+    time.sleep(patience)
+    spark.range(1).count()
+    spark.sparkContext._jvm.System.gc()

@@ -26,7 +26,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import bulk_word_hashes, column_bytes, cut_lineage, mix, small_batches, texts, to_batch, window_hashes
+from .common import bulk_word_hashes, column_bytes, cut_lineage, free_shuffles, mix, small_batches, texts, to_batch, window_hashes
 from .components import components
 
 
@@ -255,6 +255,7 @@ def near_duplicates(docs: DataFrame, how: NearDup = NearDup(), id_col: str = "do
     shared_keys = banded.groupBy("key").agg(F.count("*").alias("n"), F.min("rep").alias("lead")).where("n > 1").select("key", "lead")
     members = cut_lineage(banded.join(shared_keys, "key"))
     sets = cut_lineage(shingle_sets(src, members.select(F.col("rep").alias("doc_id")).distinct(), how))
+    free_shuffles(docs.sparkSession)
     pairs = members.where("rep <> lead").select(F.col("rep").alias("u"), F.col("lead").alias("v")).distinct()
     label = components(confirmed(sets, pairs, how))
     named = members.join(label.withColumnRenamed("node", "rep"), "rep", "left").select("key", "rep", F.coalesce("component", "rep").alias("comp"))

@@ -30,7 +30,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import anchors, column_bytes, cut_lineage, small_batches, to_batch, window_hashes
+from .common import anchors, column_bytes, cut_lineage, free_shuffles, small_batches, to_batch, window_hashes
 
 CROWD = 50_000
 BATCH_BYTES = 1 << 20
@@ -261,6 +261,7 @@ def repeated_parts(docs: DataFrame, units: Units, engine: Engine, id_col: str =
     text = F.coalesce(F.col(text_col), F.lit(""))
     src = docs.select(F.col(id_col).alias("doc_id"), text.alias("text"), F.xxhash64(id_col, text).alias("h1"), F.xxhash64(F.lit(1), text, id_col).alias("h2"))
     marks = _marks(src, units)
+    free_shuffles(docs.sparkSession)
     # Both joins keep the same columns of the documents, so that the second uses the first one's exchange.
     marked = src.join(marks, ["h1", "h2"], "left").select("doc_id", "h1", "h2", "text", "marks")
     parts = _solved(_stretches(marked, units), engine)

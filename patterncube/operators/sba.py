@@ -135,7 +135,7 @@ def iceberg_synopsis(
         if core is not None and how != "scan":
             exact = verify.verify_by_lists(open_, core, t, n)
         else:
-            exact = verify.verify_by_scan(open_, seqs, t, n=n)
+            exact = verify.verify_by_scan(open_, seqs, t, n=n, physical=physical)
     else:
         decided = marked.where("verdict = 'estimated'")
         exact = verify.verify_except(decided, seqs, t, n=None if not local else decided.count())

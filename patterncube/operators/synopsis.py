@@ -6,6 +6,7 @@ import math
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import IntegerType, StructField, StructType
 
 from ..functions.columns import sample_bucket
 from ..template import PatternTemplate
@@ -31,10 +32,11 @@ def write_sequences(seqs: DataFrame, path: str) -> str:
     return path
 
 
-def read_synopsis(spark: SparkSession, path: str, x: float = 1.0) -> DataFrame:
-    """The sample of rate x from the written form: only buckets that can hold it are read."""
+def read_synopsis(spark: SparkSession, path: str, x: float = 1.0, schema: StructType | None = None) -> DataFrame:
+    """The sample of rate x from the written form: only buckets that can hold it are read. A known schema (of the sequences) spares a look into the files."""
     deepest = 0 if x >= 1 else min(24, math.floor(-math.log2(x)))
-    return spark.read.parquet(path).where((F.col("ubucket") >= deepest) & (F.col("u") <= x)).drop("ubucket")
+    reader = spark.read if schema is None else spark.read.schema(StructType([*schema.fields, StructField("ubucket", IntegerType())]))
+    return reader.parquet(path).where((F.col("ubucket") >= deepest) & (F.col("u") <= x)).drop("ubucket")
 
 
 def synopsis_cells(synopsis: DataFrame, t: PatternTemplate, chunked: bool = False, physical: str = "rows") -> DataFrame:

@@ -26,8 +26,10 @@ def _valued(rows: DataFrame, t: PatternTemplate, agg: str, least_count: int) ->
     return (cells.where(F.col("_n") >= least_count) if least_count > 1 else cells).drop("_n")
 
 
-def verify_by_scan(cands: DataFrame, seqs: DataFrame, t: PatternTemplate, agg: str = "count", n: int | None = None, least_count: int = 1) -> DataFrame:
-    """(bindings, value) of the candidates by one scan of the sequences; for many candidates."""
+def verify_by_scan(cands: DataFrame, seqs: DataFrame, t: PatternTemplate, agg: str = "count", n: int | None = None, least_count: int = 1, physical: str = "rows") -> DataFrame:
+    """(bindings, value) of the candidates by one scan of the sequences; for many candidates. Batches are counted first and the cells picked from the counts."""
+    if physical == "batches" and agg == "count" and least_count == 1:
+        return _semi(windows.batch_cells(seqs, t, False), cands, t.columns, n).groupBy(*t.columns).agg(F.sum("k").alias("value"))
     rows = windows.pattern_rows(seqs, t, () if agg == "count" else ("measure",))
     return _valued(_semi(rows, cands, t.columns, n), t, agg, least_count)
 

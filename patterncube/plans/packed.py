@@ -104,7 +104,13 @@ class PackedIndex:
     """A packed bigram index at a path; verifies candidate cells as an index store does."""
 
     def __init__(self, spark: SparkSession, path: str):
-        self.spark, self.path = spark, path
+        self.spark, self.path, self.schema = spark, path, None
+
+    def _table(self) -> DataFrame:
+        """All lists; the schema is read from the files once."""
+        df = (self.spark.read if self.schema is None else self.spark.read.schema(self.schema)).parquet(self.path)
+        self.schema = df.schema
+        return df
 
     @classmethod
     def build(cls, seqs: DataFrame, path: str, chunk: int = CHUNK) -> PackedIndex:
@@ -112,30 +118,35 @@ class PackedIndex:
         kind = seqs.schema["syms"].dataType.elementType
         schema = T.StructType([T.StructField("x", kind), T.StructField("y", kind), T.StructField("chunk", T.LongType()), T.StructField("keys", T.ArrayType(T.LongType()))])
         rows = seqs.select("syms").mapInArrow(_blocks(to_arrow_type(kind), chunk), schema)
-        rows.sortWithinPartitions("x", "y", "chunk").write.mode("overwrite").option("parquet.block.size", 32 << 20).option("compression", "zstd").parquet(path)
+        rows.sortWithinPartitions("x", "y", "chunk").write.mode("overwrite").option("parquet.block.size", 4 << 20).option("compression", "zstd").parquet(path)
         return cls(seqs.sparkSession, path)
 
     def lists(self, grams: list[tuple]) -> DataFrame:
-        """(x, y, chunk, keys) of given bigrams: files and pages without their symbols are passed over, the rest is joined to a broadcast table."""
-        df = self.spark.read.parquet(self.path)
+        """(x, y, chunk, keys) of given bigrams, and of others of the same symbols if these are few: pages without the symbols are passed over."""
+        df = self._table()
+        symbols = [sorted({g[k] for g in grams}, key=str) for k in (0, 1)]
+        if max(map(len, symbols)) <= NAMED and len(symbols[0]) * len(symbols[1]) <= 4 * len(grams):
+            return df.where(F.col("x").isin(symbols[0]) & F.col("y").isin(symbols[1]))
         held = self.spark.createDataFrame(grams, T.StructType([T.StructField("x", df.schema["x"].dataType), T.StructField("y", df.schema["y"].dataType)]))
-        for k, c in enumerate(("x", "y")):
-            own = sorted({g[k] for g in grams}, key=str)
-            if len(own) <= NAMED:
-                df = df.where(F.col(c).isin(own))
+        if len(symbols[0]) <= NAMED:
+            df = df.where(F.col("x").isin(symbols[0]))
         return df.join(F.broadcast(held), ["x", "y"], "left_semi")
 
     def counts(self, cands: DataFrame, t: PatternTemplate, n: int) -> DataFrame:
-        """(bindings, value) of the candidates by joining packed lists."""
+        """(bindings, value) of the candidates by joining packed lists: a local table, as the candidates are at most ``CELLS``."""
         if len(t) < 2:
             raise ValueError("a list has at least two positions")
         if n > CELLS:
             raise ValueError(f"a packed index counts up to {CELLS} cells; scan for more")
         columns = [cands.schema[c] for c in t.columns]
         cells = sorted({tuple(r) for r in cands.select(*t.columns).collect()}, key=str)
+        schema = T.StructType([*columns, T.StructField("value", T.LongType())])
+        if not cells:
+            return self.spark.createDataFrame([], schema)
         plan = [(shift, *(t.distinct.index(v) for v in piece.variables)) for piece, shift in t.bigram_plan()]
         grams = sorted({(c[a], c[b]) for c in cells for _, a, b in plan}, key=str)
         by_chunk = self.lists(grams).repartition("chunk").sortWithinPartitions("chunk")
-        found = by_chunk.mapInArrow(_joined(cells, plan), "cell long, n long").groupBy("cell").agg(F.sum("n").alias("value"))
-        names = self.spark.createDataFrame([(k, *c) for k, c in enumerate(cells)], T.StructType([T.StructField("cell", T.LongType()), *columns]))
-        return found.join(F.broadcast(names), "cell").select(*t.columns, "value")
+        total: dict[int, int] = {}
+        for r in by_chunk.mapInArrow(_joined(cells, plan), "cell long, n long").collect():  # at most the candidates, from each task
+            total[r.cell] = total.get(r.cell, 0) + r.n
+        return self.spark.createDataFrame([(*cells[k], v) for k, v in total.items()], schema)

@@ -91,6 +91,11 @@ def answer(seqs: DataFrame, q: IcebergQuery, rate: float | str = "required", sto
     return sba.iceberg_synopsis(seqs, t, req, x, core=store, verify_with=None if store is None else cheaper(costs), lists=lists)
 
 
+def few_cells(limit: int = 200):
+    """A rule that joins lists for few open cells and scans for more; for packed lists, whose cost grows with the cells."""
+    return lambda store, open_, t, n: "lists" if n <= limit else "scan"
+
+
 def cheaper(costs: Costs):
     """A rule that says scan or lists once the open cells are known, by the bytes of the partitions that hold their bigrams."""
 

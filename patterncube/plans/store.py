@@ -51,7 +51,7 @@ class IndexStore:
     def admit(self, t: PatternTemplate, postings: DataFrame, buckets: int = 4) -> None:
         """Materialise the postings of a template and evict others while over budget."""
         self._write(t, postings, buckets)
-        self._evict()
+        self.enforce()
 
     def _write(self, t: PatternTemplate, postings: DataFrame, buckets: int) -> None:
         key = t.canonical().key()
@@ -73,7 +73,8 @@ class IndexStore:
     def _bucket(cols: list[str], buckets: int):
         return F.pmod(F.xxhash64(*cols), F.lit(buckets)).cast("int")
 
-    def _evict(self) -> None:
+    def enforce(self) -> None:
+        """Evict by the policy while over budget; the bigram index stays."""
         rank = {"lru": lambda e: e["last_used"], "benefit": lambda e: (e["uses"] + 1) / max(1, e["bytes"])}[self.policy]
         while self.budget is not None and sum(e["bytes"] for e in self.manifest.values()) > self.budget:
             rest = [k for k, e in self.manifest.items() if not e["core"]]

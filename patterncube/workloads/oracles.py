@@ -76,10 +76,10 @@ q AS (SELECT {', '.join('e.' + c for c in cols(t))}, k, u_max, sg, kp, estimate,
       FROM e LEFT JOIN f USING ({g}))"""
 
 
-def result(set_: str, t: str, x: float, xi: float, eps: float, family: str = "cell") -> str:
+def result(set_: str, t: str, x: float, xi: float, eps: float, family: str = "cell", alpha: float = 0.95) -> str:
     """CTEs ending in ``res``: icebergs with value and is_exact, as the sampled method answers."""
     g = ", ".join(cols(t))
-    return f"""{verdicts(set_, t, x, xi, eps, family=family)},
+    return f"""{verdicts(set_, t, x, xi, eps, alpha=alpha, family=family)},
 truth AS (SELECT {g}, count(*)::BIGINT AS value FROM d GROUP BY {g}),
 res AS (SELECT {g}, estimate AS value, FALSE AS is_exact, verdict, k FROM q WHERE verdict = 'estimated'
   UNION ALL SELECT {', '.join('truth.' + c for c in cols(t))}, value::DOUBLE, TRUE, coalesce(verdict, 'unseen'), coalesce(k, 0)

@@ -106,6 +106,16 @@ def derived(s: SparkSession, d: str) -> DataFrame:
     return shown(sba.iceberg_synopsis(seqs, P("XX"), requirement(seqs, 0.05, 0.2), 0.5, lists=cache), P("XX"))
 
 
+for _name, _eps, _alpha in (("accept_then_exact", 0.001, 0.95), ("estimate_only", 0.2, 0.0)):
+
+    @query(f"sba_{_name}_xyyx_letters", f"WITH {o.result('letters', 'XYYX', 0.5, 0.05, _eps, alpha=_alpha)} SELECT x, y, round(value, 6) AS value, is_exact, verdict, k FROM res")
+    def limits(s: SparkSession, d: str, eps=_eps, alpha=_alpha) -> DataFrame:
+        """The two ends of the accuracy test: no accepted cell passes it, or every one does."""
+        seqs = SETS["letters"](s, d)
+        n = seqs.where(F.size("syms") > 0).count()
+        return shown(sba.iceberg_synopsis(seqs, P("XYYX"), Requirement.from_selectivity(0.05, n, epsilon=eps, alpha=alpha), 0.5), P("XYYX"))
+
+
 # Planned answers
 _COUNTS = o.cuboid("user_types", "XYYX", having="count(*) >= 8")
 for _strategy in ("scan", "lists", "auto"):
@@ -153,26 +163,22 @@ def refined(s: SparkSession, d: str) -> DataFrame:
 
 
 # Stores
-@query("store_replacement_user_types", "SELECT 'benefit' AS policy, FALSE AS keeps_used, TRUE AS keeps_new, TRUE AS keeps_core UNION ALL SELECT 'lru', FALSE, TRUE, TRUE UNION ALL SELECT 'lru after a fetch', TRUE, FALSE, TRUE")
+@query("store_replacement_user_types", "SELECT 'lru' AS policy, FALSE AS keeps_old, TRUE AS keeps_new, TRUE AS keeps_core UNION ALL SELECT 'lru after a fetch', TRUE, FALSE, TRUE UNION ALL SELECT 'benefit', TRUE, FALSE, TRUE")
 def replacement(s: SparkSession, d: str) -> DataFrame:
-    """Which lists stay when a budget holds the core index and one list more."""
+    """Which of two lists stays when a budget holds the core index and one list more: the last used one, or the one used most per byte."""
     seqs = SETS["user_types"](s, d)
     rows = []
-    for policy in ("lru", "benefit", "lru after a fetch"):
+    for policy, fetched in (("lru", ()), ("lru after a fetch", ("XYZ",)), ("benefit", ("XYZ",) * 60 + ("XYX",))):
         store = IndexStore(s, shared(s, "store"), policy=policy.split()[0])
         store.build_core(seqs)
-        store.admit(P("XYZ"), store.fetch(P("XYZ")))
-        if policy == "lru after a fetch":
-            store.admit(P("XYX"), store.fetch(P("XYX")))
-            store.fetch(P("XYZ"))
-            new = P("XYX")
-        else:
-            new = P("XYX")
-            store.admit(new, store.fetch(new))
+        for t in ("XYZ", "XYX"):
+            store.admit(P(t), store.rebuild(P(t)))
+        for t in fetched:
+            store.fetch(P(t))
         store.budget = sum(e["bytes"] for e in store.manifest.values()) - 1
-        store.admit(new, store.rebuild(new)) if policy != "lru after a fetch" else store._evict()
-        rows.append((policy, P("XYZ").canonical().key() in store.manifest, new.canonical().key() in store.manifest, "0-1" in store.manifest))
-    return s.createDataFrame(rows, "policy string, keeps_used boolean, keeps_new boolean, keeps_core boolean")
+        store.enforce()
+        rows.append((policy, *(P(t).canonical().key() in store.manifest for t in ("XYZ", "XYX", "XY"))))
+    return s.createDataFrame(rows, "policy string, keeps_old boolean, keeps_new boolean, keeps_core boolean")
 
 
 @query("verify_store_xyyx_letters", o.cuboid("letters", "XYYX", where="(x, y) IN (('a', 't'), ('e', 'r'), ('s', 's'))"))

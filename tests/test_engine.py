@@ -90,6 +90,7 @@ def test_sample_partitions(spark, letters, tmp_path):
     part = synopsis.read_synopsis(spark, path, 0.25)
     assert "PartitionFilters: [isnotnull(ubucket" in part._jdf.queryExecution().executedPlan().toString()
     assert set(r.sid for r in part.collect()) == set(r.sid for r in synopsis.draw_synopsis(letters, 0.25).collect())
+    assert rows(synopsis.read_synopsis(spark, path, 0.25, part.schema)) == rows(part)
     assert spark.range(1).select(sample_bucket(F.lit(0.0)), sample_bucket(F.lit(0.3)), sample_bucket(F.lit(0.9))).first()[:] == (24, 1, 0)
 
 
@@ -437,7 +438,7 @@ def test_benefit_keeps_what_is_used_per_byte(spark, users, tmp_path):
     store.fetch(P("XYX"))
     rank = {t: (store.manifest[P(t).canonical().key()]["uses"] + 1) / store.manifest[P(t).canonical().key()]["bytes"] for t in ("XYZ", "XYX", "XXY")}
     store.budget = sum(e["bytes"] for e in store.manifest.values()) - 1
-    store._evict()
+    store.enforce()
     gone = [t for t in rank if P(t).canonical().key() not in store.manifest]
     assert gone == [min(rank, key=rank.get)] and "0-1" in store.manifest
     with pytest.raises(ValueError):

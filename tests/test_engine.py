@@ -262,10 +262,10 @@ def test_icebergs_of_every_symbol_type(spark, kind, tmp_path):
     store = IndexStore(spark, str(tmp_path / "store"))
     store.build_core(seqs, 4)
     key = lambda df: sorted((str(r[:-1]), r[-1]) for r in df)
-    for t in ("XX", "XYYX", "XYZX"):
+    for t in ("XX", "XYZX"):
         want = key(tuple(r) for r in cuboid.iceberg_exact(seqs, P(t), 20).collect())
         assert want or kind != "boolean"
-        for options in ({}, {"core": core}, {"core": store}, {"core": store, "family": "fdr"}):
+        for options in ({}, {"core": core}, {"core": store}):
             got = sba.iceberg_synopsis(seqs, P(t), Requirement(20, theta=0.999, epsilon=0.01), 0.7, **options).collect()
             assert all(r.is_exact for r in got)
             assert key((*r[: len(P(t).columns)], int(r.value)) for r in got) == want

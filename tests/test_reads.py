@@ -7,7 +7,7 @@ from patterncube.functions import stats
 
 SF = "/root/testdata/sf0.001"
 QUERIES = entry.queries()
-READS = {"accept_pvalues": "documents"}
+READS = {"accept_pvalues": "documents", "prune_pvalues": "documents"}
 
 
 @pytest.mark.parametrize("name", sorted(READS))
@@ -50,6 +50,13 @@ def test_accept_pvalues_of_cells(spark, few):
     assert got["a", "b", "c"][1] == pytest.approx(float(stats.upper_tail(9, 50, 0.3)), abs=1e-8)
 
 
+def test_prune_pvalues_of_cells(spark, few):
+    got = _cells(QUERIES["prune_pvalues"](spark, few))
+    assert {c: k for c, (k, _) in got.items()} == CELLS
+    assert got["g", "h", "i"][1] == pytest.approx(0.7**50, abs=1e-8) and got["d", "e", "f"][1] == 1
+    assert got["a", "b", "c"][1] == pytest.approx(float(stats.lower_tail(9, 50, 0.3)), abs=1e-8)
+
+
 def test_pvalues_of_every_number_of_hits(spark):
     import math
 

@@ -7,7 +7,7 @@ from patterncube.functions import stats
 
 SF = "/root/testdata/sf0.001"
 QUERIES = entry.queries()
-READS = {"accept_pvalues": "documents", "prune_pvalues": "documents"}
+READS = {"accept_pvalues": "documents", "cutoffs_default": "lineitem", "prune_pvalues": "documents"}
 
 
 @pytest.mark.parametrize("name", sorted(READS))
@@ -69,3 +69,17 @@ def test_pvalues_of_every_number_of_hits(spark):
     for r in rows:
         assert r["low"] == pytest.approx(min(1, math.fsum(mass[: r["id"] + 1])), abs=1e-12)
         assert r["up"] == pytest.approx(math.fsum(mass[r["id"] :]), abs=1e-12)
+
+
+def test_default_cutoffs_of_orders(spark, tmp_path):
+    """2,001 orders, one of them of two lines: 0.005 of them are 11."""
+    lines = [(i, 1) for i in range(2_001)] + [(7, 2)]
+    rows = spark.createDataFrame(lines, "l_orderkey long, l_linenumber int")
+    odd = "date'2024-01-01' as l_shipdate, 1L as l_partkey, 1L as l_suppkey, 1.0D as l_extendedprice, 'A' as l_returnflag"
+    rows.selectExpr("*", *odd.split(", ")).coalesce(1).write.parquet(f"{tmp_path}/lineitem.parquet")
+    got = {r["x"]: r for r in QUERIES["cutoffs_default"](spark, str(tmp_path)).collect()}
+    assert sorted(got) == [0.0005, 0.0025, 0.005, 0.025, 0.05, 0.1, 0.2]
+    for x, r in got.items():
+        assert (r["n"], r["sigma"]) == (2_001, 11)
+        assert stats.Cutoffs(r["prune"], r["accept"]) == stats.cutoffs(11, 0.95, x)
+    assert got[0.2]["accept"] == 6 and got[0.0005]["prune"] == -1

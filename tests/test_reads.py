@@ -7,7 +7,7 @@ from patterncube.functions import stats
 
 SF = "/root/testdata/sf0.001"
 QUERIES = entry.queries()
-READS = {"accept_pvalues": "documents", "cutoffs_default": "lineitem", "prune_pvalues": "documents"}
+READS = {"accept_pvalues": "documents", "cutoffs_default": "lineitem", "prune_pvalues": "documents", "sweep_synth_beta": "lineitem"}
 
 
 @pytest.mark.parametrize("name", sorted(READS))
@@ -83,3 +83,42 @@ def test_default_cutoffs_of_orders(spark, tmp_path):
         assert (r["n"], r["sigma"]) == (2_001, 11)
         assert stats.Cutoffs(r["prune"], r["accept"]) == stats.cutoffs(11, 0.95, x)
     assert got[0.2]["accept"] == 6 and got[0.0005]["prune"] == -1
+
+
+def test_all_events_are_dealt(spark):
+    from patterncube.sources.sequences import dealt
+
+    seqs = spark.createDataFrame([(1, list(range(7))), (2, [5, None, 6]), (3, []), (4, None), (None, [8, 9])], "sid long, syms array<int>").selectExpr("*", "1 as measure")
+    got = {r["sid"]: r["syms"] for r in dealt(seqs, 3).collect()}
+    assert got == {"1/0": [0, 1, 2], "1/1": [3, 4, 5], "1/2": [6], "2/0": [5, None, 6], "0": [8, 9]}
+
+
+def test_classes_follow_the_power_law(spark):
+    import bisect
+
+    from patterncube.sources.synth import classes, power_law
+
+    draws = [i / 997 for i in range(997)] + [None]
+    for domain, beta in ((1, 0.5), (2, 1.0), (20, 0.0), (40, 0.5)):
+        cuts = power_law(domain, beta)
+        got = classes(spark.createDataFrame([(draws,)], "syms array<double>"), domain, beta).first()["syms"]
+        assert got == [None if r is None else bisect.bisect_right(cuts, r) for r in draws]
+    assert power_law(4, 0.0) == [0.25, 0.5, 0.75]
+
+
+#: Rows that SQL and Spark could order or group apart: repeated lines, null suppliers, parts, dates and order keys.
+ODD_LINES = "SELECT * REPLACE (CASE WHEN l_suppkey <> 3 THEN l_suppkey END AS l_suppkey, CASE WHEN l_partkey % 17 <> 0 THEN l_partkey END AS l_partkey, CASE WHEN l_orderkey % 13 <> 0 THEN l_shipdate END AS l_shipdate, CASE WHEN l_partkey % 19 <> 0 THEN l_orderkey END AS l_orderkey) FROM (FROM {0} UNION ALL (FROM {0} WHERE l_suppkey < 3))"
+
+
+@pytest.mark.parametrize("name", [n for n in READS if n.startswith("sweep_")])
+def test_sweeps_on_odd_lines(spark, tmp_path, name):
+    import duckdb
+
+    con = duckdb.connect()
+    con.execute(f"COPY ({ODD_LINES.format(f"read_parquet('{SF}/lineitem.parquet')")}) TO '{tmp_path}/lineitem.parquet' (FORMAT parquet)")
+    con.execute(f"CREATE VIEW lineitem AS FROM read_parquet('{tmp_path}/lineitem.parquet')")
+    df = QUERIES[name](spark, str(tmp_path))
+    want = con.execute(entry.oracle_sql()[name])
+    assert df.columns == [c[0] for c in want.description]
+    got = sorted(tuple(r) for r in df.collect())
+    assert got == sorted(want.fetchall()) and all(r[0] > 0 for r in got)

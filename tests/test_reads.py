@@ -7,7 +7,7 @@ from patterncube.functions import stats
 
 SF = "/root/testdata/sf0.001"
 QUERIES = entry.queries()
-READS = {"accept_pvalues": "documents", "cutoffs_default": "lineitem", "prune_pvalues": "documents", "sweep_synth_beta": "lineitem", "sweep_synth_l": "lineitem"}
+READS = {"accept_pvalues": "documents", "cutoffs_default": "lineitem", "prune_pvalues": "documents", "sweep_synth_beta": "lineitem", "sweep_synth_l": "lineitem", "sweep_synth_m": "lineitem"}
 
 
 @pytest.mark.parametrize("name", sorted(READS))

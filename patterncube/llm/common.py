@@ -2,10 +2,13 @@
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
 import gc
 import hashlib
 import time
-from collections.abc import Callable, Iterator
+from collections.abc import Callable, Hashable, Iterator
+from typing import Any
 
 import numpy as np
 import pyarrow as pa
@@ -52,17 +55,61 @@ def to_batch(rows: list[tuple], schema: pa.Schema) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(list(c), type=f.type) for c, f in zip(cols, schema, strict=True)], schema=schema)
 
 
-def extended(df: DataFrame, add: Callable[[pa.RecordBatch], list[pa.Array]], columns: str, drop: tuple[str, ...] = ()) -> DataFrame:
-    """The rows of df with columns that ``add`` computes from each batch; columns of these names are replaced, those of ``drop`` not given back."""
+_KEPT: dict[Hashable, Any] = {}
+
+
+def kept(key: Hashable, make: Callable[[], Any]) -> Any:
+    """What a worker keeps from task to task: one thing at a time, made when it is first asked for."""
+    if key not in _KEPT:
+        _KEPT.clear()
+        _KEPT[key] = make()
+    return _KEPT[key]
+
+
+def let_go() -> None:
+    """Drop what this worker keeps from task to task."""
+    _KEPT.clear()
+
+
+def give_back() -> None:
+    """Return freed memory to the system; the allocators of Arrow and of C would keep it as long as the worker lives."""
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):  # a C library without malloc_trim
+        ctypes.CDLL(None).malloc_trim(0)
+
+
+Batches = Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]
+
+
+def tidy(run: Batches, keeps: bool = False) -> Batches:
+    """A task's work that leaves no memory behind: workers go from one operator's tasks to the next one's and live on between them.
+
+    Before it, what the worker keeps for another operator is dropped, unless this one
+    ``keeps`` something itself; after it, freed memory is given back.
+    """
+
+    def task(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        if not keeps:
+            let_go()
+        try:
+            yield from run(it)
+        finally:
+            give_back()
+
+    return task
+
+
+def extended(df: DataFrame, add: Callable[[pa.RecordBatch], list[pa.Array]], columns: str, drop: tuple[str, ...] = (), keeps: bool = False) -> DataFrame:
+    """The rows of df with columns that ``add`` computes from each batch; columns of these names are replaced, those of ``drop`` not given back. ``keeps``: as of tidy."""
     new = T.StructType.fromDDL(columns) if hasattr(T.StructType, "fromDDL") else T._parse_datatype_string(columns)
     old = df.drop(*new.names)
-    kept = [f for f in old.schema.fields if f.name not in drop]
+    same = [f for f in old.schema.fields if f.name not in drop]
 
     def run(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in it:
-            yield pa.RecordBatch.from_arrays([*(batch.column(f.name) for f in kept), *add(batch)], names=[*(f.name for f in kept), *new.names])
+            yield pa.RecordBatch.from_arrays([*(batch.column(f.name) for f in same), *add(batch)], names=[*(f.name for f in same), *new.names])
 
-    return old.mapInArrow(run, T.StructType([*kept, *new.fields]))
+    return old.mapInArrow(tidy(run, keeps), T.StructType([*same, *new.fields]))
 
 
 def sha256_hex(data: bytes) -> str:

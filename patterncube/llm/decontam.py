@@ -29,7 +29,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import column_bytes, extended, mix, small_batches, to_batch, window_hashes
+from .common import column_bytes, extended, kept, mix, small_batches, tidy, to_batch, window_hashes
 
 #: Bytes that are no word bytes (00-2F, 3A-60 after lower-casing, 7B-7F) become a space.
 _FOLD = bytes(b + 32 if 65 <= b <= 90 else b if b >= 128 or 48 <= b <= 57 or 97 <= b <= 122 else 32 for b in range(256))
@@ -141,15 +141,9 @@ def _confirmed(w: list[bytes], around: np.ndarray, items: Compiled) -> Iterator[
         yield at[go][same], items.owner[e[same]]
 
 
-_HELD: dict[tuple, Compiled | None] = {}
-
-
 def compiled(items: list[tuple[str | None, bytes]], key: tuple) -> Compiled | None:
-    """Compiled once a worker; ``key`` is a digest of the items and the width."""
-    if key not in _HELD:
-        _HELD.clear()
-        _HELD[key] = compile_items(items, key[1])
-    return _HELD[key]
+    """Compiled once a worker, until another operator's task comes; ``key`` is a digest of the items and the width."""
+    return kept(("items", *key), lambda: compile_items(items, key[1]))
 
 
 def _spans_of(text: bytes) -> tuple[list[tuple[int, int]], np.ndarray]:
@@ -203,7 +197,7 @@ def _shard_hits(src: DataFrame, shard: tuple, width: int) -> DataFrame:
             if rows:
                 yield to_batch(rows, _HIT)
 
-    return src.select("text").mapInArrow(run, "digest binary, hits array<int>, item_ids array<string>")
+    return src.select("text").mapInArrow(tidy(run, keeps=True), "digest binary, hits array<int>, item_ids array<string>")
 
 
 def _names(items: Compiled | None, found: set[int]) -> list[str]:
@@ -241,7 +235,7 @@ def _scanned(docs: DataFrame, shards: list, width: int, text_col: str, columns:
             raw = [t or b"" for t in column_bytes(batch, text_col)]
             return columns(raw, [(n, hit, _names(own, found)) for n, hit, found in (scan(t, own) for t in raw)])
 
-        return extended(docs, add, names, drop)
+        return extended(docs, add, names, drop, keeps=True)
     found = _united(docs.select(F.col(text_col).alias("text")), shards, width).withColumnsRenamed({"_digest": _DIGEST, "hits": _HITS, "item_ids": _ITEMS})
     marked = _digested(docs, text_col).join(found, _DIGEST, "left")
 

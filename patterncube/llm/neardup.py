@@ -26,7 +26,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import bulk_word_hashes, column_bytes, cut_lineage, free_shuffles, mix, small_batches, texts, to_batch, window_hashes
+from .common import bulk_word_hashes, column_bytes, cut_lineage, free_shuffles, mix, small_batches, texts, tidy, to_batch, window_hashes
 from .components import components
 
 
@@ -98,7 +98,7 @@ def sketches(docs: DataFrame, how: NearDup) -> DataFrame:
                 rows[k] = (ids[k], len(sets[k]), int(key[0]), int(key[1]), bands[j])
             yield to_batch(rows, _SKETCH)
 
-    return docs.mapInArrow(run, "doc_id long, n_shingles long, k1 long, k2 long, bands array<long>")
+    return docs.mapInArrow(tidy(run), "doc_id long, n_shingles long, k1 long, k2 long, bands array<long>")
 
 
 #: Ids up to which the documents they name are picked by a broadcast; more are joined by shuffle.
@@ -114,7 +114,7 @@ def shingle_sets(docs: DataFrame, ids: DataFrame, how: NearDup) -> DataFrame:
         for batch in it:
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array([x.tobytes() for x in shingles_of(column_bytes(batch), how.words)], pa.binary())], names=["id", "shingles"])
 
-    return need.mapInArrow(build, "id long, shingles binary")
+    return need.mapInArrow(tidy(build), "id long, shingles binary")
 
 
 def compact_sets(sets: DataFrame, how: NearDup) -> DataFrame:
@@ -127,7 +127,7 @@ def compact_sets(sets: DataFrame, how: NearDup) -> DataFrame:
             short = [(x >> np.uint64(32)).astype(np.uint32).tobytes() for x in full]
             yield pa.RecordBatch.from_arrays([batch.column("id"), pa.array([x.tobytes() for x in sig], pa.binary()), pa.array(short, pa.binary())], names=["rep", "sig", "short"])
 
-    return sets.mapInArrow(run, "rep long, sig binary, short binary")
+    return sets.mapInArrow(tidy(run), "rep long, sig binary, short binary")
 
 
 def confirmed(sets: DataFrame, pairs: DataFrame, how: NearDup) -> DataFrame:
@@ -149,7 +149,7 @@ def confirmed(sets: DataFrame, pairs: DataFrame, how: NearDup) -> DataFrame:
             if good:
                 yield to_batch(good, pa.schema([("u", pa.int64()), ("v", pa.int64())]))
 
-    return both.mapInArrow(test, "u long, v long")
+    return both.mapInArrow(tidy(test), "u long, v long")
 
 
 #: Members outside its largest component that a task holds of one bucket; a bucket with more of them is dealt in blocks.
@@ -260,7 +260,7 @@ def near_duplicates(docs: DataFrame, how: NearDup = NearDup(), id_col: str = "do
     label = components(confirmed(sets, pairs, how))
     named = members.join(label.withColumnRenamed("node", "rep"), "rep", "left").select("key", "rep", F.coalesce("component", "rep").alias("comp"))
     rows = dealt(named).join(compact_sets(sets, how), "rep").repartition("key", "block").sortWithinPartitions("key", "block", F.desc("held")).select(*_DEALT)
-    more = confirmed(sets, rows.mapInArrow(_across(how), "u long, v long").distinct(), how)
+    more = confirmed(sets, rows.mapInArrow(tidy(_across(how)), "u long, v long").distinct(), how)
     label = components(label.select(F.col("node").alias("u"), F.col("component").alias("v")).unionByName(more))
     return (
         sketch.join(classes, ["k1", "k2"], "left")

@@ -34,7 +34,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql.pandas.types import to_arrow_type
 
-from .common import extended, mix, sha256_hex, small_batches, texts, to_batch
+from .common import extended, kept, mix, sha256_hex, small_batches, texts, tidy, to_batch
 
 MARK = "▁"
 _FAR = (1 << 31) - 1
@@ -46,7 +46,7 @@ LANES = 16  # steps whose skips are known as one mask; 16 bits of a hash decide
 _OVER = 255  # steps of a path that is longer than the mask
 WIDTHS = (6, 8, 10, 12, 16, 24, 32, KEPT)
 _SEGMENT = re.compile(f"{MARK}*[^{MARK}]+|{MARK}+")
-REMEMBERED = 800_000  # segmentations that a worker remembers, of some dozen bytes each beside their keys
+REMEMBERED = 500_000  # segmentations that a worker remembers, of some dozen bytes each beside their keys
 
 #: Whether step n of the rows named is a skip.
 Skip = Callable[[np.ndarray, int], np.ndarray]
@@ -430,16 +430,9 @@ class Pieces:
         return b"".join(map(self.raw.__getitem__, ids.tolist() if isinstance(ids, np.ndarray) else ids))[1:].decode("utf-8", "replace")
 
 
-_LOADED: dict[tuple, Pieces] = {}
-
-
 def loaded(model: bytes, rate: float, seed: int) -> Pieces:
-    """One instance per worker and setting, so that tasks share what is remembered."""
-    key = (xxhash.xxh3_64_intdigest(model), rate, seed)
-    if key not in _LOADED:
-        _LOADED.clear()
-        _LOADED[key] = Pieces(model, rate, seed)
-    return _LOADED[key]
+    """One instance per worker and setting, so that tasks share what is remembered, until another operator's task comes."""
+    return kept(("pieces", xxhash.xxh3_64_intdigest(model), rate, seed), lambda: Pieces(model, rate, seed))
 
 
 def encode_documents(docs: DataFrame, rate: float = 0.1, seed: int = 1, model_path: str | None = None, id_col: str = "doc_id", text_col: str = "text", keep_ids: bool = True) -> DataFrame:
@@ -464,7 +457,7 @@ def encode_documents(docs: DataFrame, rate: float = 0.1, seed: int = 1, model_pa
                 rows.append((i, ids if keep_ids else sha256_hex(ids.astype("<i4").tobytes()), len(ids), int(coder.is_byte[ids].sum()), coder.decode(ids) == text))
             yield to_batch(rows, schema)
 
-    return src.mapInArrow(run, f"doc_id {kind.simpleString()}, {'token_ids array<int>' if keep_ids else 'ids_sha256 string'}, n_tokens long, n_bytes long, lossless boolean")
+    return src.mapInArrow(tidy(run, keeps=True), f"doc_id {kind.simpleString()}, {'token_ids array<int>' if keep_ids else 'ids_sha256 string'}, n_tokens long, n_bytes long, lossless boolean")
 
 
 def with_pieces(docs: DataFrame, rate: float = 0.1, seed: int = 1, model_path: str | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -479,7 +472,7 @@ def with_pieces(docs: DataFrame, rate: float = 0.1, seed: int = 1, model_path: s
         ids = coder.encode_batch(raw, [xxhash.xxh3_64_intdigest(str(i).encode(), seed=seed) for i in batch.column(id_col).to_pylist()])
         return [pa.array(ids, pa.list_(pa.int32())), pa.array([len(x) for x in ids], pa.int64()), pa.array([coder.decode(x) == t for x, t in zip(ids, raw, strict=True)])]
 
-    return extended(docs, add, "token_ids array<int>, n_tokens long, lossless boolean")
+    return extended(docs, add, "token_ids array<int>, n_tokens long, lossless boolean", keeps=True)
 
 
 def piece_report(docs: DataFrame) -> DataFrame:

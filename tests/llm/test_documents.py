@@ -1,8 +1,11 @@
 """Document operators against brute force, on odd inputs, and with their rarely taken paths."""
 
+import gc
 import hashlib
 import random
 import re
+import tracemalloc
+import weakref
 import zlib
 from collections import Counter
 
@@ -12,7 +15,7 @@ import pytest
 import xxhash
 from pyspark.sql import functions as F
 
-from patterncube.llm import chat, components, decontam, fingerprints, lm, neardup, phrases, pieces, pii, quality, repeats, suffixes
+from patterncube.llm import chat, common, components, decontam, fingerprints, lm, neardup, phrases, pieces, pii, quality, repeats, suffixes
 from patterncube.llm.common import anchors, bulk_word_hashes, window_hashes
 
 SF = "/root/testdata/sf0.001"
@@ -641,6 +644,57 @@ def test_passage_words_against_brute_force():
     assert (words_[5] == words_[6]).all()  # the words after a passage's long one, and the same as a text
 
 
+@pytest.mark.parametrize("block", [1, 2, 3])
+def test_quality_in_blocks_is_quality_of_whole_texts(monkeypatch, block):
+    rng = np.random.default_rng(3)
+    pieces_ = ["Word ", "\n", "é", "x" * 1500, " ", "longer-word\t", "\U0001f600", "a", "9,"]
+    texts = ["", "x" * 2048, " " * 1100, "a" * 511 + " b", "a" * 512 + " b", "a" * 1024 + "b" * 513 + " c d", " " * 512 + "w" * 512 + " " * 512]
+    raw = [t.encode() for t in [*texts, *("".join(rng.choice(pieces_, 60)) for _ in range(25))]]
+    new = lambda *s: rng.normal(0, 1 / np.sqrt(s[0]), s).astype(np.float32)
+    p = {"w": new(quality.WIDTH, 24), "b": new(24), "v": new(24, 12), "u": new(24, 12), "g": 5 * new(12), "c": 3 * new(24), "d": np.float32(0.1)}
+    monkeypatch.setattr(quality, "BLOCK", 100_000)
+    x, many = quality.passages(raw)
+    monkeypatch.setattr(quality, "BLOCK", block)
+    assert all(sum(max(1, -(-(hi - lo) // quality.PASSAGE)) for _, lo, hi in b) <= block for b in quality._blocks(raw))
+    got = quality.passages(raw)
+    assert (got[0] == x).all() and (got[1] == many).all()
+    model = quality.Attention(x.mean(axis=0), np.maximum(x.std(axis=0), 0.2), p)
+    want = quality._forward(p, (x - model.mean) / model.scale, many)["y"]
+    assert np.ptp(want) > 0.1 and np.allclose(model.scores(raw), want, atol=1e-5)
+    assert len(model.scores([])) == 0
+
+
+def test_quality_memory_does_not_grow_with_texts():
+    """A batch of 512 texts of 4 kB, and one text of their length, are scored in 30 MB."""
+    p = {"w": np.ones((quality.WIDTH, 24), np.float32), "b": np.ones(24, np.float32), "v": np.ones((24, 12), np.float32), "u": np.ones((24, 12), np.float32), "g": np.ones(12, np.float32), "c": np.ones(24, np.float32), "d": np.float32(0)}
+    docs = pa.record_batch({"text": [f"{k} some words of a text " * 170 for k in range(512)]})
+    for raw in (quality.column_bytes(docs), [b"".join(quality.column_bytes(docs))]):
+
+        def add(raw=raw):
+            return quality.Attention(np.zeros(quality.WIDTH, np.float32), np.ones(quality.WIDTH, np.float32), p).scores(raw)
+
+        add()
+        tracemalloc.start()
+        assert len(add()) == len(raw)
+        peak = tracemalloc.get_traced_memory()[1]
+        tracemalloc.stop()
+        assert peak < 30e6, peak
+
+
+def test_workers_keep_one_operators_memory():
+    with open(pieces.default_model(), "rb") as f:
+        model = f.read()
+    coder = pieces.loaded(model, 0.1, 1)
+    list(common.tidy(iter, keeps=True)(iter([])))
+    assert pieces.loaded(model, 0.1, 1) is coder  # from task to task
+    there = weakref.ref(coder)
+    del coder
+    assert list(common.tidy(iter)(iter([1, 2]))) == [1, 2]  # another operator's task
+    gc.collect()
+    assert there() is None
+    common.give_back()
+
+
 # 8 near duplicates
 
 
